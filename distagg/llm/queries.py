@@ -3,11 +3,16 @@
 from __future__ import annotations
 
 from distagg import _tokenizer_assets
+from pyspark.sql import functions as F
 
-from distagg.llm import mixing, packing
+from distagg.llm import mixing, packing, search, vectors
 from distagg.sources.tables import table
 
 
+def op2_embedding_near_dedup(spark, sf_dir):
+    return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op4_best_fit_packing(spark, sf_dir):
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
@@ -16,12 +21,14 @@ def op6_mix_sources(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op8_exact_top_k(spark, sf_dir):
+    rows = table(spark, sf_dir, "embeddings")
+    return search.top_k(rows, rows.where(F.col("vec_id") % 50 == 0))
+
+
 def queries() -> dict:
-    return {
-        "op4_best_fit_packing": op4_best_fit_packing,
-        "op6_mix_sources": op6_mix_sources,
-    }
+    return {name: q for name, q in globals().items() if name.startswith("op")}
 
 
 def oracle_sql() -> dict:
-    return {"op6_mix_sources": mixing.ORACLE}
+    return {"op2_embedding_near_dedup": vectors.ORACLE, "op6_mix_sources": mixing.ORACLE, "op8_exact_top_k": search.ORACLE}
