@@ -5,7 +5,7 @@ from __future__ import annotations
 from distagg import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from distagg.llm import mixing, packing, search, vectors
+from distagg.llm import mixing, packing, search, shingles, vectors
 from distagg.sources.tables import table
 
 
@@ -26,6 +26,10 @@ def op8_exact_top_k(spark, sf_dir):
     return search.top_k(rows, rows.where(F.col("vec_id") % 50 == 0))
 
 
+def op10_ngram_jaccard_join(spark, sf_dir):
+    return shingles.near_duplicates(table(spark, sf_dir, "documents"), n=4, percent=85)
+
+
 def queries() -> dict:
     return {name: q for name, q in globals().items() if name.startswith("op")}
 
