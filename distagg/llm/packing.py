@@ -31,78 +31,107 @@ NEARLY_FULL = 16
 LEAF, MOST, FAN_IN = 20_000, 200_000, 8
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, bin_offset long, bin_fill long"
 ODD_SPACE = "\x1c\x1d\x1e\x1f"
-CACHED = 600_000
+CACHED = 1_000_000
 
 _tokenizer: list = []
 
 
+class _Numbers(dict):
+    """Word to number; a new word gets the next one and is noted."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        at = self[word] = len(self)
+        self.new.append(word)
+        return at
+
+
 class WordIds:
-    """Token ids of texts; words are looked up and only new ones encoded.
+    """Token ids of texts; words are numbered and only new ones encoded.
 
     The vocabulary drops white space and never joins words across it, so the
-    ids of a text are those of its words in a row.  A text with a special
-    token's mark or an odd separator is encoded whole instead.
+    ids of a text are those of its words in a row, gathered from one array.  A
+    text with a special token's mark or an odd separator is encoded whole.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.cache: dict[str, np.ndarray] = {}
-        ends = np.zeros(self.model.get_vocab_size() + 1, bool)
+        self.ends = np.zeros(self.model.get_vocab_size() + 1, bool)
         for token, at in self.model.get_vocab().items():
-            ends[at] = token.endswith("</w>")
-        self.ends = ends
+            self.ends[at] = token.endswith("</w>")
+        self._forget()
+
+    def _forget(self) -> None:
+        self.words, self.stems = _Numbers(), _Numbers()
+        self.pair = np.empty((1 << 16, 2), np.int64)
+        self.starts, self.sizes = np.empty(0, np.int64), np.empty(0, np.int64)
+        self.flat = np.empty(0, np.uint32)
 
     def encode(self, text: str) -> np.ndarray:
         return np.array(self.model.encode(text, add_special_tokens=False).ids, np.uint32)
 
-    def learn(self, words: list[str]) -> None:
-        """Encode new words at once; letters-only words share one call."""
-        if len(self.cache) > CACHED:
-            self.cache.clear()
-        plain = [w for w in words if w.isalpha() and w.isascii()]
-        if plain:
-            ids = self.encode(" ".join(plain))
-            cut = np.flatnonzero(self.ends[ids]) + 1
-            if len(cut) == len(plain):
-                self.cache.update(zip(plain, np.split(ids, cut[:-1])))
-                words = [w for w in words if w not in self.cache]
-        for w, e in zip(words, self.model.encode_batch_fast(words, add_special_tokens=False)):
-            self.cache[w] = np.array(e.ids, np.uint32)
+    def _learn(self) -> None:
+        """Stems of new words, and ids of new stems; words of letters share a call."""
+        new, self.words.new = self.words.new, []
+        if not new:
+            return
+        first, last = len(self.words) - len(new), len(self.words)
+        while last > len(self.pair):
+            self.pair = np.concatenate([self.pair, np.empty_like(self.pair)])
+        number, mark = self.stems.__getitem__, (".", ",")
+        a, b = [], []
+        for w in new:
+            low = w.lower() if w.isascii() else w
+            if low.endswith(mark) and low[:-1].isalpha():
+                a.append(number(low[:-1]))
+                b.append(number(low[-1]))
+            else:
+                a.append(number(low))
+                b.append(-1)
+        self.pair[first:last, 0], self.pair[first:last, 1] = a, b
+        new, self.stems.new = self.stems.new, []
+        letters = np.fromiter(map(str.isalpha, new), bool, len(new))
+        sizes = np.zeros(len(new), np.int64)
+        together = self.encode(" ".join(w for w, x in zip(new, letters) if x))
+        cut = np.flatnonzero(self.ends[together]) + 1
+        if len(cut) != letters.sum():  # a word of letters that is not one word here
+            letters[:], together, cut = False, together[:0], cut[:0]
+        sizes[letters] = np.diff(cut, prepend=0)
+        single = [np.array(e.ids, np.uint32) for e in self.model.encode_batch_fast([w for w, x in zip(new, letters) if not x], add_special_tokens=False)]
+        sizes[~letters] = [len(x) for x in single]
+        order = np.concatenate([np.flatnonzero(letters), np.flatnonzero(~letters)])
+        starts = np.empty(len(new), np.int64)
+        starts[order] = len(self.flat) + np.cumsum(sizes[order]) - sizes[order]
+        self.flat = np.concatenate([self.flat, together, *single])
+        self.starts, self.sizes = np.concatenate([self.starts, starts]), np.concatenate([self.sizes, sizes])
 
     def ids(self, texts: list[str]) -> list[np.ndarray]:
         """Ids of each text, with the end id behind."""
-        split = [None if "<|" in t or any(c in t for c in ODD_SPACE) else t.split() for t in texts]
-        distinct = set().union(*(s for s in split if s is not None))
-        bare = {w: self._base(w) for w in distinct if w not in self.cache}
-        if bare:
-            stems = {p for parts in bare.values() for p in parts}
-            self.learn([p for p in stems if p not in self.cache])
-            for w, parts in bare.items():
-                if len(parts) > 1:
-                    self.cache[w] = np.concatenate([self._one(p) for p in parts])
-                elif parts[0] != w:
-                    self.cache[w] = self._one(parts[0])
+        if len(self.words) > CACHED:
+            self._forget()
+        whole = {i: self.encode(t) for i, t in enumerate(texts) if "<|" in t or any(c in t for c in ODD_SPACE)}
+        words, counts = [], np.zeros(len(texts) + 1, np.int64)
+        for i, t in enumerate(texts):
+            if i not in whole:
+                split = t.split()
+                words += split
+                counts[i + 1] = len(split)
+        numbers = np.fromiter(map(self.words.__getitem__, words), np.int64, len(words))
+        self._learn()
+        stems = self.pair[numbers].ravel()
+        per_word = np.cumsum(np.bincount(np.arange(len(stems)) >> 1, stems >= 0, len(numbers))).astype(np.int64)
+        stems = stems[stems >= 0]
+        sizes = self.sizes[stems]
+        ends = np.concatenate([[0], np.cumsum(sizes)])
+        flat = self.flat[np.repeat(self.starts[stems] - ends[:-1], sizes) + np.arange(ends[-1])]
+        bounds = ends[np.concatenate([[0], per_word])[np.cumsum(counts)]]
         end = np.zeros(1, np.uint32)
-        get = self._one
-        return [np.concatenate([self.encode(t) if s is None else (np.concatenate([get(w) for w in s]) if s else end[:0]), end]) for t, s in zip(texts, split)]
-
-    def _one(self, word: str) -> np.ndarray:
-        found = self.cache.get(word)
-        if found is None:
-            found = self.cache[word] = self.encode(word)
-        return found
-
-    @staticmethod
-    def _base(word: str) -> tuple[str, ...]:
-        """An ASCII word in lower case, its last full stop or comma apart."""
-        if not word.isascii():
-            return (word,)
-        low = word.lower()
-        if len(low) > 1 and low[-1] in ".," and low[:-1].isalpha():
-            return low[:-1], low[-1]
-        return (low,)
+        return [np.concatenate([whole[i] if i in whole else flat[bounds[i] : bounds[i + 1]], end]) for i in range(len(texts))]
 
 
 def best_fit(sizes: np.ndarray, capacity: int = LENGTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -155,8 +184,8 @@ def _pieces(path: str, capacity: int, chunk: int):
             return pa.RecordBatch.from_arrays(out, ["doc_id", "piece", "start", "length", "ids_crc32", "bin", "bin_offset", "bin_fill"])
 
         for batch in batches:
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
+            for lo in range(0, batch.num_rows, 1024):
+                part = batch.slice(lo, 1024)
                 texts = [t or "" for t in part.column(1).to_pylist()]
                 for doc, ids in zip(part.column(0).to_pylist(), model.ids(texts)):
                     raw = ids.astype("<u4").tobytes()
