@@ -76,6 +76,24 @@ def need(size: int, percent: int) -> int:
     return -(-size * percent // 100)
 
 
+def sketch(s: np.ndarray) -> bytes:
+    """How many shingles fall in each of 64 or more parts of the hash range.
+
+    Parts are the top bits, at least one for eight shingles; a count ends at 255.
+    """
+    bits = max(6, (max(1, len(s)) - 1).bit_length() - 3)
+    return np.minimum(np.bincount((s >> U(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
+
+
+def sketches_allow(a: bytes, b: bytes, na: int, nb: int, percent: int) -> bool:
+    """False only if two sets cannot be near enough: counts of parts bound what differs."""
+    x, y = (np.frombuffer(v, np.uint8).astype(np.int64) for v in (a, b))
+    parts = min(len(x), len(y))
+    x, y = (np.minimum(v.reshape(parts, -1).sum(axis=1), 255) for v in (x, y))
+    apart = int(np.abs(x - y).sum())
+    return 100 * (na + nb - apart) >= percent * (na + nb + apart)
+
+
 def _sized(n: int):
     """Documents with set size and key, and the shingles repeated in this task."""
 
@@ -95,7 +113,8 @@ def _sized(n: int):
         for batch in batches:
             sets = list(shingle_sets(batch.column("text"), n))
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64())], ["doc_id", "n", "key"]
+                [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary())],
+                ["doc_id", "n", "key", "sketch"],
             )
             for s in sets:
                 kept.append(s)
@@ -105,7 +124,7 @@ def _sized(n: int):
         fold()
         for lo in range(0, len(repeated["v"]), 100_000):
             v = repeated["v"][lo : lo + 100_000]
-            yield pa.RecordBatch.from_arrays([pa.nulls(len(v), pa.int64()), pa.array(-repeated["c"][lo : lo + 100_000]), pa.array(v.view(np.int64))], ["doc_id", "n", "key"])
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(v), pa.int64()), pa.array(-repeated["c"][lo : lo + 100_000]), pa.array(v.view(np.int64)), pa.nulls(len(v), pa.binary())], ["doc_id", "n", "key", "sketch"])
 
     return run
 
@@ -210,10 +229,33 @@ def _sets(n: int):
     return run
 
 
-def _confirm(pairs: DataFrame, docs: DataFrame, classes: DataFrame, n: int, percent: int) -> DataFrame:
-    """Those of the pairs (a, b) of classes whose sets are near enough."""
-    ends = pairs.select(F.col("a").alias("k")).union(pairs.select(F.col("b").alias("k"))).distinct()
-    wanted = materialise(classes.join(ends, F.col("key") == F.col("k"), "left_semi").select("key", "rep"), "jac-ends")
+def _allowed(percent: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = zip(*(batch.column(c).to_pylist() for c in ("sa", "sb", "na", "nb")))
+            keep = [sketches_allow(*r, percent) for r in rows]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
+def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int) -> DataFrame:
+    """Those of the pairs (a, b) of classes whose sets are near enough.
+
+    Sketches rule out most pairs that only share a passage; whole sets are made
+    again from the texts of the rest.
+    """
+
+    def ends(of: DataFrame) -> DataFrame:
+        keys = of.select(F.col("a").alias("k")).union(of.select(F.col("b").alias("k"))).distinct()
+        return classes.join(keys, F.col("key") == F.col("k"), "left_semi").select("key", "rep")
+
+    slim = sized.select("doc_id", "n", "sketch")
+    small = materialise(ends(pairs).join(slim, F.col("doc_id") == F.col("rep")).select("key", "n", "sketch").dropDuplicates(["key"]), "jac-sketches")
+    sa, sb = (small.select(F.col("key").alias(f"k{x}"), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}")) for x in "ab")
+    met = pairs.join(sa, F.col("a") == F.col("ka")).join(sb, F.col("b") == F.col("kb"))
+    pairs = materialise(met.mapInArrow(_allowed(percent), "a long, b long"), "jac-allowed")
+    wanted = materialise(ends(pairs), "jac-ends")
     texts = docs.join(broadcast_if_small(wanted, 500_000), F.col("doc_id") == F.col("rep"))
     sets = materialise(texts.select("key", "text").mapInArrow(_sets(n), "key long, shingles array<long>").dropDuplicates(["key"]), "jac-sets")
     sa, sb = (sets.select(F.col("key").alias(f"k{x}"), F.col("shingles").alias(f"s{x}")) for x in "ab")
@@ -242,9 +284,9 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     """doc_id, n_shingles and component_id of every row."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    seen = materialise(docs.mapInArrow(_sized(n), "doc_id long, n long, key long"), "jac-sized")
+    seen = materialise(docs.mapInArrow(_sized(n), "doc_id long, n long, key long, sketch binary"), "jac-sized")
     sized = seen.where("n >= 0")
-    classes = materialise(sized.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.count(F.lit(1)).alias("copies")), "jac-classes")
+    classes = materialise(sized.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "jac-classes")
     total = classes.count()
     repeats = seen.where("n < 0").groupBy("key").agg(F.sum(-F.col("n")).alias("c"))
     # at most FREQUENT_SHARE shingles a document are this frequent, so their number is bounded
@@ -252,14 +294,14 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     hot = np.sort(np.array([r[0] for r in frequent.select("key").toLocalIterator()], np.int64).view(U))
     mean = repeats.agg(F.sum("c") / F.count(F.lit(1))).first()[0] or 1.0
     spread = F.when(F.col("n") < 256, F.col("n")).otherwise(F.pow(2.0, F.floor(F.log2("n"))).cast("long"))
-    by_size = [(int(r[0]), int(r[1])) for r in classes.groupBy(spread.alias("s")).count().collect()]
+    by_size = [(int(r[0]), int(r[1])) for r in sized.where("n > 0").groupBy(spread.alias("s")).count().collect()]
     limit = boundary(by_size, float(mean), percent)
     shared = spark.sparkContext.broadcast(hot)
     entries = docs.mapInArrow(_lists(n, percent, shared, limit), "list long, key long, n int")
     dealt = entries.repartition("list").sortWithinPartitions("list")
     scanned = materialise(dealt.mapInArrow(_chained(percent), "list long, key long, other long, n int"), "jac-scanned")
     chain = materialise(scanned.where("other is not null").select(F.col("key").alias("a"), F.col("other").alias("b")).distinct(), "jac-chain")
-    links = materialise(_confirm(chain, docs, classes, n, percent), "jac-links")
+    links = materialise(_confirm(chain, docs, sized, classes, n, percent), "jac-links")
     parts = materialise(components(links), "jac-parts")
     # members of lists that still span components, and their untried pairs
     members = scanned.where("list is not null").select("list", "key", "n").distinct()
@@ -271,7 +313,7 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     left = apart.select(F.col("keya").alias("a"), F.col("keyb").alias("b")).distinct().join(chain, ["a", "b"], "left_anti")
     left = materialise(left, "jac-left")
     if not left.isEmpty():
-        links = materialise(links.union(_confirm(left, docs, classes, n, percent)), "jac-links")
+        links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent)), "jac-links")
         parts = components(links)
     # the smallest document of a component, for each class and then each document
     placed = classes.join(parts, F.col("key") == F.col("node"), "left").withColumn("component", F.coalesce("component", "key"))
