@@ -5,10 +5,15 @@ from __future__ import annotations
 from distagg import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from distagg.llm import mixing, packing, search, shingles, vectors
+from distagg.llm import lines, mixing, packing, search, shingles, toxicity, vectors
 from distagg.sources.tables import table
 
 
+def op1_line_dedup(spark, sf_dir):
+    rows, removed = lines.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return rows.withColumnRenamed(removed, "removed_lines")
+
+
 def op2_embedding_near_dedup(spark, sf_dir):
     return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
 
@@ -26,6 +31,11 @@ def op8_exact_top_k(spark, sf_dir):
     return search.top_k(rows, rows.where(F.col("vec_id") % 50 == 0))
 
 
+def op9_toxicity(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op10_ngram_jaccard_join(spark, sf_dir):
     return shingles.near_duplicates(table(spark, sf_dir, "documents"), n=4, percent=85)
 
