@@ -121,7 +121,7 @@ def _counterfactuals(x: np.ndarray, kinds: list[list[np.ndarray]], seed: int) ->
     return out
 
 
-def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, other: np.ndarray, *, ridge: float = 2e-3, fairness: float = 1.0, steps: int = 400) -> tuple[np.ndarray, float]:
+def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, other: np.ndarray, *, ridge: float = 1e-5, fairness: float = 1.0, steps: int = 800) -> tuple[np.ndarray, float]:
     """Weights and bias of the model by a first-order method with momentum terms.
 
     ``other`` holds counterfactuals of the rows of ``x``; ``fairness`` weighs
@@ -129,7 +129,7 @@ def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, other: np.ndarray, *,
     """
     w, b = np.zeros(x.shape[1]), float(np.log(max(1e-9, (weight * y).sum()) / max(1e-9, (weight * (1 - y)).sum())))
     weight = weight / weight.sum()
-    m, v, rate = np.zeros(len(w) + 1), np.zeros(len(w) + 1), 0.1
+    m, v, rate = np.zeros(len(w) + 1), np.zeros(len(w) + 1), 0.2
     for step in range(1, steps + 1):
         p = 1 / (1 + np.exp(-np.clip(x @ w + b, -30, 30)))
         q = 1 / (1 + np.exp(-np.clip(other @ w + b, -30, 30)))
