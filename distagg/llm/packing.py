@@ -97,7 +97,9 @@ class WordIds:
         new, self.stems.new = self.stems.new, []
         letters = np.fromiter(map(str.isalpha, new), bool, len(new))
         sizes = np.zeros(len(new), np.int64)
-        together = self.encode(" ".join(w for w, x in zip(new, letters) if x))
+        plain = [w for w, x in zip(new, letters) if x]
+        joined = [" ".join(plain[i : i + 64]) for i in range(0, len(plain), 64)]
+        together = np.array([i for e in self.model.encode_batch_fast(joined, add_special_tokens=False) for i in e.ids], np.uint32)
         cut = np.flatnonzero(self.ends[together]) + 1
         if len(cut) != letters.sum():  # a word of letters that is not one word here
             letters[:], together, cut = False, together[:0], cut[:0]
