@@ -5,7 +5,7 @@ from __future__ import annotations
 from distagg import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from distagg.llm import lines, mixing, packing, search, shingles, toxicity, vectors
+from distagg.llm import langid, lines, mixing, packing, pii, search, shingles, suffixes, toxicity, vectors
 from distagg.sources.tables import table
 
 
@@ -18,14 +18,27 @@ def op2_embedding_near_dedup(spark, sf_dir):
     return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op3_pii(spark, sf_dir):
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
 def op4_best_fit_packing(spark, sf_dir):
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op5_suffix_dedup(spark, sf_dir):
+    return suffixes.repeated_passages(table(spark, sf_dir, "documents"))
+
+
 def op6_mix_sources(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op7_language_id(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return langid.identify(docs, langid.train(docs))
+
+
 def op8_exact_top_k(spark, sf_dir):
     rows = table(spark, sf_dir, "embeddings")
     return search.top_k(rows, rows.where(F.col("vec_id") % 50 == 0))
