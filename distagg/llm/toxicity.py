@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.llm import textvec
@@ -30,6 +30,7 @@ from distagg.sources.scratch import broadcast_if_small, materialise
 U = np.uint64
 BEGINNING = 5
 CANDIDATES, FEATURES, SAMPLE = 50_000, 1_500, 4_000
+CLEAR = 3.0  # standard errors by which a feature's rates have to differ
 REJECT = 0.7
 # Identity terms by kind; a term is swapped for the others of its kind.
 IDENTITY = (
@@ -64,7 +65,7 @@ def term_features(word: str) -> list[int]:
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """How many texts of this task have each feature."""
     total, count = np.empty(0, U), np.empty(0, np.int64)
-    for batch in batches:
+    for batch in textvec.portions(batches):
         for text, h in features(batch.column("text")):
             order = np.lexsort((text, h))
             text, h = text[order], h[order]
@@ -92,7 +93,7 @@ def _hits(column: pa.Array, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]
 
 def _present(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in textvec.portions(batches):
             text, place = _hits(batch.column("text"), shared.value)
             ends = np.searchsorted(text, np.arange(batch.num_rows + 1)).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(place.astype(np.int32)))
@@ -170,11 +171,12 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE, seed: int
     spread = np.sqrt(1 / (counts[0] + 0.5) + 1 / (counts[1] + 0.5))
     worth = np.abs(np.log(rate[1] / rate[0])) / spread
     worth[np.searchsorted(wanted, forced)] = np.inf
-    chosen = np.sort(np.argsort(-worth, kind="stable")[:FEATURES])
+    chosen = np.argsort(-worth, kind="stable")[:FEATURES]
+    chosen = np.sort(chosen[worth[chosen] >= CLEAR])
     place = np.full(len(wanted), -1)
     place[chosen] = np.arange(len(chosen))
-    nth = Window.partitionBy("t").orderBy(F.xxhash64("doc_id"), "doc_id")
-    picked = seen.withColumn("t", (F.col("toxic") == 1).cast("int")).withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= sample).select("doc_id", "t", "present").collect()
+    classes = [seen.where((F.col("toxic") == 1) == bool(t)).select("doc_id", F.lit(t).alias("t"), "present") for t in (0, 1)]
+    picked = [r for c in classes for r in c.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).collect()]
     picked.sort(key=lambda r: (r["t"], r["doc_id"]))
     x, y = np.zeros((len(picked), len(chosen)), np.float32), np.array([r["t"] for r in picked], float)
     for i, r in enumerate(picked):
@@ -188,7 +190,7 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE, seed: int
 def _scores(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
-        for batch in batches:
+        for batch in textvec.portions(batches):
             if model is None:
                 score = np.zeros(batch.num_rows)
             else:
@@ -213,7 +215,7 @@ def without_toxic(docs: DataFrame, model: dict | None) -> DataFrame:
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in textvec.portions(batches):
             one = pa.RecordBatch.from_arrays([batch.column("text")], ["text"])
             low = next(iter(_scores(shared)([one]))).column("score").to_numpy() < REJECT
             yield batch.filter(pa.array(low))
