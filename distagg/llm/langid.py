@@ -52,7 +52,7 @@ def gram_counts(column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
 
 def _frequency(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total = np.zeros(SIZE, np.int64)
-    for batch in batches:
+    for batch in textvec.portions(batches):
         for _, counts in gram_counts(batch.column("text")):
             total += (counts > 0).sum(axis=0)
     yield pa.RecordBatch.from_arrays([pa.array(np.arange(SIZE, dtype=np.int32)), pa.array(total)], ["gram", "docs"])
@@ -65,7 +65,7 @@ def _vectors(counts: np.ndarray, idf: np.ndarray) -> np.ndarray:
 
 def _sampled(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in textvec.portions(batches):
             for at, counts in gram_counts(batch.column("text")):
                 rows = [v.tobytes() for v in _vectors(counts, shared.value)]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(at, len(rows)), batch.column("lang").slice(at, len(rows)), pa.array(rows, pa.binary())], ["doc_id", "lang", "v"])
@@ -95,7 +95,8 @@ def train(docs: DataFrame, *, sample: int = SAMPLE, centroids: int = CENTROIDS)
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     rows = rows.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
-    langs = rows.groupBy("lang").count().collect()
+    sizes = materialise(rows.groupBy("lang").count(), "lang-sizes")
+    langs = sizes.collect()
     if not langs:
         return None
     found = rows.select("text").mapInArrow(_frequency, "gram int, docs long").groupBy("gram").agg(F.sum("docs").alias("docs")).collect()
@@ -104,8 +105,11 @@ def train(docs: DataFrame, *, sample: int = SAMPLE, centroids: int = CENTROIDS)
         df[r["gram"]] = r["docs"]
     idf = np.log((1 + sum(r["count"] for r in langs)) / (1 + df)).astype(np.float32) + 1
     each = max(20, min(sample, MOST // len(langs)))
+    # a first cut by hash leaves a few times the sample of each language for the window
+    few = sizes.select(F.col("lang").alias("l"), (F.lit(float(4 * each)) / F.col("count") * (1 << 30)).alias("limit"))
     nth = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    picked = rows.select("doc_id", "lang").withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= each).select(F.col("doc_id").alias("pid")).distinct()
+    cut = rows.select("doc_id", "lang").join(broadcast_if_small(few), F.col("lang") == F.col("l")).where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("limit"))
+    picked = cut.withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= each).select(F.col("doc_id").alias("pid")).distinct()
     some = rows.join(broadcast_if_small(materialise(picked, "lang-sample")), F.col("doc_id") == F.col("pid")).select("doc_id", "lang", "text")
     got = some.mapInArrow(_sampled(spark.sparkContext.broadcast(idf)), "doc_id long, lang string, v binary").collect()
     names, centres, limits = [], [], []
@@ -126,7 +130,7 @@ def train(docs: DataFrame, *, sample: int = SAMPLE, centroids: int = CENTROIDS)
 def _predicted(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
-        for batch in batches:
+        for batch in textvec.portions(batches):
             n, text = batch.num_rows, batch.column("text")
             lettered = pc.fill_null(pc.match_substring_regex(text, r"\p{L}"), False).to_numpy(zero_copy_only=False)
             best, near = np.zeros(n, np.int64), np.zeros(n)

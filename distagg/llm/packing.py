@@ -24,6 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from distagg.llm import textvec
 from distagg.sources.scratch import materialise
 
 LENGTH = 2048
@@ -185,17 +186,15 @@ def _pieces(path: str, capacity: int, chunk: int):
             held.clear()
             return pa.RecordBatch.from_arrays(out, ["doc_id", "piece", "start", "length", "ids_crc32", "bin", "bin_offset", "bin_fill"])
 
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 1024):
-                part = batch.slice(lo, 1024)
-                texts = [t or "" for t in part.column(1).to_pylist()]
-                for doc, ids in zip(part.column(0).to_pylist(), model.ids(texts)):
-                    raw = ids.astype("<u4").tobytes()
-                    for k, start in enumerate(range(0, len(ids), capacity)):
-                        size = min(capacity, len(ids) - start)
-                        held.append((doc, k, start, size, zlib.crc32(raw[4 * start : 4 * (start + size)])))
-                if len(held) >= chunk:
-                    yield pack()
+        for part in textvec.portions(batches):
+            texts = [t or "" for t in part.column(1).to_pylist()]
+            for doc, ids in zip(part.column(0).to_pylist(), model.ids(texts)):
+                raw = ids.astype("<u4").tobytes()
+                for k, start in enumerate(range(0, len(ids), capacity)):
+                    size = min(capacity, len(ids) - start)
+                    held.append((doc, k, start, size, zlib.crc32(raw[4 * start : 4 * (start + size)])))
+            if len(held) >= chunk:
+                yield pack()
         if held:
             yield pack()
 

@@ -110,7 +110,7 @@ def _sized(n: int):
                 repeated["v"], repeated["c"] = both, np.bincount(at, np.concatenate([repeated["c"], c]), len(both)).astype(np.int64)
             kept, held = [], 0
 
-        for batch in batches:
+        for batch in textvec.portions(batches):
             sets = list(shingle_sets(batch.column("text"), n))
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.int64()), pa.array([sketch(s) for s in sets], pa.binary())],
@@ -119,7 +119,7 @@ def _sized(n: int):
             for s in sets:
                 kept.append(s)
                 held += len(s)
-                if held > 4_000_000:
+                if held > 1_000_000:
                     fold()
         fold()
         for lo in range(0, len(repeated["v"]), 100_000):
@@ -135,7 +135,7 @@ def _lists(n: int, percent: int, frequent, limit: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hot = np.asarray(frequent.value)
         done: set[int] = set()
-        for batch in batches:
+        for batch in textvec.portions(batches):
             for lo in range(0, batch.num_rows, 512):
                 out: list[tuple] = []
                 for s in shingle_sets(batch.column("text").slice(lo, 512), n):
@@ -218,7 +218,7 @@ def _chained(percent: int):
 
 def _sets(n: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in textvec.portions(batches):
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
                 sets = list(shingle_sets(part.column("text"), n))
@@ -231,7 +231,7 @@ def _sets(n: int):
 
 def _allowed(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in textvec.portions(batches):
             rows = zip(*(batch.column(c).to_pylist() for c in ("sa", "sb", "na", "nb")))
             keep = [sketches_allow(*r, percent) for r in rows]
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
