@@ -1,22 +1,98 @@
-"""Statistics of words over a corpus: documents, most in one document, total."""
+"""Statistics of words over a corpus: documents, most in one document, total.
+
+Every first-stage strategy, with and without the tree, gives the same table;
+so do the plans without partial aggregation and with tiny splits.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from distagg.algebra.fuse import fuse, typed
+from distagg.algebra.reducer import R, reduce_native
+from distagg.algebra.spec import COUNT
+from distagg.plans import shapes
+from distagg.plans.aggregate import aggregate_by
 from distagg.sources.tables import table
-from distagg.sources.text import doc_words
+from distagg.sources.text import doc_words, doc_words_narrow
+from distagg.strategies.emulate import reduction_sql, reduction_table
+from distagg.strategies.kernels import STRATEGIES
+
+STATS = fuse([("docs", COUNT, []), ("most", typed("max", "long"), [0]), ("total", typed("sum", "long"), [0])])
+PARTIAL = [F.count(F.lit(1)).alias("docs"), F.max("n").alias("most"), F.sum("n").alias("total")]
+MERGE = [F.sum("docs").alias("docs"), F.max("most").alias("most"), F.sum("total").alias("total")]
+
+
+def per_doc(spark, sf_dir):
+    return doc_words(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def word_stats(spark, sf_dir):
-    per_doc = doc_words(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return per_doc.groupBy("word").agg(F.count(F.lit(1)).alias("docs"), F.max("n").alias("most"), F.sum("n").alias("total"))
+    """The reducer record(key, count, max, sum), split by itself."""
+    tree = R.record(word=R.key("word"), docs=R.agg("count"), most=R.agg("max", "n"), total=R.agg("sum", "n"))
+    return reduce_native(per_doc(spark, sf_dir), ["word"], tree)
+
+
+def word_stats_tree_native(spark, sf_dir):
+    """The same with a merge per rack between."""
+    return shapes.tree(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE)
+
+
+def by_strategy(strategy: str, tree: str):
+    def query(spark, sf_dir):
+        rows = doc_words_narrow(table(spark, sf_dir, "documents"))
+        return aggregate_by(rows, ["word"], STATS, ["n"], strategy=strategy, tree=tree)
+
+    return query
+
+
+def word_stats_noagg_sort(spark, sf_dir):
+    """No partial aggregation, rows sorted at twice the reducers."""
+    reducers = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], PARTIAL, reducer="sort", reducers=reducers)
+
+
+def word_stats_noagg_hash(spark, sf_dir):
+    """No partial aggregation, a hash table at the reducers."""
+    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], PARTIAL)
+
+
+def word_stats_split_i(spark, sf_dir):
+    """Tiny splits, sorted output, no aggregation in the map stage."""
+    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE, splits=64, combine=False)
+
+
+def word_stats_split_ii(spark, sf_dir):
+    """Tiny splits that aggregate their sorted rows."""
+    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE, splits=64, combine=True)
+
+
+def word_stats_sorted(spark, sf_dir):
+    """Sort aggregation in both stages inside the JVM."""
+    return shapes.sorted_two_phase(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE)
+
+
+def numbered(spark, sf_dir):
+    """Word counts dealt to 8 partitions by document, in document order."""
+    from pyspark.sql import Window
+
+    rows = per_doc(spark, sf_dir).withColumn("pid", F.pmod("doc_id", F.lit(8)))
+    return rows.withColumn("seq", F.row_number().over(Window.partitionBy("pid").orderBy("doc_id", "word")))
+
+
+def word_reduction_table(spark, sf_dir):
+    """Records in and out of each stage, by family of strategies."""
+    return reduction_table(numbered(spark, sf_dir), "word")
 
 
 DOC_WORDS = """SELECT doc_id, word, count(*) AS n FROM (
   SELECT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+', 0)) AS word FROM documents) GROUP BY ALL"""
-
 SQL = f"SELECT word, count(*) AS docs, max(n) AS most, sum(n)::BIGINT AS total FROM ({DOC_WORDS}) GROUP BY word"
+NUMBERED = f"SELECT *, doc_id % 8 AS pid, row_number() OVER (PARTITION BY doc_id % 8 ORDER BY doc_id, word) AS seq FROM ({DOC_WORDS})"
 
-QUERIES = {"word_stats": word_stats}
-ORACLE = {"word_stats": SQL}
+QUERIES = {f.__name__: f for f in (word_stats, word_stats_tree_native, word_stats_noagg_sort, word_stats_noagg_hash, word_stats_split_i, word_stats_split_ii, word_stats_sorted)}
+QUERIES |= {f"word_stats_{s}{'_tree' * (t == 'on')}": by_strategy(s, t) for s in STRATEGIES for t in ("off", "on")}
+QUERIES["word_stats_tree_auto"] = by_strategy("acc_hash_bounded", "auto")
+ORACLE = dict.fromkeys(QUERIES, SQL)
+QUERIES["word_reduction_table"] = word_reduction_table
+ORACLE["word_reduction_table"] = reduction_sql(NUMBERED, "word")

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from distagg.apps import word_stats
+from distagg.apps import page_rank, summaries, word_stats, word_top
 
-MODULES = [word_stats]
+MODULES = [word_stats, word_top, page_rank, summaries]
 
 
 def queries() -> dict:

@@ -19,3 +19,28 @@ def tokens(docs: DataFrame) -> DataFrame:
 def doc_words(docs: DataFrame) -> DataFrame:
     """How often each word occurs in each document: doc_id, word, n."""
     return tokens(docs).groupBy("doc_id", "word").agg(F.count(F.lit(1)).alias("n"))
+
+
+def doc_words_narrow(docs: DataFrame) -> DataFrame:
+    """As ``doc_words`` but without a shuffle: a document is one row, so its
+    words are counted where it is read."""
+    import re
+    from collections import Counter
+
+    import pyarrow as pa
+
+    run = re.compile("[a-z]+")
+
+    def count(batches):
+        for b in batches:
+            for lo in range(0, b.num_rows, 512):
+                part = b.slice(lo, 512)
+                ids, words, ns = [], [], []
+                for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                    c = Counter(run.findall((text or "").lower()))
+                    ids += [doc] * len(c)
+                    words += c.keys()
+                    ns += c.values()
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(words, pa.string()), pa.array(ns, pa.int64())], ["doc_id", "word", "n"])
+
+    return docs.select("doc_id", "text").mapInArrow(count, "doc_id long, word string, n long")
