@@ -2,9 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql.types import StructType
+from distagg.algebra.spec import Shape, Spec
 
-from distagg.algebra.spec import Shape, Spec, associative_decomposable
+
+def ddl_fields(ddl: str) -> list[tuple[str, str]]:
+    """(name, type) of each field of a schema text, without a session."""
+    out, depth, at = [], 0, 0
+    for i, ch in enumerate(ddl + ","):
+        depth += (ch == "<") - (ch == ">")
+        if ch == "," and depth == 0:
+            out.append(tuple(ddl[at:i].split(None, 1)))
+            at = i + 1
+    return out
 
 
 def typed(name: str, kind: str) -> Spec:
@@ -35,11 +44,11 @@ def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
     accs = [(s.as_accumulator(), p) for s, p in distinct]
     widths, ddl = [], []
     for i, (s, _) in enumerate(distinct):
-        fields = list(StructType.fromDDL(s.state))
+        fields = ddl_fields(s.state)
         widths.append(len(fields))
-        ddl += [f"s{i}_{j} {f.dataType.simpleString()}" for j, f in enumerate(fields)]
+        ddl += [f"s{i}_{j} {kind}" for j, (_, kind) in enumerate(fields)]
     cuts = [sum(widths[:i]) for i in range(len(widths) + 1)]
-    outs = [f"{name} {list(StructType.fromDDL(spec.out))[0].dataType.simpleString()}" for name, spec, _ in parts]
+    outs = [f"{name} {ddl_fields(spec.out)[0][1]}" for name, spec, _ in parts]
     parted = lambda s: [s[a:b] for a, b in zip(cuts, cuts[1:])]
 
     def init():
@@ -58,6 +67,4 @@ def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
     arrow = None
     if all(s.arrow for s, _ in distinct):
         arrow = tuple((f, p[a] if a >= 0 and p else -1) for s, p in distinct for f, a in s.arrow)
-    made = associative_decomposable if all(s.associative for s, _ in distinct) else None
-    spec = Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, arrow=arrow, associative=made is not None)
-    return spec
+    return Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, arrow=arrow, associative=all(s.associative for s, _ in distinct))

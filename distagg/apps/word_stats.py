@@ -19,8 +19,14 @@ from distagg.strategies.emulate import reduction_sql, reduction_table
 from distagg.strategies.kernels import STRATEGIES
 
 STATS = fuse([("docs", COUNT, []), ("most", typed("max", "long"), [0]), ("total", typed("sum", "long"), [0])])
-PARTIAL = [F.count(F.lit(1)).alias("docs"), F.max("n").alias("most"), F.sum("n").alias("total")]
-MERGE = [F.sum("docs").alias("docs"), F.max("most").alias("most"), F.sum("total").alias("total")]
+
+
+def partial():
+    return [F.count(F.lit(1)).alias("docs"), F.max("n").alias("most"), F.sum("n").alias("total")]
+
+
+def merge():
+    return [F.sum("docs").alias("docs"), F.max("most").alias("most"), F.sum("total").alias("total")]
 
 
 def per_doc(spark, sf_dir):
@@ -35,7 +41,7 @@ def word_stats(spark, sf_dir):
 
 def word_stats_tree_native(spark, sf_dir):
     """The same with a merge per rack between."""
-    return shapes.tree(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE)
+    return shapes.tree(per_doc(spark, sf_dir), ["word"], partial(), merge())
 
 
 def by_strategy(strategy: str, tree: str):
@@ -49,27 +55,27 @@ def by_strategy(strategy: str, tree: str):
 def word_stats_noagg_sort(spark, sf_dir):
     """No partial aggregation, rows sorted at twice the reducers."""
     reducers = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], PARTIAL, reducer="sort", reducers=reducers)
+    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], partial(), reducer="sort", reducers=reducers)
 
 
 def word_stats_noagg_hash(spark, sf_dir):
     """No partial aggregation, a hash table at the reducers."""
-    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], PARTIAL)
+    return shapes.one_phase(per_doc(spark, sf_dir), ["word"], partial())
 
 
 def word_stats_split_i(spark, sf_dir):
     """Tiny splits, sorted output, no aggregation in the map stage."""
-    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE, splits=64, combine=False)
+    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], partial(), merge(), splits=64, combine=False)
 
 
 def word_stats_split_ii(spark, sf_dir):
     """Tiny splits that aggregate their sorted rows."""
-    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE, splits=64, combine=True)
+    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], partial(), merge(), splits=64, combine=True)
 
 
 def word_stats_sorted(spark, sf_dir):
     """Sort aggregation in both stages inside the JVM."""
-    return shapes.sorted_two_phase(per_doc(spark, sf_dir), ["word"], PARTIAL, MERGE)
+    return shapes.sorted_two_phase(per_doc(spark, sf_dir), ["word"], partial(), merge())
 
 
 def numbered(spark, sf_dir):

@@ -49,10 +49,10 @@ def top3_feasibility(spark, sf_dir):
     The budget lies between the most distinct words and the most rows of a
     partition, so that only strategies that hold whole partitions refuse.
     """
-    rows = numbered(spark, sf_dir)
-    sizes = rows.groupBy("pid").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("word").alias("d")).agg(F.max("n"), F.max("d")).first()
+    placed = numbered(spark, sf_dir).select("pid", "word", "n", "doc_id").repartition(8, "pid")
+    parts = placed.groupBy(F.spark_partition_id().alias("part")).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("word").alias("d"))
+    sizes = parts.agg(F.max("n"), F.max("d")).first()
     budget = (sizes[0] + sizes[1]) // 2
-    placed = rows.select("pid", "word", "n", "doc_id").repartition(8, "pid")
     told = []
     for s in STRATEGIES:
         o = StrategyOptions(kernel=Options(budget_rows=budget))
@@ -62,7 +62,7 @@ def top3_feasibility(spark, sf_dir):
         except Exception as e:  # the worker's refusal arrives as a Spark error
             if BudgetExceeded.__name__ not in str(e):
                 raise
-            told.append((s, False, None))
+            told.append((s, False, 0))
     return spark.createDataFrame(told, "strategy string, completed boolean, rows_out long")
 
 
@@ -75,7 +75,7 @@ ORACLE = dict.fromkeys(QUERIES, SQL)
 QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_feasibility": top3_feasibility}
 ORACLE["top3_reduction_table"] = reduction_sql(f"SELECT * FROM ({NUMBERED}) WHERE n >= 2", "word")
 ORACLE["top3_feasibility"] = f"""
-SELECT strategy, completed, CASE WHEN completed THEN n END AS rows_out FROM (
+SELECT strategy, completed, CASE WHEN completed THEN n ELSE 0 END AS rows_out FROM (
   SELECT unnest(['sort_full', 'sort_chunked', 'acc_hash_full', 'acc_hash_bounded', 'iter_hash_full', 'iter_hash_bounded']) AS strategy,
          unnest([false, true, true, true, false, true]) AS completed),
   (SELECT count(*) AS n FROM ({SQL}))"""
