@@ -38,12 +38,12 @@ from pyspark.sql import functions as F
 
 from distagg.llm import textvec
 from distagg.llm.components import components
-from distagg.llm.streams import groups
+from distagg.llm.streams import groups, in_blocks
 from distagg.llm.textvec import finalise
 from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
-FREQUENT_SHARE = 2000
+FREQUENT_SHARE, BLOCK = 2000, 1024
 U = np.uint64
 
 
@@ -216,6 +216,54 @@ def _chained(percent: int):
     return run
 
 
+def folded(sketches: list[bytes], parts: int) -> np.ndarray:
+    """Sketches of the same or twice the parts, as counts of ``parts`` parts."""
+    rows = [np.frombuffer(v, np.uint8).reshape(parts, -1).sum(axis=1) for v in sketches]
+    return np.minimum(np.array(rows), 255).astype(np.int16).reshape(len(sketches), parts)
+
+
+def _untried(percent: int):
+    """Pairs of a list in different components that sizes and sketches allow.
+
+    Sets near enough in size have sketches of the same or double width, so a
+    narrow sketch meets its own kind and the next wider one.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table, edges in groups(batches, ["list", "part"]):
+            key, size, comp, block, part = (table.column(c).to_numpy() for c in ("key", "n", "component", "block", "part"))
+            size, found = size.astype(np.int64), []
+            for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
+                if comp[lo:hi].min() == comp[lo:hi].max():
+                    continue
+                sketches = table.column("sketch").slice(lo, hi - lo).to_pylist()
+                width = np.array([len(v) for v in sketches])
+                for w in np.unique(width).tolist():
+                    narrow, wide = np.flatnonzero(width == w), np.flatnonzero((width == w) | (width == 2 * w))
+                    y = folded([sketches[i] for i in wide], w)
+                    x = y[np.isin(wide, narrow)]
+                    rows = max(1, (1 << 22) // (len(wide) * w))
+                    for at in range(0, len(narrow), rows):
+                        i, j = narrow[at : at + rows, None], wide[None, :]
+                        fit = ((width[j] > w) | (i < j)) & (comp[lo + i] != comp[lo + j])
+                        if part[lo] % 2:
+                            fit &= block[lo + i] != block[lo + j]
+                        a, b = size[lo + i], size[lo + j]
+                        fit &= np.minimum(a, b) * 100 >= np.maximum(a, b) * percent
+                        r, c = np.nonzero(fit)
+                        for q in range(0, len(r), rows * 64):
+                            rr, cc = r[q : q + rows * 64], c[q : q + rows * 64]
+                            apart = np.abs(x[at + rr] - y[cc]).sum(axis=1, dtype=np.int64)
+                            both = size[lo + narrow[at + rr]] + size[lo + wide[cc]]
+                            ok = 100 * (both - apart) >= percent * (both + apart)
+                            found.append((key[lo + narrow[at + rr[ok]]], key[lo + wide[cc[ok]]]))
+            if found:
+                a, b = (np.concatenate(v) for v in zip(*found))
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+    return run
+
+
 def _sets(n: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textvec.portions(batches):
@@ -308,10 +356,12 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     members = members.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
     mixed = members.groupBy("list").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("list")
     open_lists = materialise(members.join(mixed, "list", "left_semi"), "jac-open")
-    x, y = (open_lists.select("list", *(F.col(c).alias(f"{c}{s}") for c in ("key", "n", "component"))) for s in "ab")
-    apart = x.join(y, "list").where((F.col("keya") < F.col("keyb")) & (F.col("componenta") != F.col("componentb")) & (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent))
-    left = apart.select(F.col("keya").alias("a"), F.col("keyb").alias("b")).distinct().join(chain, ["a", "b"], "left_anti")
-    left = materialise(left, "jac-left")
+    keys = classes.join(open_lists.select(F.col("key").alias("k")).distinct(), F.col("key") == F.col("k"), "left_semi").select("key", "rep")
+    drawn = materialise(keys.join(sized.select("doc_id", "sketch"), F.col("doc_id") == F.col("rep")).select(F.col("key").alias("k"), "sketch").dropDuplicates(["k"]), "jac-drawn")
+    rows = open_lists.join(drawn, F.col("key") == F.col("k")).drop("k")
+    rows = in_blocks(rows, materialise(open_lists.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long"), "list", "key", BLOCK)
+    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch").repartition("list", "part").sortWithinPartitions("list", "part")
+    left = materialise(rows.mapInArrow(_untried(percent), "a long, b long").distinct().join(chain, ["a", "b"], "left_anti"), "jac-left")
     if not left.isEmpty():
         links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent)), "jac-links")
         parts = components(links)

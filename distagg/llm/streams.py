@@ -6,6 +6,27 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+
+def in_blocks(rows: DataFrame, sizes: DataFrame, key: str, deal: str, block: int) -> DataFrame:
+    """Rows of each key in parts of bounded size in which all pairs meet once.
+
+    ``sizes`` has (key, count) of the keys with over two blocks.  Their rows are
+    dealt into blocks by the hash of ``deal`` and each goes to every pair of
+    blocks that holds its own.  Adds ``block`` and ``part``; in odd parts only
+    pairs of different blocks are to be made.
+    """
+    from distagg.sources.scratch import broadcast_if_small
+
+    big = sizes.select(F.col(key).alias("_k"), F.ceil(F.col("count") / block).cast("int").alias("_blocks"))
+    rows = rows.join(broadcast_if_small(big), F.col(key) == F.col("_k"), "left")
+    rows = rows.withColumn("block", F.coalesce(F.pmod(F.xxhash64(deal), F.col("_blocks")), F.lit(0)).cast("int"))
+    other = F.when(F.col("_blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("_blocks") - 1))
+    rows = rows.withColumn("_other", F.explode(other))
+    pair = F.least("block", "_other").cast("long") * F.coalesce("_blocks", F.lit(1)) + F.greatest("block", "_other")
+    return rows.withColumn("part", pair * 2 + (F.col("block") != F.col("_other")).cast("int")).drop("_k", "_blocks", "_other")
 
 
 def groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tuple[pa.Table, np.ndarray]]:

@@ -30,9 +30,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.llm.components import components
-from distagg.llm.streams import binary_rows, groups, matrix
+from distagg.llm.streams import binary_rows, groups, in_blocks, matrix
 from distagg.llm.textvec import finalise
-from distagg.sources.scratch import broadcast_if_small, materialise
+from distagg.sources.scratch import materialise
 
 BLOCK = 1024
 CELL = 1.0
@@ -169,14 +169,9 @@ def near_duplicates(vectors: DataFrame, *, threshold: float = 0.98, recall: floa
     most = classes.groupBy("label").count().agg(F.max("count")).first()[0] or 0
     cells, tables = shape(most, threshold, recall)
     slim = classes.mapInArrow(_hashed(cells, tables, seed, True), "key long").groupBy("key").count()
-    crowded = materialise(slim.where(F.col("count") > 2 * BLOCK).select(F.col("key").alias("k"), F.ceil(F.col("count") / BLOCK).cast("int").alias("blocks")), "vec-crowded")
+    crowded = materialise(slim.where(F.col("count") > 2 * BLOCK), "vec-crowded")
     hashed = classes.mapInArrow(_hashed(cells, tables, seed, False), "key long, nth int, id long, copies long, vector binary, keys binary")
-    hashed = hashed.join(broadcast_if_small(crowded), F.col("key") == F.col("k"), "left").withColumn("block", F.coalesce(F.pmod(F.xxhash64("id"), F.col("blocks")), F.lit(0)).cast("int"))
-    # with blocks, a row goes to each pair of its block; odd parts are of two blocks
-    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    hashed = hashed.withColumn("other", other).withColumn(
-        "part", (F.least("block", "other").cast("long") * F.coalesce("blocks", F.lit(1)) + F.greatest("block", "other")) * 2 + (F.col("block") != F.col("other")).cast("int")
-    )
+    hashed = in_blocks(hashed, crowded, "key", "id", BLOCK)
     met = hashed.repartition("key", "part").sortWithinPartitions("key", "part").select("key", "part", "nth", "id", "copies", "block", "vector", "keys")
     found = materialise(met.mapInArrow(_linked(threshold, kind), "id long, links long, least long"), "vec-found")
     parts = components(found.select(F.col("id").alias("a"), F.col("least").alias("b")))
