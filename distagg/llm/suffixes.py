@@ -31,9 +31,10 @@ from pyspark.sql import functions as F
 
 from distagg.llm import textvec
 from distagg.llm.streams import binary_rows, groups, matrix
-from distagg.sources.scratch import broadcast_if_small, materialise
+from distagg.sources.scratch import materialise
 
-LEAST, SEED, CROWD = 50, 35, 20_000
+LEAST, SEED, CROWD, FEW = 50, 35, 200_000, 2_000_000
+WINDOWS = "id long, at int, seed long, crowd boolean, windows binary"
 
 
 def word_hashes(column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
@@ -82,12 +83,37 @@ def _anchors(least: int, seed: int):
     return run
 
 
-def _windows(least: int, seed: int):
-    """For each wanted suffix, hashes of the windows around it by offset.
+def _around(words: np.ndarray, at: np.ndarray, seeds: np.ndarray, least: int, seed: int) -> np.ndarray:
+    """Hashes of the windows of each suffix by offset.
 
-    Where the document has no such window the hash is 0.
+    A window belongs to the first of its least seeds, so every window of a text
+    is told once; places that belong to another suffix, or that the text does
+    not have, are 0.
     """
     offsets = least - seed + 1
+    hashes = textvec.grams(words, least)
+    low = sliding(seeds, offsets, np.minimum)
+    start = at[:, None] - np.arange(offsets)[None, :]
+    inside = (start >= 0) & (start < len(hashes))
+    start = np.clip(start, 0, len(hashes) - 1)
+    own = inside & (low[start] == seeds[at][:, None])
+    for back in range(1, offsets):  # an equal seed further left in the window goes first
+        before = at - back
+        equal = (before >= 0) & (seeds[np.maximum(before, 0)] == seeds[at])
+        own &= ~(equal[:, None] & (start <= before[:, None]))
+    return np.where(own, hashes[start] | np.uint64(1), np.uint64(0))
+
+
+def _told(out: list[tuple], step: int = 20_000) -> Iterator[pa.RecordBatch]:
+    if out:
+        i, a, s, c, f = (np.concatenate(x) for x in zip(*out))
+        for lo in range(0, len(i), step):
+            to = lo + step
+            yield pa.RecordBatch.from_arrays([pa.array(i[lo:to]), pa.array(a[lo:to]), pa.array(s[lo:to]), pa.array(c[lo:to]), binary_rows(f[lo:to].view(np.int64))], ["id", "at", "seed", "crowd", "windows"])
+
+
+def _windows(least: int, seed: int):
+    """Windows of the suffixes that a document's list names."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textvec.portions(batches):
@@ -95,16 +121,32 @@ def _windows(least: int, seed: int):
             out = []
             for i, words in word_hashes(batch.column("text")):
                 at = np.array([w["at"] for w in wanted[i]], np.int64)
-                hashes = textvec.grams(words, least)
-                start = at[:, None] - np.arange(offsets)[None, :]
-                inside = (start >= 0) & (start < len(hashes))
-                found = np.where(inside, hashes[np.clip(start, 0, len(hashes) - 1)] | np.uint64(1), np.uint64(0))
+                found = _around(words, at, textvec.grams(words, seed), least, seed)
                 out.append((np.full(len(at), ids[i]), at.astype(np.int32), np.array([w["seed"] for w in wanted[i]], np.int64), np.array([w["crowd"] for w in wanted[i]], bool), found))
-            if out:
-                i, a, s, c, f = (np.concatenate(x) for x in zip(*out))
-                for lo in range(0, len(i), 20_000):
-                    to = lo + 20_000
-                    yield pa.RecordBatch.from_arrays([pa.array(i[lo:to]), pa.array(a[lo:to]), pa.array(s[lo:to]), pa.array(c[lo:to]), binary_rows(f[lo:to].view(np.int64))], ["id", "at", "seed", "crowd", "windows"])
+            yield from _told(out)
+
+    return run
+
+
+def _windows_of_shared(least: int, seed: int, shared):
+    """Windows of the suffixes with a seed in a shared, sorted array."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wanted, crowded = shared.value
+        for batch in textvec.portions(batches):
+            ids, out = batch.column("id").to_numpy(zero_copy_only=False), []
+            for i, words in word_hashes(batch.column("text")):
+                if len(words) < least:
+                    continue
+                seeds = textvec.grams(words, seed)
+                at = selected(seeds, least - seed + 1)
+                mine = seeds[at].view(np.int64)
+                place = np.minimum(np.searchsorted(wanted, mine), len(wanted) - 1)
+                hit = wanted[place] == mine
+                if hit.any():
+                    at, place = at[hit], place[hit]
+                    out.append((np.full(len(at), ids[i]), at.astype(np.int32), mine[hit], crowded[place], _around(words, at, seeds, least, seed)))
+            yield from _told(out)
 
     return run
 
@@ -129,36 +171,45 @@ def _dealt(least: int, seed: int):
 
 
 def _matched(least: int, seed: int):
+    """Spans of suffixes with a window that another document has too.
+
+    Equal windows have equal seeds, so all groups of a batch are told apart at
+    once by the windows themselves, an offset at a time.
+    """
     offsets = least - seed + 1
 
+    def several(window: np.ndarray, ids: np.ndarray) -> np.ndarray:
+        """Which rows have a window that stands under more than one id."""
+        order = np.lexsort((ids, window))
+        w, i = window[order], ids[order]
+        new = np.ones(len(w), bool)
+        new[1:] = w[1:] != w[:-1]
+        first = np.flatnonzero(new)
+        last = np.append(first[1:], len(w)) - 1
+        hit = np.empty(len(w), bool)
+        hit[order] = np.repeat(i[first] != i[last], last - first + 1)
+        return hit
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table, edges in groups(batches, ["key", "offset"]):
+        for table, _ in groups(batches, ["key", "offset"]):
             ids, at, off = (table.column(c).to_numpy() for c in ("id", "at", "offset"))
-            out = []
-            for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
-                if hi - lo < 2 or ids[lo:hi].min() == ids[lo:hi].max():
-                    continue
-                own, pos = ids[lo:hi], at[lo:hi]
-                if off[lo] >= 0:
-                    out.append((own, pos - off[lo], pos - off[lo] + least))
-                    continue
-                w = matrix(table.column("windows").slice(lo, hi - lo), np.int64, offsets)
-                first, last = np.full(len(own), least), np.full(len(own), -1)
-                for o in range(offsets):
-                    live = np.flatnonzero(w[:, o])
-                    if len(live) < 2:
-                        continue
-                    _, g = np.unique(w[live, o], return_inverse=True)
-                    low, high = np.full(g.max() + 1, np.iinfo(np.int64).max), np.full(g.max() + 1, -1)
-                    np.minimum.at(low, g, own[live])
-                    np.maximum.at(high, g, own[live])
-                    hit = live[(low < high)[g]]
-                    first[hit], last[hit] = np.minimum(first[hit], o), np.maximum(last[hit], o)
-                hit = last >= 0
-                out.append((own[hit], pos[hit] - last[hit], pos[hit] - first[hit] + least))
-            if out:
-                i, a, b = (np.concatenate(c) for c in zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(i), pa.array(a.astype(np.int32)), pa.array(b.astype(np.int32))], ["id", "start", "end"])
+            hot = np.flatnonzero(off >= 0)
+            if len(hot):
+                hot = hot[several(table.column("key").to_numpy()[hot], ids[hot])]
+                start = at[hot] - off[hot]
+                yield pa.RecordBatch.from_arrays([pa.array(ids[hot]), pa.array(start.astype(np.int32)), pa.array((start + least).astype(np.int32))], ["id", "start", "end"])
+            calm = np.flatnonzero(off < 0)
+            if not len(calm):
+                continue
+            w = matrix(table.column("windows").take(pa.array(calm)), np.int64, offsets)
+            own, pos = ids[calm], at[calm]
+            first, last = np.full(len(own), least), np.full(len(own), -1)
+            for o in range(offsets):
+                live = np.flatnonzero(w[:, o])
+                hit = live[several(w[live, o], own[live])] if len(live) > 1 else live[:0]
+                first[hit], last[hit] = np.minimum(first[hit], o), np.maximum(last[hit], o)
+            hit = last >= 0
+            yield pa.RecordBatch.from_arrays([pa.array(own[hit]), pa.array((pos - last)[hit].astype(np.int32)), pa.array((pos - first + least)[hit].astype(np.int32))], ["id", "start", "end"])
 
     return run
 
@@ -166,14 +217,19 @@ def _matched(least: int, seed: int):
 def repeated_passages(docs: DataFrame, *, least: int = LEAST, seed: int = SEED) -> DataFrame:
     """doc_id, start_word, n_words of each passage that another document has too."""
     slim = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).where("id is not null and text is not null")
-    anchors = materialise(slim.mapInArrow(_anchors(least, seed), "id long, at int, seed long"), "suf-anchors")
+    anchors = slim.mapInArrow(_anchors(least, seed), "id long, at int, seed long")
     counts = anchors.groupBy("seed").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo <> hi")
     shared = materialise(counts.select(F.col("seed").alias("s"), (F.col("n") > CROWD).alias("crowd")), "suf-seeds")
-    wanted = anchors.join(broadcast_if_small(shared, 1_000_000), F.col("seed") == F.col("s"))
-    wanted = materialise(wanted.groupBy("id").agg(F.collect_list(F.struct("at", "seed", "crowd")).alias("wanted")).withColumnRenamed("id", "wid"), "suf-wanted")
-    few = (wanted.agg(F.sum(F.size("wanted"))).first()[0] or 0) <= 500_000
-    texts = slim.join(F.broadcast(wanted) if few else wanted, F.col("id") == F.col("wid")).select("id", "text", "wanted")
-    suffixes = texts.mapInArrow(_windows(least, seed), "id long, at int, seed long, crowd boolean, windows binary")
+    if shared.count() <= FEW:  # seeds fit a broadcast: suffixes are found again where the texts are read
+        found = shared.orderBy("s").toArrow()
+        pair = (found.column("s").to_numpy(), found.column("crowd").to_numpy(zero_copy_only=False))
+        shown = slim.sparkSession.sparkContext.broadcast(pair)
+        texts = slim if len(pair[0]) else slim.where("false")
+        suffixes = texts.mapInArrow(_windows_of_shared(least, seed, shown), WINDOWS)
+    else:  # beyond that, documents meet the list of their suffixes
+        wanted = anchors.join(shared, F.col("seed") == F.col("s")).groupBy("id").agg(F.collect_list(F.struct("at", "seed", "crowd")).alias("wanted"))
+        texts = slim.join(wanted.withColumnRenamed("id", "wid"), F.col("id") == F.col("wid")).select("id", "text", "wanted")
+        suffixes = texts.mapInArrow(_windows(least, seed), WINDOWS)
     dealt = suffixes.mapInArrow(_dealt(least, seed), "key long, offset int, id long, at int, windows binary")
     spans = dealt.repartition("key", "offset").sortWithinPartitions("key", "offset").mapInArrow(_matched(least, seed), "id long, start int, end int")
     # unite what overlaps or touches within a document
