@@ -266,13 +266,9 @@ def _untried(percent: int):
 
 def _sets(n: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in textvec.portions(batches):
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
-                sets = list(shingle_sets(part.column("text"), n))
-                ends = np.cumsum([0, *map(len, sets)], dtype=np.int32)
-                values = pa.array(np.concatenate([*sets, np.empty(0, U)]).view(np.int64))
-                yield pa.RecordBatch.from_arrays([part.column("key"), pa.ListArray.from_arrays(pa.array(ends), values)], ["key", "shingles"])
+        for batch in textvec.portions(batches, 256):
+            sets = pa.array([s.tobytes() for s in shingle_sets(batch.column("text"), n)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("key"), sets], ["key", "shingles"])
 
     return run
 
@@ -287,7 +283,7 @@ def _allowed(percent: int):
     return run
 
 
-def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int) -> DataFrame:
+def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int, *, sketched: bool = False) -> DataFrame:
     """Those of the pairs (a, b) of classes whose sets are near enough.
 
     Sketches rule out most pairs that only share a passage; whole sets are made
@@ -298,18 +294,39 @@ def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataF
         keys = of.select(F.col("a").alias("k")).union(of.select(F.col("b").alias("k"))).distinct()
         return classes.join(keys, F.col("key") == F.col("k"), "left_semi").select("key", "rep")
 
-    slim = sized.select("doc_id", "n", "sketch")
-    small = materialise(ends(pairs).join(slim, F.col("doc_id") == F.col("rep")).select("key", "n", "sketch").dropDuplicates(["key"]), "jac-sketches")
-    sa, sb = (small.select(F.col("key").alias(f"k{x}"), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}")) for x in "ab")
-    met = pairs.join(sa, F.col("a") == F.col("ka")).join(sb, F.col("b") == F.col("kb"))
-    pairs = materialise(met.mapInArrow(_allowed(percent), "a long, b long"), "jac-allowed")
+    if not sketched:
+        slim = sized.select("doc_id", "n", "sketch")
+        small = materialise(ends(pairs).join(slim, F.col("doc_id") == F.col("rep")).select("key", "n", "sketch").dropDuplicates(["key"]), "jac-sketches")
+        sa, sb = (small.select(F.col("key").alias(f"k{x}"), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}")) for x in "ab")
+        met = pairs.join(sa, F.col("a") == F.col("ka")).join(sb, F.col("b") == F.col("kb"))
+        pairs = materialise(met.mapInArrow(_allowed(percent), "a long, b long"), "jac-allowed")
     wanted = materialise(ends(pairs), "jac-ends")
     texts = docs.join(broadcast_if_small(wanted, 500_000), F.col("doc_id") == F.col("rep"))
-    sets = materialise(texts.select("key", "text").mapInArrow(_sets(n), "key long, shingles array<long>").dropDuplicates(["key"]), "jac-sets")
-    sa, sb = (sets.select(F.col("key").alias(f"k{x}"), F.col("shingles").alias(f"s{x}")) for x in "ab")
-    met = pairs.join(sa, F.col("a") == F.col("ka")).join(sb, F.col("b") == F.col("kb"))
-    common = F.size(F.array_intersect("sa", "sb"))
-    return met.where(common * 100 >= (F.size("sa") + F.size("sb") - common) * percent).select("a", "b")
+    sets = texts.select("key", "text").mapInArrow(_sets(n), "key long, shingles binary")
+    # a set goes once to each pair of blocks it has pairs in, however many those are
+    blocks = max(4, -(-wanted.count() // BLOCK))
+    block = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks))
+    dealt = pairs.withColumn("g", block("a") * blocks + block("b"))
+    sent = dealt.select("g", F.col("a").alias("k")).union(dealt.select("g", F.col("b").alias("k"))).distinct()
+    sent = sent.join(sets, F.col("k") == F.col("key")).select(F.col("g").alias("h"), "key", "shingles")
+    return dealt.groupBy("g").cogroup(sent.groupBy("h")).applyInArrow(_near(percent), "a long, b long")
+
+
+def _near(percent: int):
+    def run(pairs: pa.Table, sets: pa.Table) -> pa.Table:
+        by_key = {k: np.frombuffer(v, U) for k, v in zip(sets.column("key").to_pylist(), sets.column("shingles").to_pylist())}
+        a, b = pairs.column("a").to_pylist(), pairs.column("b").to_pylist()
+        keep = []
+        for k, m in zip(a, b):
+            x, y = by_key[k], by_key[m]
+            if len(x) > len(y):
+                x, y = y, x
+            at = np.searchsorted(y, x)
+            common = int((y[np.minimum(at, len(y) - 1)] == x).sum())
+            keep.append(100 * common >= percent * (len(x) + len(y) - common))
+        return pairs.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
 
 
 def boundary(sizes: list[tuple[int, int]], length: float, percent: int) -> int:
@@ -363,7 +380,7 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     rows = rows.select("list", "part", "key", "n", "component", "block", "sketch").repartition("list", "part").sortWithinPartitions("list", "part")
     left = materialise(rows.mapInArrow(_untried(percent), "a long, b long").distinct().join(chain, ["a", "b"], "left_anti"), "jac-left")
     if not left.isEmpty():
-        links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent)), "jac-links")
+        links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent, sketched=True)), "jac-links")
         parts = components(links)
     # the smallest document of a component, for each class and then each document
     placed = classes.join(parts, F.col("key") == F.col("node"), "left").withColumn("component", F.coalesce("component", "key"))
