@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 from distagg.apps import page_rank, summaries, word_stats, word_top
+from distagg.functions import scalars
+from distagg.operators import relational
 
-MODULES = [word_stats, word_top, page_rank, summaries]
+MODULES = [word_stats, word_top, page_rank, summaries, relational, scalars]
 
 
 def queries() -> dict:
