@@ -4,9 +4,12 @@ from __future__ import annotations
 
 from distagg.apps import page_rank, summaries, word_stats, word_top
 from distagg.functions import scalars
+from distagg.measure import queries as measured
 from distagg.operators import relational
+from distagg.sources import formats
+from distagg.streaming import streams
 
-MODULES = [word_stats, word_top, page_rank, summaries, relational, scalars]
+MODULES = [word_stats, word_top, page_rank, summaries, measured, relational, scalars, formats, streams]
 
 
 def queries() -> dict:
