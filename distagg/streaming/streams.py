@@ -68,13 +68,13 @@ HOUR = "floor(epoch(ts))::BIGINT"
 
 @query(f"SELECT (({HOUR}) // 86400) * 86400 AS start, event_type, count(*) AS n, round(sum(value), 2) AS v FROM events GROUP BY ALL")
 def stream_tumbling(spark, d):
-    w = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("v"))
+    w = events(spark, d).withWatermark("ts", "60 days").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("v"))
     return drained(w, "complete").select(F.unix_timestamp("window.start").alias("start"), "event_type", "n", "v")
 
 
 @query(f"""SELECT start, count(*) AS n FROM (SELECT unnest([(({HOUR}) // 43200) * 43200, (({HOUR}) // 43200) * 43200 - 43200]) AS start FROM events) GROUP BY start""")
 def stream_sliding(spark, d):
-    w = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day", "12 hours")).agg(F.count(F.lit(1)).alias("n"))
+    w = events(spark, d).withWatermark("ts", "60 days").groupBy(F.window("ts", "1 day", "12 hours")).agg(F.count(F.lit(1)).alias("n"))
     return drained(w, "complete").select(F.unix_timestamp("window.start").alias("start"), "n")
 
 
@@ -82,7 +82,7 @@ def stream_sliding(spark, d):
   s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, new DESC ROWS UNBOUNDED PRECEDING) AS part FROM g)
   SELECT user_id, floor(epoch(min(ts)))::BIGINT AS start, count(*) AS n FROM s GROUP BY user_id, part""")
 def stream_session(spark, d):
-    w = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "2 hours"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    w = events(spark, d).withWatermark("ts", "60 days").groupBy(F.session_window("ts", "2 hours"), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return drained(w, "complete").select("user_id", F.unix_timestamp("session_window.start").alias("start"), "n")
 
 
