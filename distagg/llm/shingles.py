@@ -43,7 +43,8 @@ from distagg.llm.textvec import finalise
 from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
-FREQUENT_SHARE, BLOCK = 2000, 1024
+FREQUENT_SHARE, BLOCK, MEMBERS = 2000, 1024, 5000
+CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
 
@@ -79,9 +80,9 @@ def need(size: int, percent: int) -> int:
 def sketch(s: np.ndarray) -> bytes:
     """How many shingles fall in each of 64 or more parts of the hash range.
 
-    Parts are the top bits, at least one for eight shingles; a count ends at 255.
+    Parts are the top bits, one for one or two shingles; a count ends at 255.
     """
-    bits = max(6, (max(1, len(s)) - 1).bit_length() - 3)
+    bits = max(6, (max(1, len(s)) - 1).bit_length() - 1)
     return np.minimum(np.bincount((s >> U(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
 
 
@@ -172,8 +173,8 @@ def _lists(n: int, percent: int, frequent, limit: int):
 def _chained(percent: int):
     """Chain links of each list, and the members of lists of three or more.
 
-    Rows (list, key, other, n): a link has another class, a member has none.
-    Lists with the same members are told once per task.
+    Rows with ``list`` hold members and their sizes, a long list in several
+    rows; rows without it a link.  Lists with the same members have one name.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -193,7 +194,8 @@ def _chained(percent: int):
                     if mark in told:
                         continue
                     told.add(mark)
-                    rows.append((np.full(len(k), mark), k, m.astype(np.int32)))
+                    for nth in range(0, len(k), MEMBERS):
+                        rows.append((mark, nth, k[nth : nth + MEMBERS], m[nth : nth + MEMBERS]))
                 order = np.lexsort((k, m))
                 k, m = k[order], m[order]
                 near = m[:-1] * 100 >= m[1:] * percent
@@ -207,11 +209,13 @@ def _chained(percent: int):
             if len(told) > 1_000_000:
                 told.clear()
             if rows:
-                g, k, m = (np.concatenate(c) for c in zip(*rows))
-                yield pa.RecordBatch.from_arrays([pa.array(g), pa.array(k), pa.nulls(len(k), pa.int64()), pa.array(m)], ["list", "key", "other", "n"])
+                name, nth, k, m = zip(*rows)
+                none = pa.nulls(len(rows), pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(name, pa.int64()), pa.array(nth, pa.int32()), pa.array(k, pa.list_(pa.int64())), pa.array(m, pa.list_(pa.int64())), none, none], CHAINED)
             if links:
-                a, b = np.array(links, np.int64).T
-                yield pa.RecordBatch.from_arrays([pa.nulls(len(a), pa.int64()), pa.array(a), pa.array(b), pa.nulls(len(a), pa.int32())], ["list", "key", "other", "n"])
+                a, b = (pa.array(c) for c in np.array(links, np.int64).T)
+                size = len(links)
+                yield pa.RecordBatch.from_arrays([pa.nulls(size, pa.int64()), pa.nulls(size, pa.int32()), pa.nulls(size, pa.list_(pa.int64())), pa.nulls(size, pa.list_(pa.int64())), a, b], CHAINED)
 
     return run
 
@@ -230,6 +234,7 @@ def _untried(percent: int):
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        told = np.empty((0, 2), np.int64)
         for table, edges in groups(batches, ["list", "part"]):
             key, size, comp, block, part = (table.column(c).to_numpy() for c in ("key", "n", "component", "block", "part"))
             size, found = size.astype(np.int64), []
@@ -259,7 +264,12 @@ def _untried(percent: int):
                             found.append((key[lo + narrow[at + rr[ok]]], key[lo + wide[cc[ok]]]))
             if found:
                 a, b = (np.concatenate(v) for v in zip(*found))
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+                told = np.unique(np.concatenate([told, np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)]), axis=0)
+            if len(told) > 2_000_000:
+                yield pa.RecordBatch.from_arrays([pa.array(told[:, 0]), pa.array(told[:, 1])], ["a", "b"])
+                told = told[:0]
+        if len(told):
+            yield pa.RecordBatch.from_arrays([pa.array(told[:, 0]), pa.array(told[:, 1])], ["a", "b"])
 
     return run
 
@@ -364,12 +374,13 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     shared = spark.sparkContext.broadcast(hot)
     entries = docs.mapInArrow(_lists(n, percent, shared, limit), "list long, key long, n int")
     dealt = entries.repartition("list").sortWithinPartitions("list")
-    scanned = materialise(dealt.mapInArrow(_chained(percent), "list long, key long, other long, n int"), "jac-scanned")
-    chain = materialise(scanned.where("other is not null").select(F.col("key").alias("a"), F.col("other").alias("b")).distinct(), "jac-chain")
+    scanned = materialise(dealt.mapInArrow(_chained(percent), "list long, nth int, keys array<long>, sizes array<long>, a long, b long"), "jac-scanned")
+    chain = materialise(scanned.where("a is not null").select("a", "b").distinct(), "jac-chain")
     links = materialise(_confirm(chain, docs, sized, classes, n, percent), "jac-links")
     parts = materialise(components(links), "jac-parts")
     # members of lists that still span components, and their untried pairs
-    members = scanned.where("list is not null").select("list", "key", "n").distinct()
+    lists = scanned.where("list is not null").select("list", "nth", "keys", "sizes").dropDuplicates(["list", "nth"])
+    members = lists.select("list", F.explode(F.arrays_zip("keys", "sizes")).alias("m")).select("list", F.col("m.keys").alias("key"), F.col("m.sizes").alias("n"))
     members = members.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
     mixed = members.groupBy("list").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("list")
     open_lists = materialise(members.join(mixed, "list", "left_semi"), "jac-open")
@@ -377,7 +388,10 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     drawn = materialise(keys.join(sized.select("doc_id", "sketch"), F.col("doc_id") == F.col("rep")).select(F.col("key").alias("k"), "sketch").dropDuplicates(["k"]), "jac-drawn")
     rows = open_lists.join(drawn, F.col("key") == F.col("k")).drop("k")
     rows = in_blocks(rows, materialise(open_lists.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long"), "list", "key", BLOCK)
-    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch").repartition("list", "part").sortWithinPartitions("list", "part")
+    # lists with a member in common are read by one task, which tells a pair once
+    near = open_lists.groupBy("list").agg(F.min("key").alias("near")).withColumnRenamed("list", "l")
+    rows = rows.join(near, F.col("list") == F.col("l"))
+    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "near").repartition("near", "part").sortWithinPartitions("list", "part")
     left = materialise(rows.mapInArrow(_untried(percent), "a long, b long").distinct().join(chain, ["a", "b"], "left_anti"), "jac-left")
     if not left.isEmpty():
         links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent, sketched=True)), "jac-links")
