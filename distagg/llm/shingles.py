@@ -141,7 +141,7 @@ def _lists(n: int, percent: int, frequent, limit: int):
                 out: list[tuple] = []
                 for s in shingle_sets(batch.column("text").slice(lo, 512), n):
                     size, least = len(s), need(len(s), percent)
-                    if size == 0 or least == size:
+                    if size == 0 or (least == size and size * 100 // percent == size):
                         continue  # none, or only equal sets are near enough
                     key = set_key(s)
                     if key in done:

@@ -29,7 +29,7 @@ from distagg.sources.scratch import broadcast_if_small, materialise
 
 U = np.uint64
 BEGINNING = 5
-CANDIDATES, FEATURES, SAMPLE = 50_000, 1_500, 4_000
+CANDIDATES, FEATURES, SAMPLE = 50_000, 1_500, 2_500
 CLEAR = 3.0  # standard errors by which a feature's rates have to differ
 REJECT = 0.7
 # Identity terms by kind; a term is swapped for the others of its kind.
@@ -128,16 +128,19 @@ def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, other: np.ndarray, *,
     ``other`` holds counterfactuals of the rows of ``x``; ``fairness`` weighs
     the squared difference of scores between them.
     """
+    x, other = x.astype(np.float32, copy=False), other.astype(np.float32, copy=False)
     w, b = np.zeros(x.shape[1]), float(np.log(max(1e-9, (weight * y).sum()) / max(1e-9, (weight * (1 - y)).sum())))
     weight = weight / weight.sum()
+    one = np.float32
     m, v, rate = np.zeros(len(w) + 1), np.zeros(len(w) + 1), 0.2
     for step in range(1, steps + 1):
-        p = 1 / (1 + np.exp(-np.clip(x @ w + b, -30, 30)))
-        q = 1 / (1 + np.exp(-np.clip(other @ w + b, -30, 30)))
+        slim = w.astype(one)  # products in single precision make no copies of the rows
+        p = 1 / (1 + np.exp(-np.clip(x @ slim + b, -30, 30)))
+        q = 1 / (1 + np.exp(-np.clip(other @ slim + b, -30, 30)))
         left = weight * (p - y)
         apart = 2 * fairness * weight * (p - q)
         gx, go = left + apart * p * (1 - p), -apart * q * (1 - q)
-        grad = np.append(gx @ x + go @ other + ridge * w, gx.sum() + go.sum())
+        grad = np.append(gx.astype(one) @ x + go.astype(one) @ other + ridge * w, gx.sum() + go.sum())
         m, v = 0.9 * m + 0.1 * grad, 0.99 * v + 0.01 * grad * grad
         move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-8) * (1 - step / (steps + 1))
         w, b = w - move[:-1], b - move[-1]
@@ -176,12 +179,15 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE, seed: int
     place = np.full(len(wanted), -1)
     place[chosen] = np.arange(len(chosen))
     classes = [seen.where((F.col("toxic") == 1) == bool(t)).select("doc_id", F.lit(t).alias("t"), "present") for t in (0, 1)]
-    picked = [r for c in classes for r in c.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).collect()]
-    picked.sort(key=lambda r: (r["t"], r["doc_id"]))
-    x, y = np.zeros((len(picked), len(chosen)), np.float32), np.array([r["t"] for r in picked], float)
-    for i, r in enumerate(picked):
-        at = place[np.array(r["present"], np.int64)]
-        x[i, at[at >= 0]] = 1
+    picked = [c.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).toArrow().sort_by("doc_id") for c in classes]
+    x, y = np.zeros((sum(t.num_rows for t in picked), len(chosen)), np.float32), np.repeat([0.0, 1.0], [t.num_rows for t in picked])
+    first = 0
+    for t in picked:
+        for lists in t.column("present").chunks:
+            row = np.repeat(np.arange(first, first + len(lists)), np.diff(lists.offsets.to_numpy()))
+            at = place[lists.flatten().to_numpy()]
+            x[row[at >= 0], at[at >= 0]] = 1
+            first += len(lists)
     weight = np.array([size[int(t)] / max(1, (y == t).sum()) for t in y])
     w, b = fit(x, y, weight, _counterfactuals(x, _swaps(wanted[chosen]), seed))
     return {"features": wanted[chosen], "weights": w, "bias": b}
