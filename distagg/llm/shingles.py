@@ -43,7 +43,7 @@ from distagg.llm.textvec import finalise
 from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
-FREQUENT_SHARE, BLOCK, MEMBERS = 2000, 1024, 5000
+FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 5000
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
@@ -364,9 +364,9 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     classes = materialise(sized.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "jac-classes")
     total = classes.count()
     repeats = seen.where("n < 0").groupBy("key").agg(F.sum(-F.col("n")).alias("c"))
-    # at most FREQUENT_SHARE shingles a document are this frequent, so their number is bounded
+    # the order may take any shingles as frequent; a stated number bounds what is sent (16 MB)
     frequent = repeats.where(F.col("c") > max(8, total // FREQUENT_SHARE)).orderBy(F.col("c").desc(), "key").limit(2_000_000)
-    hot = np.sort(np.array([r[0] for r in frequent.select("key").toLocalIterator()], np.int64).view(U))
+    hot = np.sort(frequent.select("key").toArrow().column("key").to_numpy().view(U))
     mean = repeats.agg(F.sum("c") / F.count(F.lit(1))).first()[0] or 1.0
     spread = F.when(F.col("n") < 256, F.col("n")).otherwise(F.pow(2.0, F.floor(F.log2("n"))).cast("long"))
     by_size = [(int(r[0]), int(r[1])) for r in sized.where("n > 0").groupBy(spread.alias("s")).count().collect()]

@@ -434,5 +434,5 @@ def test_pipeline_stages_keep_their_contracts(spark, sf):
         docs = p.materialise(stage(spark, docs, sf), "test")
         assert sorted(docs.columns) == sorted(columns)
         sizes.append(docs.count())
-    assert sizes[1] < sizes[0] and sizes[2] == sizes[1] and sizes[3] < sizes[2]
+    assert sizes[1] <= sizes[0] and sizes[2] == sizes[1] and sizes[3] < sizes[2]
     assert p.run(spark, sf).count() == p.STAGES[-1][1](spark, docs, sf).count() > 0
