@@ -162,14 +162,14 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE, seed: int
     # the candidates are a bounded part of the model, the counts are of all rows
     top = found.where("texts >= 3").orderBy(F.col("texts").desc(), "feature").limit(CANDIDATES)
     forced = np.array(sorted({h for kind in IDENTITY for t in kind for h in term_features(t)}), U)
-    wanted = np.union1d(np.array([r[0] for r in top.select("feature").collect()], np.int64).view(U), forced)
+    wanted = np.union1d(top.select("feature").toArrow().column("feature").to_numpy().view(U), forced)
     seen = materialise(rows.mapInArrow(_present(spark.sparkContext.broadcast(wanted)), "doc_id long, toxic int, present array<int>"), "tox-present")
     size = {int(r["toxic"] == 1): r["count"] for r in seen.groupBy((F.col("toxic") == 1).cast("int").alias("toxic")).count().collect()}
     if len(size) < 2:
         return None
     counts = np.zeros((2, len(wanted)))
-    for r in seen.select((F.col("toxic") == 1).cast("int").alias("t"), F.explode("present").alias("f")).groupBy("t", "f").count().collect():
-        counts[r["t"], r["f"]] = r["count"]
+    each = seen.select((F.col("toxic") == 1).cast("int").alias("t"), F.explode("present").alias("f")).groupBy("t", "f").count().toArrow()
+    counts[each.column("t").to_numpy(), each.column("f").to_numpy()] = each.column("count").to_numpy()
     rate = (counts + 0.5) / np.array([[size[0] + 1.0], [size[1] + 1.0]])
     spread = np.sqrt(1 / (counts[0] + 0.5) + 1 / (counts[1] + 0.5))
     worth = np.abs(np.log(rate[1] / rate[0])) / spread
