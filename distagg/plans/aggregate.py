@@ -20,7 +20,7 @@ from pyspark.sql.types import MapType, StructField, StructType
 
 from distagg.algebra.spec import NotAssociative, NotSplittable, Shape, Spec
 from distagg.sources.scratch import materialise
-from distagg.strategies.kernels import BOUNDED, STRATEGIES, Options, column_states, run_kernel
+from distagg.strategies.kernels import BOUNDED, STRATEGIES, Options, column_runs, column_states, run_kernel
 
 
 @dataclass(frozen=True)
@@ -68,14 +68,17 @@ def first_stage(df: DataFrame, keys: list[str], args: list[str], spec: Spec, str
     rows = df.select(*keys, *slot, *[F.col(a) for a in args])
     arrow, n = to_arrow_schema(state), len(keys)
     bare = replace(spec, final=None)
-    columnar = o.columnar and spec.arrow is not None and strategy in ("acc_hash_full", "sort_chunked")
+    floats = any(f.dataType.typeName() in ("float", "double") for f in state.fields[: len(keys)])
+    columnar = o.columnar and spec.arrow is not None and not floats and o.kernel.budget_rows is None and not strategy.startswith("iter")
     chunk = o.kernel.chunk_rows if strategy == "sort_chunked" else None
     kernel, bounds = strategy, o.kernel
     if strategy == "sort_full" and bounds.budget_rows is None:  # the JVM sorts, and spills
         rows, kernel = rows.sortWithinPartitions(*keys), "sort_streamed"
 
     def run(batches):
-        if columnar:
+        if columnar and strategy in ("acc_hash_bounded", "sort_full"):
+            yield from column_runs(bare, n, arrow, batches, strategy in BOUNDED)
+        elif columnar:
             yield from column_states(bare, n, arrow, batches, chunk)
         else:
             yield from run_kernel(kernel, bare, bounds, n, arrow, batches)[0]

@@ -238,6 +238,7 @@ def iter_hash_bounded(spec: Spec, o: Options, n_keys: int, meter: Meter, batches
 KERNELS = {f.__name__: f for f in (sort_full, sort_chunked, acc_hash_full, acc_hash_bounded, iter_hash_full, iter_hash_bounded)}
 BOUNDED = ("acc_hash_bounded", "iter_hash_bounded")
 STRATEGIES = tuple(KERNELS)
+MERGED_BY = {"count": "sum", "sum": "sum", "min": "min", "max": "max"}
 
 
 def run_kernel(strategy: str, spec: Spec, o: Options, n_keys: int, schema: pa.Schema, batches) -> tuple[Iterator[pa.RecordBatch], Meter]:
@@ -260,7 +261,7 @@ def column_states(spec: Spec, n_keys: int, schema: pa.Schema, batches, chunk_row
     are those of one batch and one state a key.
     """
     keys = [f.name for f in schema][:n_keys]
-    merge = {"count": "sum", "sum": "sum", "min": "min", "max": "max"}
+    merge = MERGED_BY
     states = [f"_{i}" for i in range(len(spec.arrow))]
 
     def group(table: pa.Table) -> pa.Table:
@@ -292,3 +293,60 @@ def column_states(spec: Spec, n_keys: int, schema: pa.Schema, batches, chunk_row
         yield from told(held)
     if rest is not None and rest.num_rows:
         yield from told(group(rest))
+
+
+
+def column_runs(spec: Spec, n_keys: int, schema: pa.Schema, batches, with_slot: bool):
+    """Built-in states of runs of one key in a slot, a batch at a time.
+
+    What a bounded table emits is one state for each run of equal keys among
+    the rows of a slot; rows in key order are the same with a single slot.  Rows
+    are put in slot order, runs are cut where slot or key changes and grouped by
+    Arrow; the last run of each slot stays open for the next batch.
+    """
+    import numpy as np
+
+    keys = [f.name for f in schema][:n_keys]
+    states = [f"_{i}" for i in range(len(spec.arrow))]
+
+    def runs(t: pa.Table, functions: list[str]) -> pa.Table:
+        slot = t.column("_slot").to_numpy()
+        order = np.argsort(slot, kind="stable") if with_slot else np.arange(len(slot))
+        cut = np.zeros(len(slot), bool)
+        cut[:1] = True
+        cut[1:] = slot[order][1:] != slot[order][:-1]
+        for k in keys:
+            code = t.column(k).combine_chunks().dictionary_encode(null_encoding="encode")
+            code = (code.combine_chunks() if isinstance(code, pa.ChunkedArray) else code).indices.to_numpy(zero_copy_only=False)[order]
+            cut[1:] |= code[1:] != code[:-1]
+        run = np.cumsum(cut)
+        first = pa.array(order[cut])
+        rows = pa.table([pa.array(run), *(t.column(s).take(pa.array(order)) for s in states)], names=["_run", *states])
+        g = rows.group_by("_run").aggregate(list(zip(states, functions))).sort_by("_run")
+        heads = t.select([*keys, "_slot"]).take(first)
+        return pa.table([*heads.columns, *(g.column(f"{s}_{f}") for s, f in zip(states, functions))], names=[*keys, "_slot", *states])
+
+    def told(t: pa.Table):
+        columns = [t.column(k) for k in keys] + [t.column(s) for s in states]
+        yield from pa.table([c.cast(f.type) for c, f in zip(columns, schema)], schema=schema).to_batches()
+
+    start, merge = [f for f, _ in spec.arrow], [MERGED_BY[f] for f, _ in spec.arrow]
+    opened = None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        t = pa.Table.from_batches([b])
+        slot = t.column(n_keys) if with_slot else pa.array(np.zeros(t.num_rows, np.int32))
+        base = n_keys + with_slot
+        args = [t.column(base + a) if a >= 0 else pa.array(np.ones(t.num_rows, np.int64)) for _, a in spec.arrow]
+        made = runs(pa.table([*(t.column(i) for i in range(n_keys)), slot, *args], names=[*keys, "_slot", *states]), start)
+        if opened is not None:
+            made = runs(pa.concat_tables([opened, made.cast(opened.schema)]), merge).cast(opened.schema)
+        slots = made.column("_slot").to_numpy()
+        last = np.ones(len(slots), bool)
+        last[:-1] = slots[1:] != slots[:-1]
+        opened = made.filter(pa.array(last)).combine_chunks()
+        if (~last).any():
+            yield from told(made.filter(pa.array(~last)))
+    if opened is not None:
+        yield from told(opened)

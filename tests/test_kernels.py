@@ -107,3 +107,21 @@ def test_styles_agree():
 
 def test_top_k_ties_go_to_the_smaller_document():
     assert top_k(3).reduce([(5, 9), (5, 2), (7, 4), (5, 1)]) == [(1, 7, 4), (2, 5, 1), (3, 5, 2)]
+
+
+@pytest.mark.parametrize("size", [1, 2, 3, 7, 50])
+def test_column_runs_put_out_what_the_table_does(size):
+    import random
+
+    from distagg.strategies.kernels import column_runs
+
+    rng = random.Random(size)
+    keys = [rng.choice("abcdefg") for _ in range(200)]
+    values, slot = [rng.randint(0, 9) for _ in keys], {k: ord(k) % 3 for k in "abcdefg"}
+    plain, _ = run("acc_hash_bounded", keys, values, slot, replace(O, slots=3), size)
+    out = column_runs(SUM, 1, SCHEMA, batches(keys, values, [slot[k] for k in keys], size), True)
+    assert sorted(tuple(r.values()) for b in out for r in b.to_pylist()) == sorted(plain)
+    ordered = sorted(zip(keys, values))
+    out = column_runs(SUM, 1, SCHEMA, batches([k for k, _ in ordered], [v for _, v in ordered], None, size), False)
+    total = {k: sum(v for q, v in ordered if q == k) for k, _ in ordered}
+    assert {r["k"]: r["v"] for b in out for r in b.to_pylist()} == total
