@@ -20,7 +20,7 @@ from pyspark.sql.types import MapType, StructField, StructType
 
 from distagg.algebra.spec import NotAssociative, NotSplittable, Shape, Spec
 from distagg.sources.scratch import materialise
-from distagg.strategies.kernels import BOUNDED, STRATEGIES, Options, column_runs, column_states, run_kernel
+from distagg.strategies.kernels import BOUNDED, MERGED_BY, STRATEGIES, Options, column_runs, column_states, run_kernel
 
 
 @dataclass(frozen=True)
@@ -105,9 +105,39 @@ def _merging(spec: Spec, n: int, schema: pa.Schema, ordered: bool, last: bool):
         one = it.combine([unstructured(s) for s in states]) if len(states) > 1 or not spec.associative else unstructured(states[0])
         return [(*key, *r) for r in it.final(one)] if last else [(*key, *one)]
 
+    def columns(batches):
+        """Built-in states merged by Arrow; only final results are made by row."""
+        names = [f"k{i}" for i in range(n)], [f"s{i}" for i in range(len(spec.arrow))]
+        by = [MERGED_BY[f] for f, _ in spec.arrow]
+        held: list[pa.Table] = []
+
+        def merged() -> pa.Table:
+            g = pa.concat_tables(held).group_by(names[0]).aggregate(list(zip(names[1], by)))
+            return pa.table([*(g.column(k) for k in names[0]), *(g.column(f"{s}_{f}") for s, f in zip(names[1], by))], names=[*names[0], *names[1]])
+
+        size = 0
+        for b in batches:
+            held.append(pa.table(b.columns, names=[*names[0], *names[1]]))
+            size += b.num_rows
+            if len(held) > 1 and size > 2 * held[0].num_rows + 65_536:  # what is merged so far is merged again when the rest outweighs it
+                held[:] = [merged()]
+                size = held[0].num_rows
+        if not held:
+            return
+        t = merged()
+        if not last:
+            yield from pa.table([c.cast(f.type) for c, f in zip(t.columns, schema)], schema=schema).to_batches()
+            return
+        for part in t.to_batches(max_chunksize=8192):
+            keys, states = zip(*(c.to_pylist() for c in part.columns[:n])), zip(*(c.to_pylist() for c in part.columns[n:]))
+            yield batch([(*k, *r) for k, s in zip(keys, states) for r in it.final(s)])
+
     def run(batches):
         from distagg.strategies.kernels import plain
 
+        if spec.arrow is not None and not ordered and not any(pa.types.is_floating(f.type) for f in list(schema)[:n]):
+            yield from columns(batches)
+            return
         made, table, open_key, names = [], {}, None, {}
         for key, state in rows(batches):
             k = plain(key)
