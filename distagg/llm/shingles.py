@@ -17,8 +17,10 @@ order changes what is read, never what is found.
 Lists are read twice.  First each list is chained: neighbours by size are
 checked, and what is confirmed forms components.  Then only pairs of one list
 in different components are left to check; lists inside a component are done.
-So a large group of near copies costs a chain, not its square, and no link that
-would join two components is lost.
+Of those, a member's likeliest partners go first, and components are formed
+again, before all that are left are tried.  So a large group of near copies
+costs a few pairs a member, not its square, and no link that would join two
+components is lost.
 
 Defined cases: null or empty text has no shingles and links with nothing; fewer
 words than n make one shingle of all words; repeated rows are in one class; an
@@ -44,6 +46,7 @@ from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
 FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 5000
+PARTNERS = (4, 32, None)
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
@@ -226,7 +229,7 @@ def folded(sketches: list[bytes], parts: int) -> np.ndarray:
     return np.minimum(np.array(rows), 255).astype(np.int16).reshape(len(sketches), parts)
 
 
-def _untried(percent: int):
+def _untried(percent: int, most: int | None):
     """Pairs of a list in different components that sizes and sketches allow.
 
     Sets near enough in size have sketches of the same or double width, so a
@@ -260,7 +263,11 @@ def _untried(percent: int):
                             rr, cc = r[q : q + rows * 64], c[q : q + rows * 64]
                             apart = np.abs(x[at + rr] - y[cc]).sum(axis=1, dtype=np.int64)
                             both = size[lo + narrow[at + rr]] + size[lo + wide[cc]]
-                            ok = 100 * (both - apart) >= percent * (both + apart)
+                            ok = np.flatnonzero(100 * (both - apart) >= percent * (both + apart))
+                            if most is not None and len(ok):  # by row, the least apart first
+                                ok = ok[np.lexsort((apart[ok] / both[ok], rr[ok]))]
+                                nth = np.arange(len(ok)) - np.searchsorted(rr[ok], rr[ok])
+                                ok = ok[nth < most]
                             found.append((key[lo + narrow[at + rr[ok]]], key[lo + wide[cc[ok]]]))
             if found:
                 a, b = (np.concatenate(v) for v in zip(*found))
@@ -355,6 +362,28 @@ def boundary(sizes: list[tuple[int, int]], length: float, percent: int) -> int:
     return limit
 
 
+def _spanning(members: DataFrame, parts: DataFrame) -> DataFrame:
+    """Members, with their component, of the lists that hold several components."""
+    placed = members.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
+    mixed = placed.groupBy("list").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("list")
+    return materialise(placed.join(mixed, "list", "left_semi"), "jac-open")
+
+
+def _candidates(members: DataFrame, drawn: DataFrame, percent: int, most: int | None) -> DataFrame:
+    """Pairs of different components in one list that sizes and sketches allow.
+
+    With ``most``, a member's likeliest partners only, so many for each list.
+    """
+    rows = members.join(drawn, F.col("key") == F.col("k")).drop("k")
+    long = materialise(members.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long")
+    rows = in_blocks(rows, long, "list", "key", BLOCK)
+    # lists with a member in common are read by one task, which tells a pair once
+    near = members.groupBy("list").agg(F.min("key").alias("near")).withColumnRenamed("list", "l")
+    rows = rows.join(near, F.col("list") == F.col("l"))
+    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "near").repartition("near", "part").sortWithinPartitions("list", "part")
+    return rows.mapInArrow(_untried(percent, most), "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles and component_id of every row."""
     spark = docs.sparkSession
@@ -378,24 +407,22 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     chain = materialise(scanned.where("a is not null").select("a", "b").distinct(), "jac-chain")
     links = materialise(_confirm(chain, docs, sized, classes, n, percent), "jac-links")
     parts = materialise(components(links), "jac-parts")
-    # members of lists that still span components, and their untried pairs
+    # members of lists that still span components; first the likeliest partners of each, at last all
     lists = scanned.where("list is not null").select("list", "nth", "keys", "sizes").dropDuplicates(["list", "nth"])
     members = lists.select("list", F.explode(F.arrays_zip("keys", "sizes")).alias("m")).select("list", F.col("m.keys").alias("key"), F.col("m.sizes").alias("n"))
-    members = members.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
-    mixed = members.groupBy("list").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("list")
-    open_lists = materialise(members.join(mixed, "list", "left_semi"), "jac-open")
-    keys = classes.join(open_lists.select(F.col("key").alias("k")).distinct(), F.col("key") == F.col("k"), "left_semi").select("key", "rep")
+    members, tried = _spanning(members, parts), chain
+    keys = classes.join(members.select(F.col("key").alias("k")).distinct(), F.col("key") == F.col("k"), "left_semi").select("key", "rep")
     drawn = materialise(keys.join(sized.select("doc_id", "sketch"), F.col("doc_id") == F.col("rep")).select(F.col("key").alias("k"), "sketch").dropDuplicates(["k"]), "jac-drawn")
-    rows = open_lists.join(drawn, F.col("key") == F.col("k")).drop("k")
-    rows = in_blocks(rows, materialise(open_lists.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long"), "list", "key", BLOCK)
-    # lists with a member in common are read by one task, which tells a pair once
-    near = open_lists.groupBy("list").agg(F.min("key").alias("near")).withColumnRenamed("list", "l")
-    rows = rows.join(near, F.col("list") == F.col("l"))
-    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "near").repartition("near", "part").sortWithinPartitions("list", "part")
-    left = materialise(rows.mapInArrow(_untried(percent), "a long, b long").distinct().join(chain, ["a", "b"], "left_anti"), "jac-left")
-    if not left.isEmpty():
+    for most in PARTNERS:
+        if members.isEmpty():
+            break
+        left = materialise(_candidates(members, drawn, percent, most).join(tried, ["a", "b"], "left_anti"), "jac-left")
+        if left.isEmpty():
+            continue
         links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent, sketched=True)), "jac-links")
-        parts = components(links)
+        parts = materialise(components(links), "jac-parts")
+        if most is not None:
+            tried, members = tried.union(left), _spanning(members.select("list", "key", "n"), parts)
     # the smallest document of a component, for each class and then each document
     placed = classes.join(parts, F.col("key") == F.col("node"), "left").withColumn("component", F.coalesce("component", "key"))
     least = placed.groupBy("component").agg(F.min("rep").alias("least"))
