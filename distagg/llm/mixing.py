@@ -61,6 +61,19 @@ def targets(sizes: DataFrame, weights=(5, 2, 1), max_epochs: int = 3) -> DataFra
     )
 
 
+def _ending(ranges: DataFrame, left: DataFrame) -> DataFrame:
+    """(s, cut, left): the range in which each source's words end, and what is
+    left within it.  A source has at most 256 ranges here."""
+    along = Window.partitionBy("source").orderBy("at")
+    found = (
+        ranges.withColumn("before", F.sum("size").over(along) - F.col("size"))
+        .join(broadcast_if_small(left), F.col("source").eqNullSafe(F.col("s")))
+        .where((F.col("before") <= F.col("left")) & (F.col("left") < F.col("before") + F.col("size")))
+        .select(F.col("source").alias("s"), F.col("at").alias("cut"), (F.col("left") - F.col("before")).alias("left"))
+    )
+    return materialise(found, "mix-ends")
+
+
 def plan(docs: DataFrame, *, doc_id="doc_id", text="text", source="source", weights=(5, 2, 1), max_epochs=3, seed="mix") -> DataFrame:
     """One row per source: its size, target, whole epochs and cut point."""
     keyed = docs.select(F.col(source).alias("source"), F.col(doc_id).alias("id"), random_key(F.col(doc_id), seed).alias("key"), F.col(text).alias("text"))
@@ -72,15 +85,13 @@ def plan(docs: DataFrame, *, doc_id="doc_id", text="text", source="source", weig
     budget = F.floor("target")
     wanted = wanted.withColumn("epochs", F.when(F.col("source_size") > 0, F.expr("floor(target) div source_size")).otherwise(0).cast("long"))
     wanted = materialise(wanted.withColumn("left", (budget - F.col("epochs") * F.col("source_size")).cast("long")), "mix-targets")
-    # the range of each source in which what is left of the budget ends
-    along = Window.partitionBy("source").orderBy("span")
-    ends = (
-        totals.withColumn("before", F.sum("size").over(along) - F.col("size"))
-        .join(broadcast_if_small(wanted.select(F.col("source").alias("s"), "left")), F.col("source").eqNullSafe(F.col("s")))
-        .where((F.col("before") <= F.col("left")) & (F.col("left") < F.col("before") + F.col("size")))
-        .select(F.col("source").alias("s"), F.col("span").alias("cut_span"), (F.col("left") - F.col("before")).alias("left"))
-    )
-    ends = materialise(ends, "mix-ends")
+    # the range of each source in which what is left of the budget ends: first
+    # among 256 wide ranges, then among the 256 in the one found
+    wide = F.shiftright("span", RANGE_BITS // 2)
+    left = wanted.select(F.col("source").alias("s"), "left")
+    coarse = _ending(totals.groupBy("source", wide.alias("at")).agg(F.sum("size").alias("size")), left)
+    near = totals.join(broadcast_if_small(coarse), F.col("source").eqNullSafe(F.col("s")) & (wide == F.col("cut")))
+    ends = _ending(near.select("source", F.col("span").alias("at"), "size"), coarse.select("s", "left")).withColumnRenamed("cut", "cut_span")
     # inside that range, the row at which it ends; rows with one id are one step
     inside = (
         keyed.select("source", "id", "key", span, "text")
