@@ -70,7 +70,7 @@ def _sampled(shared):
                 rows = [v.tobytes() for v in _vectors(counts, shared.value)]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(at, len(rows)), batch.column("lang").slice(at, len(rows)), pa.array(rows, pa.binary())], ["doc_id", "lang", "v"])
 
-    return run
+    return textvec.lean(run)
 
 
 def clusters(v: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
@@ -146,7 +146,7 @@ def _predicted(shared):
             rejected = lettered & (near < model["limits"][best]) if model is not None else lettered
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.string()), pa.array(score), pa.array(rejected)], ["doc_id", "lang_pred", "score", "rejected"])
 
-    return run
+    return textvec.lean(run)
 
 
 def identify(docs: DataFrame, model: dict | None) -> DataFrame:

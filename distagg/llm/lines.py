@@ -70,7 +70,7 @@ def _told(least: int):
                 cols = [ids.take(pa.array(text[big])), pa.array(line[big].astype(np.int32)), pa.array(lines[big].astype(np.int32)), pa.array(h[big].view(np.int64))]
                 yield pa.RecordBatch.from_arrays(cols, ["id", "line", "lines", "hash"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _bodies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -108,7 +108,7 @@ def _without(text: str, cuts: str, out: str):
             cols[text] = pa.array(texts, pa.string())
             yield pa.RecordBatch.from_arrays([*cols.values(), pa.array(gone, pa.int64())], [*cols, out])
 
-    return run
+    return textvec.lean(run)
 
 
 def dedup_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", least: int = LEAST) -> tuple[DataFrame, str]:

@@ -32,7 +32,7 @@ NEARLY_FULL = 16
 LEAF, MOST, FAN_IN = 20_000, 200_000, 8
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, bin_offset long, bin_fill long"
 ODD_SPACE = "\x1c\x1d\x1e\x1f"
-CACHED = 1_000_000
+CACHED = 400_000
 
 _tokenizer: list = []
 
@@ -87,7 +87,7 @@ class WordIds:
         number, mark = self.stems.__getitem__, (".", ",")
         a, b = [], []
         for w in new:
-            low = w.lower() if w.isascii() else w
+            low = w.lower() if w.isascii() and not w.islower() else w  # lower words are shared
             if low.endswith(mark) and low[:-1].isalpha():
                 a.append(number(low[:-1]))
                 b.append(number(low[-1]))
@@ -186,7 +186,7 @@ def _pieces(path: str, capacity: int, chunk: int):
             held.clear()
             return pa.RecordBatch.from_arrays(out, ["doc_id", "piece", "start", "length", "ids_crc32", "bin", "bin_offset", "bin_fill"])
 
-        for part in textvec.portions(batches):
+        for part in textvec.portions(batches, 256):
             texts = [t or "" for t in part.column(1).to_pylist()]
             for doc, ids in zip(part.column(0).to_pylist(), model.ids(texts)):
                 raw = ids.astype("<u4").tobytes()
@@ -198,7 +198,7 @@ def _pieces(path: str, capacity: int, chunk: int):
         if held:
             yield pack()
 
-    return run
+    return textvec.lean(run)
 
 
 def _merge(capacity: int):

@@ -130,7 +130,7 @@ def _sized(n: int):
             v = repeated["v"][lo : lo + 100_000]
             yield pa.RecordBatch.from_arrays([pa.nulls(len(v), pa.int64()), pa.array(-repeated["c"][lo : lo + 100_000]), pa.array(v.view(np.int64)), pa.nulls(len(v), pa.binary())], ["doc_id", "n", "key", "sketch"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _lists(n: int, percent: int, frequent, limit: int):
@@ -164,13 +164,13 @@ def _lists(n: int, percent: int, frequent, limit: int):
                         entries.append(s[: size - least + 1])
                     entries = np.concatenate(entries)
                     out.append((entries, np.full(len(entries), key), np.full(len(entries), size, np.int32)))
-                if len(done) > 500_000:
+                if len(done) > 200_000:
                     done.clear()
                 if out:
                     e, k, m = (np.concatenate(c) for c in zip(*out))
                     yield pa.RecordBatch.from_arrays([pa.array(e.view(np.int64)), pa.array(k), pa.array(m)], ["list", "key", "n"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _chained(percent: int):
@@ -181,7 +181,7 @@ def _chained(percent: int):
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        linked: set[tuple[int, int]] = set()
+        linked = np.empty((0, 2), np.int64)
         told: set[int] = set()
         for table, edges in groups(batches, ["list"]):
             key, size = table.column("key").to_numpy(), table.column("n").to_numpy()
@@ -202,25 +202,28 @@ def _chained(percent: int):
                 order = np.lexsort((k, m))
                 k, m = k[order], m[order]
                 near = m[:-1] * 100 >= m[1:] * percent
-                a, b = np.minimum(k[:-1], k[1:])[near], np.maximum(k[:-1], k[1:])[near]
-                for pair in zip(a.tolist(), b.tolist()):
-                    if pair not in linked:
-                        linked.add(pair)
-                        links.append(pair)
-            if len(linked) > 1_000_000:
-                linked.clear()
-            if len(told) > 1_000_000:
+                links.append(np.stack([np.minimum(k[:-1], k[1:])[near], np.maximum(k[:-1], k[1:])[near]], axis=1))
+            if len(told) > 300_000:
                 told.clear()
             if rows:
                 name, nth, k, m = zip(*rows)
                 none = pa.nulls(len(rows), pa.int64())
                 yield pa.RecordBatch.from_arrays([pa.array(name, pa.int64()), pa.array(nth, pa.int32()), pa.array(k, pa.list_(pa.int64())), pa.array(m, pa.list_(pa.int64())), none, none], CHAINED)
             if links:
-                a, b = (pa.array(c) for c in np.array(links, np.int64).T)
-                size = len(links)
-                yield pa.RecordBatch.from_arrays([pa.nulls(size, pa.int64()), pa.nulls(size, pa.int32()), pa.nulls(size, pa.list_(pa.int64())), pa.nulls(size, pa.list_(pa.int64())), a, b], CHAINED)
+                linked = np.unique(np.concatenate([linked, *links]), axis=0)
+            if len(linked) > 500_000:
+                yield _link_rows(linked)
+                linked = linked[:0]
+        if len(linked):
+            yield _link_rows(linked)
+
+    return textvec.lean(run)
 
-    return run
+
+def _link_rows(linked: np.ndarray) -> pa.RecordBatch:
+    n = len(linked)
+    longs = pa.nulls(n, pa.list_(pa.int64()))
+    return pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), longs, longs, pa.array(linked[:, 0]), pa.array(linked[:, 1])], CHAINED)
 
 
 def folded(sketches: list[bytes], parts: int) -> np.ndarray:
@@ -278,7 +281,7 @@ def _untried(percent: int, most: int | None):
         if len(told):
             yield pa.RecordBatch.from_arrays([pa.array(told[:, 0]), pa.array(told[:, 1])], ["a", "b"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _sets(n: int):
@@ -287,7 +290,7 @@ def _sets(n: int):
             sets = pa.array([s.tobytes() for s in shingle_sets(batch.column("text"), n)], pa.binary())
             yield pa.RecordBatch.from_arrays([batch.column("key"), sets], ["key", "shingles"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _allowed(percent: int):
@@ -297,7 +300,7 @@ def _allowed(percent: int):
             keep = [sketches_allow(*r, percent) for r in rows]
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return run
+    return textvec.lean(run)
 
 
 def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int, *, sketched: bool = False) -> DataFrame:

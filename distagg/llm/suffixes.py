@@ -80,7 +80,7 @@ def _anchors(least: int, seed: int):
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], ["id", "at", "seed"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _around(words: np.ndarray, at: np.ndarray, seeds: np.ndarray, least: int, seed: int) -> np.ndarray:
@@ -125,7 +125,7 @@ def _windows(least: int, seed: int):
                 out.append((np.full(len(at), ids[i]), at.astype(np.int32), np.array([w["seed"] for w in wanted[i]], np.int64), np.array([w["crowd"] for w in wanted[i]], bool), found))
             yield from _told(out)
 
-    return run
+    return textvec.lean(run)
 
 
 def _windows_of_shared(least: int, seed: int, shared):
@@ -148,7 +148,7 @@ def _windows_of_shared(least: int, seed: int, shared):
                     out.append((np.full(len(at), ids[i]), at.astype(np.int32), mine[hit], crowded[place], _around(words, at, seeds, least, seed)))
             yield from _told(out)
 
-    return run
+    return textvec.lean(run)
 
 
 def _dealt(least: int, seed: int):
@@ -167,7 +167,7 @@ def _dealt(least: int, seed: int):
                 keys = w[row, off]
                 yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(off.astype(np.int32)), hot.column("id").take(pa.array(row)), hot.column("at").take(pa.array(row)), binary_rows(keys[:, None])], ["key", "offset", "id", "at", "windows"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _matched(least: int, seed: int):
@@ -211,7 +211,7 @@ def _matched(least: int, seed: int):
             hit = last >= 0
             yield pa.RecordBatch.from_arrays([pa.array(own[hit]), pa.array((pos - last)[hit].astype(np.int32)), pa.array((pos - first + least)[hit].astype(np.int32))], ["id", "start", "end"])
 
-    return run
+    return textvec.lean(run)
 
 
 def repeated_passages(docs: DataFrame, *, least: int = LEAST, seed: int = SEED) -> DataFrame:

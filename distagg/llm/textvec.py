@@ -11,6 +11,7 @@ text longer than that is a slice of its own.
 from __future__ import annotations
 
 import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -74,10 +75,28 @@ def lower_ascii(data: np.ndarray) -> np.ndarray:
 
 
 def portions(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
-    """The rows of a stream in small batches; freed memory goes back at the end."""
+    """The rows of a stream in small batches."""
     for batch in batches:
         for lo in range(0, batch.num_rows, rows):
             yield batch.slice(lo, rows)
+
+
+def lean(run):
+    """A function over a stream that hands freed memory back when a task ends.
+
+    Workers live on between tasks, so what they keep is missed by other stages.
+    """
+
+    def over(batches):
+        yield from run(batches)
+        give_back()
+
+    return over
+
+
+def give_back() -> None:
+    """Return freed memory of this process to the system."""
+    gc.collect()
     pa.default_memory_pool().release_unused()
     if hasattr(_libc, "malloc_trim"):
         _libc.malloc_trim(0)

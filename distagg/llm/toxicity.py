@@ -99,7 +99,7 @@ def _present(shared):
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(place.astype(np.int32)))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), lists], ["doc_id", "toxic", "present"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _swaps(wanted: np.ndarray) -> list[list[np.ndarray]]:
@@ -204,7 +204,7 @@ def _scores(shared):
                 score = 1 / (1 + np.exp(-np.clip(model["bias"] + np.bincount(text, model["weights"][place], batch.num_rows), -30, 30)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score)], [*batch.schema.names, "score"])
 
-    return run
+    return textvec.lean(run)
 
 
 def score(docs: DataFrame, model: dict | None) -> DataFrame:

@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from distagg.llm import textvec
 from distagg.llm.components import components
 from distagg.llm.streams import binary_rows, groups, in_blocks, matrix
 from distagg.llm.textvec import finalise
@@ -96,7 +97,7 @@ def _hashed(cells: int, tables: int, seed: int, slim: bool):
                         ["key", "nth", "id", "copies", "vector", "keys"],
                     )
 
-    return run
+    return textvec.lean(run)
 
 
 def _linked(threshold: float, kind: str):
@@ -142,7 +143,7 @@ def _linked(threshold: float, kind: str):
             if found:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*found)], ["id", "links", "least"])
 
-    return run
+    return textvec.lean(run)
 
 
 def _local(rank: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
