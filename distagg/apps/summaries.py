@@ -21,7 +21,7 @@ def _supplier_lines(spark, sf_dir):
 
 
 def _rounded(df):
-    return df.select("l_suppkey", F.round("v", 6).alias("v"))
+    return df.select("l_suppkey", F.round("v", 10).alias("v"))
 
 
 def avg_untyped(spark, sf_dir):
@@ -167,7 +167,7 @@ def sql_grouped_map(spark, sf_dir):
     return spark.sql("SELECT k, round(sum(v), 2) AS v FROM (SELECT l_partkey % 100 AS k, l_extendedprice * (1 - l_discount) AS v FROM distagg_lines) GROUP BY k")
 
 
-AVERAGE = "SELECT l_suppkey, round(avg(l_linenumber), 6) AS v FROM lineitem GROUP BY l_suppkey"
+AVERAGE = "SELECT l_suppkey, round(avg(l_linenumber), 10) AS v FROM lineitem GROUP BY l_suppkey"
 G1 = "SELECT 'p' || l_partkey AS src, 's' || l_suppkey AS dst FROM lineitem UNION SELECT 's' || l_suppkey, 'p' || l_partkey FROM lineitem"
 ORACLE = dict.fromkeys(("avg_untyped", "avg_iterator_pair", "avg_accumulator_pair", "avg_wrapped_iterator", "avg_automatic", "avg_from_sql"), AVERAGE) | {
     "avg_ship_delay": "SELECT o_orderpriority, round(avg(epoch(l_shipdate) - epoch(o_orderdate)), 2) AS seconds FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1",
