@@ -46,7 +46,7 @@ from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
 FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 5000
-PARTNERS = (4, 32, None)
+PARTNERS = (8, None)
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
@@ -83,9 +83,9 @@ def need(size: int, percent: int) -> int:
 def sketch(s: np.ndarray) -> bytes:
     """How many shingles fall in each of 64 or more parts of the hash range.
 
-    Parts are the top bits, one for one or two shingles; a count ends at 255.
+    Parts are the top bits, one for two to four shingles; a count ends at 255.
     """
-    bits = max(6, (max(1, len(s)) - 1).bit_length() - 1)
+    bits = max(6, (max(1, len(s)) - 1).bit_length() - 2)
     return np.minimum(np.bincount((s >> U(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
 
 
@@ -377,12 +377,12 @@ def _candidates(members: DataFrame, drawn: DataFrame, percent: int, most: int |
 
     With ``most``, a member's likeliest partners only, so many for each list.
     """
-    rows = members.join(drawn, F.col("key") == F.col("k")).drop("k")
     long = materialise(members.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long")
-    rows = in_blocks(rows, long, "list", "key", BLOCK)
     # lists with a member in common are read by one task, which tells a pair once
     near = members.groupBy("list").agg(F.min("key").alias("near")).withColumnRenamed("list", "l")
-    rows = rows.join(near, F.col("list") == F.col("l"))
+    rows = in_blocks(members.join(near, F.col("list") == F.col("l")).drop("l"), long, "list", "key", BLOCK)
+    # sketches come last, so that they are moved once
+    rows = rows.join(drawn, F.col("key") == F.col("k"))
     rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "near").repartition("near", "part").sortWithinPartitions("list", "part")
     return rows.mapInArrow(_untried(percent, most), "a long, b long").distinct()
 
