@@ -8,13 +8,12 @@ join, spreading and the next partial sum are one stage.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.algebra.fuse import typed
 from distagg.plans.aggregate import StrategyOptions, _merge_stage, _schemas, first_stage
+from distagg.sources.scratch import save_bucketed
 from distagg.sources.tables import table
 from distagg.strategies.emulate import reduction_sql, reduction_table
 from distagg.strategies.kernels import STRATEGIES
@@ -47,9 +46,7 @@ def linked_pages(edges: DataFrame) -> DataFrame:
 
 def stored(pages: DataFrame, buckets: int) -> DataFrame:
     """The pages as a bucketed, sorted table."""
-    spark, name = pages.sparkSession, f"distagg_pages_{uuid.uuid4().hex[:12]}"
-    pages.write.bucketBy(buckets, "name").sortBy("name").mode("overwrite").saveAsTable(name)
-    return spark.table(name)
+    return save_bucketed(pages, "distagg_pages", buckets, "name")
 
 
 def spread(pages: DataFrame, ranks: DataFrame) -> DataFrame:

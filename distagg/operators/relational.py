@@ -5,13 +5,11 @@ Each query is a Catalyst plan of built-in operators with its SQL beside it.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from distagg.plans.shapes import sorted_two_phase
-from distagg.sources.scratch import broadcast_if_small
+from distagg.sources.scratch import broadcast_if_small, save_bucketed
 from distagg.sources.tables import table
 
 QUERIES: dict = {}
@@ -181,19 +179,16 @@ def join_salted(spark, d):
 @query("SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
 def join_copartitioned(spark, d):
     """Two tables bucketed alike meet and aggregate without an exchange."""
-    mark, n = uuid.uuid4().hex[:10], int(spark.conf.get("spark.sql.shuffle.partitions"))
-    for t, k in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
-        table(spark, d, t).select(k).write.bucketBy(n, k).sortBy(k).mode("overwrite").saveAsTable(f"distagg_{t}_{mark}")
-    left, right = spark.table(f"distagg_orders_{mark}").hint("merge"), spark.table(f"distagg_lineitem_{mark}")
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    left = save_bucketed(table(spark, d, "orders").select("o_orderkey"), "distagg_orders", n, "o_orderkey").hint("merge")
+    right = save_bucketed(table(spark, d, "lineitem").select("l_orderkey"), "distagg_lineitem", n, "l_orderkey")
     return left.join(right, F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1")
 def bucketed_scan(spark, d):
     """A bucketed table aggregates by its bucket column without an exchange."""
-    name = f"distagg_bucketed_{uuid.uuid4().hex[:10]}"
-    table(spark, d, "orders").select("o_custkey").write.bucketBy(8, "o_custkey").sortBy("o_custkey").mode("overwrite").saveAsTable(name)
-    return spark.table(name).groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
+    return save_bucketed(table(spark, d, "orders").select("o_custkey"), "distagg_bucketed", 8, "o_custkey").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
 
 
 # ---------------------------------------------------------------- aggregates

@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _written: list[tuple[SparkSession, str]] = []
+_saved: list[tuple[SparkSession, str]] = []
 _local_root: list[str] = []
 
 
@@ -40,8 +41,20 @@ def materialise(df: DataFrame, label: str = "part") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def save_bucketed(df: DataFrame, name: str, buckets: int, key: str) -> DataFrame:
+    """A bucketed, sorted table in the warehouse, dropped with the scratch tables."""
+    spark, name = df.sparkSession, f"{name}_{uuid.uuid4().hex[:12]}"
+    df.write.bucketBy(buckets, key).sortBy(key).mode("overwrite").saveAsTable(name)
+    _saved.append((spark, name))
+    return spark.table(name)
+
+
 def release() -> None:
     """Delete every table written so far; results not yet computed need them."""
+    while _saved:
+        spark, name = _saved.pop()
+        if spark.sparkContext._jsc is not None:
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
     while _written:
         spark, path = _written.pop()
         if spark.sparkContext._jsc is None:
@@ -55,6 +68,7 @@ def _at_exit() -> None:
         release()
     except Exception:  # the session may have ended before the interpreter
         _written.clear()
+        _saved.clear()
 
 
 atexit.register(_at_exit)
