@@ -45,7 +45,7 @@ from distagg.llm.textvec import finalise
 from distagg.sources.scratch import broadcast_if_small, materialise
 
 WORDS, PERCENT = 4, 85
-FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 5000
+FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 64
 PARTNERS = (8, None)
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
