@@ -1,21 +1,27 @@
-"""Removing repeated multi-line chunks with content-defined boundaries.
-
-A rolling hash over the hashes of two neighbouring lines marks each line; a
-chunk ends where the mark is a local minimum.  Boundaries so depend on four
-lines around them and on nothing before: text put in or taken out moves no
-boundary further on, and no chunk but a text's last has fewer than two lines.
-
-Chunk hashes of all documents are counted; of a repeated chunk the first one
-(smallest document, then position) stays, and another goes only after its bytes
-were compared with those of the first.  Only repeated chunks are sent anywhere
+"""Removing repeated runs of lines, whatever their length and place.
+
+A line goes when it stands in a run of at least two lines and ``least`` bytes
+whose bytes stood before: in a smaller document, or further up in the same one
+without overlap.  The first place of every line and of every such run is never
+cut for that run.
+
+Runs are found by their smallest chunks.  From each line, down and up, the
+shortest chunk of two or more lines and ``least`` bytes is hashed (a rolling
+two-line window where lines are long enough), so a chunk's boundaries depend on
+its own lines alone, and every line of a repeated run lies in a repeated chunk of
+that run.  Chunk hashes of all documents are counted and each later chunk is told
+the first place of its hash.  Chunks of a document that lie at one distance from
+their first places grow together into runs, and a run goes only after its bytes
+were compared with those at its first place.  Only these runs are sent anywhere
 as text.  Documents meet their decisions by a broadcast while these are few and
 by a join on the id beyond that.
 
-Defined cases: null text stays null and empty text empty; single lines are never
-removed; chunks under ``least`` bytes stay; a document whose chunks all repeat
-keeps its row with empty text; rows with a null id are left as they are, and
-rows that share an id are decided alike, as one document; an empty table gives
-an empty result; extra columns pass through.
+Defined cases: null text stays null and empty text empty; an empty line is a line;
+what repeats as a single line between lines that differ, or in fewer than
+``least`` bytes, stays; a document whose lines all repeat keeps its row with empty
+text; rows with a null id are left as they are, and rows that share an id are
+decided alike, as one document; an empty table gives an empty result; extra
+columns pass through.
 """
 
 from __future__ import annotations
@@ -28,16 +34,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.llm import textvec
-from distagg.llm.textvec import finalise
 from distagg.sources.scratch import fresh, materialise
 
 LEAST = 24
 FEW = 500_000
-U = np.uint64
+PLACE = ["id", "line", "lines", "first_id", "first_line"]
 
 
-def line_chunks(column: pa.Array) -> Iterator[tuple[np.ndarray, ...]]:
-    """Chunks of a column: text number, first line, lines, start, end (bytes), hash."""
+def line_chunks(column: pa.Array, least: int = LEAST) -> Iterator[tuple[np.ndarray, ...]]:
+    """Smallest chunks of a column: text number, first line, lines, start, end (bytes), hash."""
     data, offsets = textvec.flat(column)
     for lo, hi in textvec.slices(offsets):
         part, ends = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
@@ -45,47 +50,62 @@ def line_chunks(column: pa.Array) -> Iterator[tuple[np.ndarray, ...]]:
         first = np.arange(hi - lo) + np.searchsorted(breaks, ends[:-1])  # first line of each text
         starts = np.sort(np.concatenate([ends[:-1], breaks + 1]))
         stops = np.sort(np.concatenate([ends[1:], breaks]))
-        ranges = textvec.Ranges(part)
-        line = ranges.hash(starts, stops)
-        mark = np.full(len(line) + 2, U(2**64 - 1))
-        mark[2:-1] = finalise(line[:-1] * U(0x9E3779B97F4A7C15) + line[1:])  # mark[i + 1] is of lines i - 1 and i
-        mark[first + 1] = U(2**64 - 1)
-        end = (mark[1:-1] < mark[:-2]) & (mark[1:-1] < mark[2:])
-        last = np.append(first[1:], len(line)) - 1
-        # a text's last two lines are never parted
-        end[np.maximum(last - 1, first)] = False
-        end[last] = True
-        to = np.flatnonzero(end)
-        at = np.append(0, to[:-1] + 1)
+        at = np.arange(len(starts))
         text = np.searchsorted(first, at, side="right") - 1
-        yield text + lo, at - first[text], to - at + 1, starts[at] + offsets[lo], stops[to] + offsets[lo], ranges.hash(starts[at], stops[to])
+        last = np.append(first[1:], len(starts)) - 1
+        down = np.maximum(at + 1, np.searchsorted(stops, starts + least))
+        up = np.minimum(at - 1, np.searchsorted(starts, stops - least, side="right") - 1)
+        fits = down <= last[text]
+        # what goes up from a line is often what came down to it
+        new = (up >= first[text]) & (down[np.maximum(up, 0)] != at)
+        head, tail = np.append(at[fits], up[new]), np.append(down[fits], at[new])
+        text = np.append(text[fits], text[new])
+        h = textvec.Ranges(part).hash(starts[head], stops[tail])
+        yield text + lo, head - first[text], tail - head + 1, starts[head] + offsets[lo], stops[tail] + offsets[lo], h
 
 
 def _told(least: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textvec.portions(batches):
             ids = batch.column(0)
-            for text, line, lines, start, end, h in line_chunks(batch.column(1)):
-                big = (lines > 1) & (end - start >= least)
-                cols = [ids.take(pa.array(text[big])), pa.array(line[big].astype(np.int32)), pa.array(lines[big].astype(np.int32)), pa.array(h[big].view(np.int64))]
+            for text, line, lines, _, _, h in line_chunks(batch.column(1), least):
+                cols = [ids.take(pa.array(text)), pa.array(line.astype(np.int32)), pa.array(lines.astype(np.int32)), pa.array(h.view(np.int64))]
                 yield pa.RecordBatch.from_arrays(cols, ["id", "line", "lines", "hash"])
 
     return textvec.lean(run)
 
 
+def _grown(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Chunks that touch or overlap, and so do their first places, as one run."""
+    for batch in textvec.portions(batches):
+        found = batch.column("found")
+        row = np.repeat(np.arange(batch.num_rows), found.value_lengths().to_numpy(zero_copy_only=False))
+        line, lines, first_id, first_line = (found.flatten().field(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in range(4))
+        if not len(row):
+            continue
+        shift = first_line - line
+        order = np.lexsort((line, shift, first_id, row))
+        row, line, lines, first_id, shift = (x[order] for x in (row, line, lines, first_id, shift))
+        other = np.append(True, (np.diff(row) != 0) | (np.diff(first_id) != 0) | (np.diff(shift) != 0))
+        group = np.cumsum(other) << 32
+        reach = np.maximum.accumulate(group + line + lines)
+        begins = np.flatnonzero(other | np.append(True, (group + line)[1:] > reach[:-1]))
+        to = (reach - group)[np.append(begins[1:], len(row)) - 1]
+        row, line, first_id, shift = (x[begins] for x in (row, line, first_id, shift))
+        cols = [batch.column("id").take(pa.array(row)), pa.array(line.astype(np.int32)), pa.array((to - line).astype(np.int32)), pa.array(first_id), pa.array((line + shift).astype(np.int32))]
+        yield pa.RecordBatch.from_arrays(cols, PLACE)
+
+
 def _bodies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Text of the chunks wanted of each document."""
+    """Text of the runs wanted of each document."""
     for batch in textvec.portions(batches):
         out: list[tuple] = []
         for id_, text, wanted in zip(*(batch.column(c).to_pylist() for c in ("id", "text", "wanted"))):
             lines = (text or "").split("\n")
-            out += [(w["hash"], id_, w["line"], w["lines"], w["first"], "\n".join(lines[w["line"] : w["line"] + w["lines"]])) for w in wanted]
+            out += [(id_, w["line"], w["lines"], w["first_id"], w["first_line"], w["first"], "\n".join(lines[w["line"] : w["line"] + w["lines"]])) for w in wanted]
         if out:
-            h, i, a, n, f, b = zip(*out)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(h, pa.int64()), pa.array(i, pa.int64()), pa.array(a, pa.int32()), pa.array(n, pa.int32()), pa.array(f, pa.bool_()), pa.array(b, pa.string())],
-                ["hash", "id", "line", "lines", "first", "body"],
-            )
+            types = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.bool_(), pa.string()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), types)], [*PLACE, "first", "body"])
 
 
 def _without(text: str, cuts: str, out: str):
@@ -112,7 +132,7 @@ def _without(text: str, cuts: str, out: str):
 
 
 def dedup_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", least: int = LEAST) -> tuple[DataFrame, str]:
-    """The rows with repeated chunks gone from ``text``, and the name of a count.
+    """The rows with repeated runs of lines gone from ``text``, and the name of a count.
 
     The added column holds how many lines were removed.
     """
@@ -122,14 +142,18 @@ def dedup_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     firsts = materialise(firsts.select(F.col("hash").alias("h"), F.col("at.id").alias("first_id"), F.col("at.line").alias("first_line")), "line-firsts")
     few = firsts.count() <= FEW
     repeated = chunks.join(F.broadcast(firsts) if few else firsts, F.col("hash") == F.col("h"))
-    first = (F.col("id") == F.col("first_id")) & (F.col("line") == F.col("first_line"))
-    repeated = materialise(repeated.select("id", "line", "lines", "hash", first.alias("first")).distinct(), "line-repeated")
-    few = repeated.count() <= FEW
-    wanted = repeated.groupBy("id").agg(F.collect_list(F.struct("line", "lines", "hash", "first")).alias("wanted")).withColumnRenamed("id", "wid")
+    later = repeated.where("id <> first_id or line >= first_line + lines").select(PLACE).distinct()
+    found = later.groupBy("id").agg(F.collect_list(F.struct(PLACE[1:])).alias("found"))
+    schema = "id long, line int, lines int, first_id long, first_line int"
+    runs = materialise(found.mapInArrow(textvec.lean(_grown), schema), "line-runs")
+    kept = runs.select("first_id", "first_line", "lines").distinct().select(F.col("first_id").alias("id"), F.col("first_line").alias("line"), "lines", "first_id", "first_line")
+    places = runs.withColumn("first", F.lit(False)).union(kept.withColumn("first", F.lit(True)))
+    few = runs.count() <= FEW // 2
+    wanted = places.groupBy("id").agg(F.collect_list(F.struct(*PLACE[1:], "first")).alias("wanted")).withColumnRenamed("id", "wid")
     bodies = slim.join(F.broadcast(wanted) if few else wanted, F.col("id") == F.col("wid")).select("id", "text", "wanted")
-    bodies = materialise(bodies.mapInArrow(_bodies, "hash long, id long, line int, lines int, first boolean, body string"), "line-bodies")
-    kept = bodies.where("first").select(F.col("hash").alias("h"), F.col("body").alias("kept_body")).dropDuplicates(["h"])
-    same = bodies.where("not first").join(kept, (F.col("hash") == F.col("h")) & (F.col("body") == F.col("kept_body")))
+    bodies = materialise(bodies.mapInArrow(textvec.lean(_bodies), f"{schema}, first boolean, body string"), "line-bodies")
+    key = ["first_id", "first_line", "lines", "body"]
+    same = bodies.where("not first").join(bodies.where("first").select(key).distinct(), key)
     cut, out = fresh(docs, "cuts"), fresh(docs, "removed_lines")
     cuts = materialise(same.select("id", "line", "lines").distinct().groupBy("id").agg(F.collect_list(F.struct("line", "lines")).alias(cut)), "line-cuts")
     few = cuts.agg(F.sum(F.size(cut))).first()[0] or 0

@@ -82,6 +82,42 @@ def test_equal_hash_with_other_bytes_stays(spark, monkeypatch):
     assert {r[removed] for r in rows.collect()} == {0}
 
 
+def lines_left(texts, least=lines.LEAST):
+    """Brute force: lines in a run of two lines and ``least`` bytes that stood before go."""
+    split = [t.split("\n") for t in texts]
+    before, left = set(), []
+    for d, ls in enumerate(split):
+        runs = [(a, b, "\n".join(ls[a:b])) for a in range(len(ls)) for b in range(a + 2, len(ls) + 1)]
+        runs = [r for r in runs if len(r[2].encode()) >= least]
+        gone = set()
+        for a, b, body in runs:
+            if body in before or any(y <= a and body == z for _, y, z in runs):
+                gone |= set(range(a, b))
+        before |= {body for *_, body in runs}
+        left.append("\n".join(x for i, x in enumerate(ls) if i not in gone))
+    return left
+
+
+def test_short_passages_between_other_lines_go(spark):
+    texts = []
+    for n in range(2, 9):
+        shared = [f"passage of {n} lines, its line {i} in full" for i in range(n)]
+        texts += ["\n".join([f"{w} before {n}", f"{w} just before {n}", *shared, f"{w} just after {n}", f"{w} after {n}"]) for w in ("first", "second", "third")]
+    rows, removed = lines.dedup_lines(docs_of(spark, texts))
+    got = [(r["text"], r[removed]) for r in rows.orderBy("doc_id").collect()]
+    assert [t for t, _ in got] == lines_left(texts)
+    assert [k for _, k in got] == [k for n in range(2, 9) for k in (0, n, n)]
+
+
+def test_lines_equal_brute_force(spark):
+    rng = np.random.default_rng(5)
+    stock = ["", "a", "bb", "ccc", "short one", "ünï", *(f"a line of some length {i}" for i in range(6))]
+    texts = ["\n".join(stock[i] for i in rng.integers(0, len(stock), rng.integers(1, 14))) for _ in range(90)]
+    texts += ["a line of some length\n" * 5, texts[3], texts[3] + "\n" + texts[3]]
+    rows, _ = lines.dedup_lines(docs_of(spark, texts))
+    assert [r["text"] for r in rows.orderBy("doc_id").collect()] == lines_left(texts)
+
+
 def test_lines_odd_rows(spark):
     rows, removed = lines.dedup_lines(docs_of(spark, ODD))
     assert rows.count() == len(ODD) and lines.dedup_lines(none_of(spark))[0].count() == 0
