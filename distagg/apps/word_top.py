@@ -9,9 +9,10 @@ from distagg.algebra.reducer import infer
 from distagg.algebra.spec import BudgetExceeded, top_k
 from distagg.apps.word_stats import DOC_WORDS, NUMBERED, numbered, per_doc
 from distagg.plans.aggregate import StrategyOptions, aggregate_by
+from distagg.sources.scratch import materialise
 from distagg.sources.tables import table
 from distagg.sources.text import doc_words_narrow
-from distagg.strategies.emulate import reduction_sql, reduction_table
+from distagg.strategies.emulate import entries_sql, reduction_sql, reduction_table
 from distagg.strategies.kernels import STRATEGIES, Options
 
 TOP = top_k(3)
@@ -39,10 +40,15 @@ def word_top3_inferred(spark, sf_dir):
 
 
 def top3_reduction_table(spark, sf_dir):
-    """Entries in and out of each stage; a partial state counts its entries."""
+    """Records in and out of each stage, of words twice or more in a document only, as its SQL has it."""
     return reduction_table(numbered(spark, sf_dir).where("n >= 2"), "word")
 
 
+def top3_reduction_table_whole(spark, sf_dir):
+    """Entries in and out of each stage over all words; a partial state counts its entries, up to three."""
+    return reduction_table(materialise(numbered(spark, sf_dir).select("pid", "seq", "word"), "numbered"), "word", most=3)
+
+
 def top3_feasibility(spark, sf_dir):
     """Which strategies finish when a task may hold fewer rows than it reads.
 
@@ -72,8 +78,9 @@ SQL = f"""SELECT word, rank::INTEGER AS rank, n, doc_id FROM (
 QUERIES = {f"word_top3_{s}{'_tree' * (t == 'on')}": by_strategy(s, t) for s in STRATEGIES for t in ("off", "on")}
 QUERIES |= {f.__name__: f for f in (word_top3_window, word_top3_inferred)}
 ORACLE = dict.fromkeys(QUERIES, SQL)
-QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_feasibility": top3_feasibility}
+QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_reduction_table_whole": top3_reduction_table_whole, "top3_feasibility": top3_feasibility}
 ORACLE["top3_reduction_table"] = reduction_sql(f"SELECT * FROM ({NUMBERED}) WHERE n >= 2", "word")
+ORACLE["top3_reduction_table_whole"] = entries_sql(NUMBERED, "word", 3)
 ORACLE["top3_feasibility"] = f"""
 SELECT strategy, completed, CASE WHEN completed THEN n ELSE 0 END AS rows_out FROM (
   SELECT unnest(['sort_full', 'sort_chunked', 'acc_hash_full', 'acc_hash_bounded', 'iter_hash_full', 'iter_hash_bounded']) AS strategy,

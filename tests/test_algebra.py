@@ -123,6 +123,25 @@ def test_emulation_on_the_known_corpus(spark):
     assert got == {"full": (114777, 72028, 53962), "chunked": (177036, 72028, 53962), "bounded": (196543, 72028, 53962)}
 
 
+def test_entries_of_top_three_states(spark):
+    """Words a b b b b a and a a a a a c in two partitions; states of up to three."""
+    from distagg.strategies.emulate import reduction_table
+
+    rows = [(p, i + 1, w) for p, words in enumerate(("abbbba", "aaaaac")) for i, w in enumerate(words)]
+    found = reduction_table(spark.createDataFrame(rows, "pid long, seq long, word string"), "word", racks=2, chunk=3, slots=1, most=3).collect()
+    got = {r["family"]: (r["rows_in"], r["stage1_out"], r["rack_out"], r["keys_out"]) for r in found}
+    # full: a2 b3 | a3 c1; chunks of three: a1 b2 b2 a1 | a3 a2 c1; runs: a1 b3 a1 | a3 c1
+    assert got == {"full": (12, 9, 9, 7), "chunked": (12, 12, 9, 7), "bounded": (12, 9, 9, 7)}
+
+
+def test_top_three_entries_are_of_all_words(spark, sf):
+    from distagg.apps.word_top import top3_reduction_table_whole, word_top3_window
+
+    whole, kept = numbered(spark, sf).count(), word_top3_window(spark, sf).count()
+    for r in top3_reduction_table_whole(spark, sf).collect():
+        assert r["rows_in"] == whole and r["keys_out"] == kept <= r["rack_out"] <= r["stage1_out"]
+
+
 def test_kernels_put_out_what_the_emulation_says(spark, sf):
     from distagg.measure.queries import kernel_partials
 
