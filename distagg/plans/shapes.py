@@ -47,8 +47,13 @@ def small_splits(df: DataFrame, keys: list[str], partial: list[Column], merge: l
     With ``combine`` each tiny split also aggregates its own sorted rows.
     """
     cut = df.withColumn("_split", F.pmod(F.xxhash64(*df.columns), F.lit(splits)))
-    if not combine:
-        return cut.repartition(splits, "_split").sortWithinPartitions(*keys).drop("_split").repartition(*keys).sortWithinPartitions(*keys).groupBy(*keys).agg(*[p for p in partial])
-    part = cut.repartition(splits, "_split").sortWithinPartitions("_split", *keys).groupBy("_split", *keys).agg(*partial)
-    machine = part.withColumn("_machine", F.pmod(F.col("_split"), F.lit(max(1, splits // 16)))).groupBy("_machine", *keys).agg(*merge)
-    return machine.repartition(*keys).sortWithinPartitions(*keys).groupBy(*keys).agg(*merge)
+    machines = max(1, splits // 16)
+    machine = F.pmod(F.col("_split"), F.lit(machines))
+    if combine:
+        part = cut.repartition(splits, "_split").sortWithinPartitions("_split", *keys).groupBy("_split", *keys).agg(*partial)
+        met = part.withColumn("_machine", machine).groupBy("_machine", *keys).agg(*merge)
+    else:
+        # rows move to their machine as they are, or the splits would aggregate them
+        moved = cut.repartition(splits, "_split").sortWithinPartitions(*keys).withColumn("_machine", machine).drop("_split").repartition(machines, "_machine")
+        met = moved.sortWithinPartitions("_machine", *keys).groupBy("_machine", *keys).agg(*partial)
+    return met.repartition(*keys).sortWithinPartitions(*keys).groupBy(*keys).agg(*merge)

@@ -123,6 +123,18 @@ def test_emulation_on_the_known_corpus(spark):
     assert got == {"full": (114777, 72028, 53962), "chunked": (177036, 72028, 53962), "bounded": (196543, 72028, 53962)}
 
 
+def test_tiny_splits_combine_by_machine_in_both_variants(spark):
+    from distagg.apps.word_stats import merge, partial
+    from distagg.plans.shapes import small_splits
+
+    rows = spark.range(400).selectExpr("concat('w', id % 7) AS word", "id AS n")
+    want = sorted(map(tuple, rows.groupBy("word").agg(*partial()).collect()))
+    for combine in (False, True):
+        got = small_splits(rows, ["word"], partial(), merge(), splits=32, combine=combine)
+        assert sorted(map(tuple, got.collect())) == want
+        assert "Aggregate [_machine" in got._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_entries_of_top_three_states(spark):
     """Words a b b b b a and a a a a a c in two partitions; states of up to three."""
     from distagg.strategies.emulate import reduction_table
