@@ -192,52 +192,91 @@ def test_search_odd_rows_ties_and_blocks(spark, monkeypatch):
 # ---------------------------------------------------------------- 3 personal data
 
 
-def test_base_spans_equal_the_patterns():
+def plain_spans(text):
     kinds = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+    out = []
+    for n, (kind, p) in enumerate(kinds.items()):
+        for m in re.finditer(p, text):
+            d = re.sub("[^0-9]", "", m.group())
+            ok = {"email": True, "ip": kind == "ip" and all(int(x) <= 255 for x in m.group().split(".")), "card": 14 <= len(d) <= 19 and pii.luhn(d), "phone": 10 <= len(d) <= 15}[kind]
+            if ok:
+                out.append((m.start(), n, m.end()))
+    return sorted(out)
 
-    def plain(text):
-        out = []
-        for n, (kind, p) in enumerate(kinds.items()):
-            for m in re.finditer(p, text):
-                d = re.sub("[^0-9]", "", m.group())
-                ok = {"email": True, "ip": kind == "ip" and all(int(x) <= 255 for x in m.group().split(".")), "card": 14 <= len(d) <= 19 and pii.luhn(d), "phone": 10 <= len(d) <= 15}[kind]
-                if ok:
-                    out.append((m.start(), n, m.end()))
-        return sorted(out)
 
+def test_base_spans_equal_the_patterns():
     rng = np.random.default_rng(3)
     texts = ["a@b.c@d.e x@y @z.a a@@b.c", "1.2.3.4.5.6.7.8 1..2.3.4.5 256.1.1.1 001.2.3.4", "+1 (736) 555-2678. +12345678901-", "4111 1111 1111 1111, 4111-1111-1111-1112"]
     texts += ["".join(rng.choice(list("ab1.@+-4 ()"), 60)) for _ in range(400)]
     for t in texts:
-        assert pii.base_spans(t) == plain(t), t
+        assert pii.base_spans(t) == plain_spans(t), t
+
+
+def test_base_columns_of_all_documents_equal_the_patterns(spark):
+    docs = table(spark, "/root/testdata/sf0.01", "documents")
+    texts = {r[0]: r[1] or "" for r in docs.select("doc_id", "text").collect()}
+    for r in pii.find(docs).collect():
+        base = plain_spans(texts[r["doc_id"]])
+        told = ",".join(f"{pii.KINDS[k]}:{a}:{b}" for a, k, b in base)
+        assert r["base_sha256"] == hashlib.sha256(told.encode()).hexdigest()
+        assert [r[f"n_{k}"] for k in pii.KINDS[:4]] == [sum(k == j for _, j, _ in base) for k in range(4)]
+        spans = set(filter(None, r["spans"].split(",")))
+        assert spans >= set(filter(None, told.split(","))) and len(spans) == r["n_spans"] == len(base) + r["n_added"]
 
 
 def test_field_adds_what_patterns_miss_and_nothing_else():
     field = pii.fit()
-    texts = ["please call (555) 010-2233 at noon", "plain words and 12 numbers in 1999", "see 3.2.1 and 4.0", "card 4111 1111 1111 1111 here"]
-    base = [pii.base_spans(t) for t in texts]
-    added = pii.added_spans(field, texts, base)
-    assert [texts[0][a:b] for a, _, b in added[0]] == ["(555) 010-2233"] and added[1:] == [[], [], []]
-    right = total = 0
-    for text, marked in pii.LABELLED:
-        spans = pii.words_at(text)
-        for run in pii._runs(spans, text):
-            (path,) = pii.viterbi(field, [np.array([field.scores(text[slice(*spans[i])]) for i in run])])
-            for i, s in zip(run, path):
-                want = next((k for k, part in marked if text.index(part) < spans[i][1] and text.index(part) + len(part) > spans[i][0]), "other")
-                right, total = right + (pii.STATES[s] == want), total + 1
-    assert right / total > 0.95
+    cases = [
+        ("please call (555) 010-2233 at noon", [("phone", "(555) 010-2233")]),
+        ("call 555 010 2233 now", [("phone", "555 010 2233")]),
+        ("my phone is 020 7946 0958", [("phone", "020 7946 0958")]),
+        ("des +1 (826) 555-4081 190.137.223.20 du", [("phone", "+1 (826) 555-4081")]),
+        ("la 4111111111111111 5500000000000004 la", [("card", "4111111111111111"), ("card", "5500000000000004")]),
+        ("jane [at] example.com", [("email", "jane [at] example.com")]),
+        ("ask jane (at) example (dot) org today", [("email", "jane (at) example (dot) org")]),
+        ("ssn 123-45-6789", [("id", "123-45-6789")]),
+        ('so token = "04dbebab91ab85687d33eeaaf9ac699e1188f962" it', [("secret", "04dbebab91ab85687d33eeaaf9ac699e1188f962")]),
+        ("api_key=" + "a1" * 40, [("secret", "a1" * 40)]),
+        ("plain words and 12 numbers in 1999", []), ("see 3.2.1 and 4.0", []), ("card 4111 1111 1111 1111 here", []),
+        ("commit 04dbebab91ab85687d33eeaaf9ac699e1188f962 merged", []), ("sum of 100 200 300 and 400", []), ("on 2004-05-17 at 10:30", []),
+    ]
+    texts = [t for t, _ in cases]
+    added = pii.added_spans(field, texts, [pii.base_spans(t) for t in texts])
+    assert [[(pii.KINDS[k], t[a:b]) for a, k, b in sorted(m)] for t, m in zip(texts, added)] == [want for _, want in cases]
+
+
+def test_field_is_right_on_sentences_of_other_wording():
+    held = ("you can dial {phone} any day", "ask for Ann, {phone}", "our line {phone} is open", "text {phone} or not", "reply to {email} today", "jot to {spelt}", "the node {ip} went away", "charge {card} twice", 'set token="{secret}" now', "my api key {secret} leaked", "her password: {pass} as before", "the ssn {ssn} of Joe", "transfer to iban {iban} soon")
+    clean = ("born in {year} and {year}", "release {version} of {date}", "about {amount} people", "{few} of {few} won", "read {pages} by {time}", "isbn {isbn} sold out", "in order {order} we trust", "flat {room} is free", "merged commit {sha} again", "{w} {few} {w}, {w} {year}. {w}")
+    field = pii.fit()
+    rows = pii.labelled(77, 12, held) + pii.labelled(78, 12, clean)
+    base = [pii.base_spans(t) for t, _ in rows]
+    right = found = there = 0
+    for (_, marked), b, m in zip(rows, base, pii.added_spans(field, [t for t, _ in rows], base)):
+        want = {(x, k - 1, y) for x, y, k in marked}
+        got = set(b) | set(m)
+        right, found, there = right + len(got & want), found + len(got), there + len(want)
+    assert right / found >= 0.93 and right / there >= 0.9, (right, found, there)
+
+
+def test_words_of_any_length_are_read_whole():
+    long = "1" * 300_000 + "x" * 300_000
+    assert pii.shape(long) == "9[20]a" and pii.shape("a1" * 50_000).startswith("a9a9a9~99~")
+    text = "x" + "(" * 200_000 + "1"
+    assert pii.added_spans(pii.fit(), [text], [pii.base_spans(text)]) == [[]]
+    assert pii.core("x" * 50 + "=" + "(" * 100_000 + "12)")[1] == 100_054
 
 
 def test_viterbi_is_the_best_of_all_paths():
     from itertools import product
 
     rng = np.random.default_rng(4)
-    f = pii.Field({}, np.zeros((0, 5)), rng.normal(size=(5, 5)), rng.normal(size=5))
-    runs = [rng.normal(size=(n, 5)) for n in (1, 3, 4)]
+    k = len(pii.STATES)
+    f = pii.Field({}, np.zeros((0, k)), rng.normal(size=(k, k)), rng.normal(size=k))
+    runs = [rng.normal(size=(n, k)) for n in (1, 3, 4)]
     for r, path in zip(runs, pii.viterbi(f, runs)):
         score = lambda p: f.start[p[0]] + sum(r[i][s] for i, s in enumerate(p)) + sum(f.step[a, b] for a, b in zip(p, p[1:]))
-        assert tuple(path) == max(product(range(5), repeat=len(r)), key=score)
+        assert tuple(path) == max(product(range(k), repeat=len(r)), key=score)
 
 
 def test_pii_rows_and_redaction(spark):
