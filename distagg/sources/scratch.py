@@ -11,9 +11,12 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from functools import reduce
+from operator import add
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, BinaryType, DataType, StringType, StructType
 
 _written: list[tuple[SparkSession, str]] = []
 _saved: list[tuple[SparkSession, str]] = []
@@ -74,12 +77,44 @@ def _at_exit() -> None:
 atexit.register(_at_exit)
 
 
-def broadcast_if_small(df: DataFrame, max_rows: int = 200_000) -> DataFrame:
-    """Hint a broadcast when a counted, materialised side is within the bound.
+BROADCAST_BYTES = 32 << 20
 
-    Beyond ``max_rows`` the side is returned as it is and the join shuffles.
+
+def _width(of: DataType, value: Column) -> Column:
+    """Bytes of a value, nested parts by their number."""
+    if isinstance(of, (StringType, BinaryType)):
+        return F.coalesce(F.octet_length(value), F.lit(0)) + 16
+    if isinstance(of, ArrayType):
+        each = 8 * len(of.elementType) if isinstance(of.elementType, StructType) else 8
+        return F.coalesce(F.size(value), F.lit(0)) * each + 16
+    return F.lit(8 * len(of) if isinstance(of, StructType) else 8)
+
+
+def broadcast_if_small(df: DataFrame, max_rows: int = 500_000, max_bytes: int | None = None) -> DataFrame:
+    """Hint a broadcast when a materialised side is within a bound of rows and of bytes.
+
+    Both are measured by one aggregation over the side; beyond either bound the
+    side is returned as it is and the join shuffles.
+    """
+    most = BROADCAST_BYTES if max_bytes is None else max_bytes
+    total = reduce(add, [_width(f.dataType, F.col(f"`{f.name}`")) for f in df.schema], F.lit(16))
+    rows, size = df.agg(F.count(F.lit(1)), F.sum(total)).first()
+    return F.broadcast(df) if rows <= max_rows and (size or 0) <= most else df
+
+
+def met_in_parts(rows: DataFrame, heads: DataFrame, key: list[str], deal: str, each: int = 256) -> DataFrame:
+    """Rows joined with the few heads of their key, where a key may have any number of rows.
+
+    Rows of a key with more than ``each`` are dealt by ``deal`` into parts, and
+    its heads go once to each part, so no task reads all rows of a key.
     """
-    return F.broadcast(df) if df.count() <= max_rows else df
+    salt = fresh(rows, "salt")
+    many = rows.groupBy(*key).agg(F.ceil(F.count(F.lit(1)) / each).cast("int").alias("_parts")).where("_parts > 1")
+    many = broadcast_if_small(materialise(many, "many"))
+    parts = F.coalesce("_parts", F.lit(1))
+    dealt = rows.join(many, key, "left").withColumn(salt, F.pmod(F.xxhash64(deal), parts).cast("int")).drop("_parts")
+    sent = heads.join(many, key, "left").withColumn(salt, F.explode(F.sequence(F.lit(0), parts - 1))).drop("_parts")
+    return dealt.join(sent, [*key, salt]).drop(salt)
 
 
 def fresh(df: DataFrame, base: str) -> str:
