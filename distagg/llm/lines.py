@@ -13,8 +13,9 @@ that run.  Chunk hashes of all documents are counted and each later chunk is tol
 the first place of its hash.  Chunks of a document that lie at one distance from
 their first places grow together into runs, and a run goes only after its bytes
 were compared with those at its first place.  Only these runs are sent anywhere
-as text.  Documents meet their decisions by a broadcast while these are few and
-by a join on the id beyond that.
+as text; a run that stood in very many places is compared by many tasks, each with
+a copy of its first place.  Documents meet their decisions by a broadcast while these
+are within a bound of bytes and by a join on the id beyond that.
 
 Defined cases: null text stays null and empty text empty; an empty line is a line;
 what repeats as a single line between lines that differ, or in fewer than
@@ -34,10 +35,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.llm import textvec
-from distagg.sources.scratch import fresh, materialise
+from distagg.sources.scratch import broadcast_if_small, fresh, materialise, met_in_parts
 
 LEAST = 24
-FEW = 500_000
 PLACE = ["id", "line", "lines", "first_id", "first_line"]
 
 
@@ -140,25 +140,23 @@ def dedup_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     chunks = materialise(slim.where("id is not null").mapInArrow(_told(least), "id long, line int, lines int, hash long"), "line-chunks")
     firsts = chunks.groupBy("hash").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("id", "line")).alias("at")).where("times > 1")
     firsts = materialise(firsts.select(F.col("hash").alias("h"), F.col("at.id").alias("first_id"), F.col("at.line").alias("first_line")), "line-firsts")
-    few = firsts.count() <= FEW
-    repeated = chunks.join(F.broadcast(firsts) if few else firsts, F.col("hash") == F.col("h"))
+    repeated = chunks.join(broadcast_if_small(firsts), F.col("hash") == F.col("h"))
     later = repeated.where("id <> first_id or line >= first_line + lines").select(PLACE).distinct()
     found = later.groupBy("id").agg(F.collect_list(F.struct(PLACE[1:])).alias("found"))
     schema = "id long, line int, lines int, first_id long, first_line int"
     runs = materialise(found.mapInArrow(textvec.lean(_grown), schema), "line-runs")
     kept = runs.select("first_id", "first_line", "lines").distinct().select(F.col("first_id").alias("id"), F.col("first_line").alias("line"), "lines", "first_id", "first_line")
     places = runs.withColumn("first", F.lit(False)).union(kept.withColumn("first", F.lit(True)))
-    few = runs.count() <= FEW // 2
     wanted = places.groupBy("id").agg(F.collect_list(F.struct(*PLACE[1:], "first")).alias("wanted")).withColumnRenamed("id", "wid")
-    bodies = slim.join(F.broadcast(wanted) if few else wanted, F.col("id") == F.col("wid")).select("id", "text", "wanted")
+    bodies = slim.join(broadcast_if_small(materialise(wanted, "line-wanted")), F.col("id") == F.col("wid")).select("id", "text", "wanted")
     bodies = materialise(bodies.mapInArrow(textvec.lean(_bodies), f"{schema}, first boolean, body string"), "line-bodies")
-    key = ["first_id", "first_line", "lines", "body"]
-    same = bodies.where("not first").join(bodies.where("first").select(key).distinct(), key)
+    key = ["first_id", "first_line", "lines"]
+    heads = bodies.where("first").select(*key, F.col("body").alias("head")).distinct()
+    same = met_in_parts(bodies.where("not first").select("id", "line", *key, "body"), heads, key, "id").where("body = head")
     cut, out = fresh(docs, "cuts"), fresh(docs, "removed_lines")
     cuts = materialise(same.select("id", "line", "lines").distinct().groupBy("id").agg(F.collect_list(F.struct("line", "lines")).alias(cut)), "line-cuts")
-    few = cuts.agg(F.sum(F.size(cut))).first()[0] or 0
     cid = fresh(docs, "cut_id")
     cuts = cuts.withColumnRenamed("id", cid)
-    joined = docs.join(F.broadcast(cuts) if few <= FEW else cuts, F.col(doc_id) == F.col(cid), "left").drop(cid)
+    joined = docs.join(broadcast_if_small(cuts), F.col(doc_id) == F.col(cid), "left").drop(cid)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + f", `{out}` long"
     return joined.mapInArrow(_without(text, cut, out), schema), out
