@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from distagg.llm import textvec
 from distagg.sources.scratch import broadcast_if_small, materialise
 
-BITS, CENTROIDS, SAMPLE, MOST = 12, 3, 300, 20_000
+BITS, CENTROIDS, SAMPLE = 12, 3, 300
 SIZE = 1 << BITS
 REJECT_SHARE = 0.005
 
@@ -86,6 +86,22 @@ def clusters(v: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     return c / np.maximum(np.linalg.norm(c, axis=1, keepdims=True), 1e-12)
 
 
+def _clustered(k: int):
+    """Centroids of the texts of one language, and how far the outermost of each are."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("doc_id")
+        v = np.array([np.frombuffer(x, np.float32) for x in table.column("v").to_pylist()])
+        c = clusters(v, k).astype(np.float32)
+        near = v @ c.T
+        best = np.argmax(near, axis=1)
+        limits = [float(np.quantile(near[best == i, i], REJECT_SHARE)) if (best == i).any() else 0.0 for i in range(len(c))]
+        lang = table.column("lang")[0].as_py()
+        return pa.table({"lang": pa.array([lang] * len(c)), "nth": pa.array(range(len(c)), pa.int32()), "centre": pa.array([x.tobytes() for x in c], pa.binary()), "limit": pa.array(limits, pa.float64())})
+
+    return run
+
+
 def held_out(doc_id):
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))) % 5 == 0
 
@@ -104,26 +120,18 @@ def train(docs: DataFrame, *, sample: int = SAMPLE, centroids: int = CENTROIDS)
     for r in found:
         df[r["gram"]] = r["docs"]
     idf = np.log((1 + sum(r["count"] for r in langs)) / (1 + df)).astype(np.float32) + 1
-    each = max(20, min(sample, MOST // len(langs)))
     # a first cut by hash leaves a few times the sample of each language for the window
-    few = sizes.select(F.col("lang").alias("l"), (F.lit(float(4 * each)) / F.col("count") * (1 << 30)).alias("limit"))
+    few = sizes.select(F.col("lang").alias("l"), (F.lit(float(4 * sample)) / F.col("count") * (1 << 30)).alias("limit"))
     nth = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
     cut = rows.select("doc_id", "lang").join(broadcast_if_small(few), F.col("lang") == F.col("l")).where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("limit"))
-    picked = cut.withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= each).select(F.col("doc_id").alias("pid")).distinct()
+    picked = cut.withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= sample).select(F.col("doc_id").alias("pid")).distinct()
     some = rows.join(broadcast_if_small(materialise(picked, "lang-sample")), F.col("doc_id") == F.col("pid")).select("doc_id", "lang", "text")
-    got = some.mapInArrow(_sampled(spark.sparkContext.broadcast(idf)), "doc_id long, lang string, v binary").collect()
-    names, centres, limits = [], [], []
-    for lang in sorted({r["lang"] for r in got}):
-        own = sorted((r for r in got if r["lang"] == lang), key=lambda r: (r["doc_id"] is None, r["doc_id"]))
-        v = np.array([np.frombuffer(r["v"], np.float32) for r in own])
-        c = clusters(v, centroids)
-        near = v @ c.T
-        best = np.argmax(near, axis=1)
-        for i in range(len(c)):
-            mine = near[best == i, i]
-            names.append(lang)
-            centres.append(c[i])
-            limits.append(float(np.quantile(mine, REJECT_SHARE)) if len(mine) else 0.0)
+    vectors = some.mapInArrow(_sampled(spark.sparkContext.broadcast(idf)), "doc_id long, lang string, v binary")
+    # each language is clustered by itself where its sample is; only centroids come back
+    found = vectors.groupBy("lang").applyInArrow(_clustered(centroids), "lang string, nth int, centre binary, limit double")
+    got = sorted(found.collect(), key=lambda r: (r["lang"], r["nth"]))
+    names, limits = [r["lang"] for r in got], [r["limit"] for r in got]
+    centres = [np.frombuffer(r["centre"], np.float32) for r in got]
     return {"idf": idf, "names": names, "centres": np.array(centres, np.float32), "limits": np.array(limits)}
 
 
