@@ -11,6 +11,7 @@ import pytest
 
 from distagg.llm import langid, lines, mixing, packing, pii, queries, search, shingles, suffixes, textvec, toxicity, vectors
 from distagg.llm.components import components
+from distagg.sources import scratch
 from distagg.sources.tables import table
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -118,6 +119,21 @@ def test_lines_equal_brute_force(spark):
     assert [r["text"] for r in rows.orderBy("doc_id").collect()] == lines_left(texts)
 
 
+def test_lines_of_a_crowd_and_without_broadcasts(spark, monkeypatch):
+    monkeypatch.setattr(scratch, "BROADCAST_BYTES", 0)
+    rng = np.random.default_rng(8)
+    passage = "a passage of two lines that\nvery many documents share"
+    texts = [f"own line {i} {rng.integers(1000)}\n{passage}\nanother own line {i}" for i in range(700)]
+    rows, removed = lines.dedup_lines(docs_of(spark, texts))
+    assert [r["text"] for r in rows.orderBy("doc_id").collect()] == lines_left(texts)
+
+
+def test_lines_of_the_corpus_equal_brute_force(spark, corpus):
+    rows, _ = lines.dedup_lines(table(spark, "/root/testdata/sf0.001", "documents"))
+    ordered = corpus.sort_values("doc_id")
+    assert [r["text"] for r in rows.orderBy("doc_id").collect()] == lines_left([t or "" for t in ordered.text])
+
+
 def test_lines_odd_rows(spark):
     rows, removed = lines.dedup_lines(docs_of(spark, ODD))
     assert rows.count() == len(ODD) and lines.dedup_lines(none_of(spark))[0].count() == 0
@@ -331,12 +347,12 @@ def covered(got):
     return {(r["doc_id"], p) for r in got for p in range(r["start_word"], r["start_word"] + r["n_words"])}
 
 
-def brute_passages(texts, least):
+def brute_passages(texts, least, within=False):
     words = [WORD.findall(t or "") for t in texts]
     seen = defaultdict(set)
     for i, w in enumerate(words):
         for p in range(len(w) - least + 1):
-            seen[tuple(w[p : p + least])].add(i)
+            seen[tuple(w[p : p + least])].add((i, p) if within else i)
     return {(i, q) for i, w in enumerate(words) for p in range(len(w) - least + 1) if len(seen[tuple(w[p : p + least])]) > 1 for q in range(p, p + least)}
 
 
@@ -350,9 +366,38 @@ def test_passages_equal_brute_force(spark, monkeypatch, crowd, few):
     texts = [f"{own(20)} {shared[i % 4]} {own(9)} {shared[(i // 4) % 4]}" for i in range(24)] + [shared[0], shared[2], None, "", "x y", "z " * 300, "z " * 200]
     got = suffixes.repeated_passages(docs_of(spark, texts)).collect()
     assert covered(got) == brute_passages(texts, 50)
+    assert covered(suffixes.repeated_passages(docs_of(spark, texts), within=True).collect()) == brute_passages(texts, 50, True)
     assert suffixes.repeated_passages(none_of(spark)).count() == 0
 
 
+def test_passages_of_colliding_hashes_are_compared_as_words(spark):
+    rng = np.random.default_rng(6)
+    own = lambda n: " ".join(f"w{x}" for x in rng.integers(0, 9, n))
+    shared = [own(60), own(52)]
+    texts = [f"{own(8)} {shared[i % 2]} {own(5)}" for i in range(7)] + [own(120) for _ in range(4)]
+    for bits in (1, 33, 34):
+        got = suffixes.repeated_passages(docs_of(spark, texts), bits=bits).collect()
+        assert covered(got) == brute_passages(texts, 50), bits
+
+
+def test_passages_of_a_crowd_and_of_repeated_rows(spark, monkeypatch):
+    monkeypatch.setattr(suffixes, "CROWD", 50)
+    rng = np.random.default_rng(7)
+    words = lambda n: " ".join(f"w{x}" for x in rng.integers(0, 500, n))
+    passage = words(70)
+    texts = [f"{words(30)} {passage}  {words(20)}" for _ in range(700)]
+    df = docs_of(spark, texts)
+    got = suffixes.repeated_passages(df.union(df.limit(20))).collect()
+    assert covered(got) == brute_passages(texts, 50) and len(covered(got)) >= 700 * 70
+    assert suffixes.repeated_passages(docs_of(spark, texts[:1]).union(docs_of(spark, texts[:1]))).count() == 0
+
+
+def test_passages_of_all_documents_equal_brute_force(spark):
+    docs = table(spark, "/root/testdata/sf0.01", "documents").orderBy("doc_id")
+    ids, texts = zip(*((r[0], r[1]) for r in docs.select("doc_id", "text").collect()))
+    assert covered(suffixes.repeated_passages(docs).collect()) == {(ids[i], p) for i, p in brute_passages(texts, 50)}
+
+
 # ---------------------------------------------------------------- 6 mixing
 
 
