@@ -1,9 +1,9 @@
 """A counterfactual-regularised classifier of toxic texts.
 
-Features are presence of words and of word beginnings, by hash.  Candidates are
-counted over all labelled toxic rows, then over all labelled rows; those that
-tell the classes apart best become the features of a logistic model, identity
-terms always among them.  The model is fitted on a bounded sample of labelled
+Features are presence of words and of word beginnings, by hash.  All of them are
+counted over all labelled learnable rows of both classes; those whose rates differ
+by ``CLEAR`` standard errors, at most the ``FEATURES`` that do so most, become the
+features of a logistic model, identity terms always among them.  The model is fitted on a bounded sample of labelled
 rows (``sample`` a class).  Each sample row has counterfactuals: an identity
 term in it is swapped for others of its kind, or, where it has none, a neutral
 mention is put in; the squared change of its score is a part of the loss.  A
@@ -21,7 +21,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from distagg.llm import textvec
@@ -29,7 +30,7 @@ from distagg.sources.scratch import broadcast_if_small, materialise
 
 U = np.uint64
 BEGINNING = 5
-CANDIDATES, FEATURES, SAMPLE = 50_000, 1_500, 2_500
+FEATURES, SAMPLE = 1_500, 2_500
 CLEAR = 3.0  # standard errors by which a feature's rates have to differ
 REJECT = 0.7
 # Identity terms by kind; a term is swapped for the others of its kind.
@@ -62,20 +63,35 @@ def term_features(word: str) -> list[int]:
     return [int(h) for _, found in features(pa.array([word])) for h in found]
 
 
+HELD = 400_000
+
+
 def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """How many texts of this task have each feature."""
-    total, count = np.empty(0, U), np.empty(0, np.int64)
+    """How many clean and toxic texts have each feature, told whenever many are held."""
+    kept: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def told() -> pa.RecordBatch:
+        h, toxic = (np.concatenate(x) for x in zip(*kept))
+        kept.clear()
+        order = np.argsort(h, kind="stable")
+        h, toxic = h[order], toxic[order]
+        starts = np.flatnonzero(np.append(True, h[1:] != h[:-1]))
+        texts, bad = np.diff(np.append(starts, len(h))), np.add.reduceat(toxic.astype(np.int64), starts)
+        return pa.RecordBatch.from_arrays([pa.array(h[starts].view(np.int64)), pa.array(texts - bad), pa.array(bad)], ["feature", "clean", "toxic"])
+
     for batch in textvec.portions(batches):
+        toxic = batch.column("toxic").to_numpy(zero_copy_only=False) == 1
         for text, h in features(batch.column("text")):
             order = np.lexsort((text, h))
             text, h = text[order], h[order]
             new = np.ones(len(h), bool)
             new[1:] = (h[1:] != h[:-1]) | (text[1:] != text[:-1])
-            v, c = np.unique(h[new], return_counts=True)
-            total, at = np.unique(np.concatenate([total, v]), return_inverse=True)
-            count = np.bincount(at, np.concatenate([count, c]), len(total)).astype(np.int64)
-    for lo in range(0, len(total), 50_000):
-        yield pa.RecordBatch.from_arrays([pa.array(total[lo : lo + 50_000].view(np.int64)), pa.array(count[lo : lo + 50_000])], ["feature", "texts"])
+            if new.any():
+                kept.append((h[new], toxic[text[new]]))
+            if sum(len(h) for h, _ in kept) > HELD:
+                yield told()
+    if kept:
+        yield told()
 
 
 def _hits(column: pa.Array, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -158,39 +174,42 @@ def train(docs: DataFrame, labels: DataFrame, *, sample: int = SAMPLE, seed: int
     known = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("lid")).agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(~held_out(F.col("doc_id")))
     rows = rows.join(broadcast_if_small(materialise(known, "tox-labels"), 1_000_000), F.col("doc_id") == F.col("lid")).select("doc_id", "text", "toxic")
-    found = rows.where("toxic = 1").select("text").mapInArrow(_counted, "feature long, texts long").groupBy("feature").agg(F.sum("texts").alias("texts"))
-    # the candidates are a bounded part of the model, the counts are of all rows
-    top = found.where("texts >= 3").orderBy(F.col("texts").desc(), "feature").limit(CANDIDATES)
-    forced = np.array(sorted({h for kind in IDENTITY for t in kind for h in term_features(t)}), U)
-    wanted = np.union1d(top.select("feature").toArrow().column("feature").to_numpy().view(U), forced)
-    seen = materialise(rows.mapInArrow(_present(spark.sparkContext.broadcast(wanted)), "doc_id long, toxic int, present array<int>"), "tox-present")
-    size = {int(r["toxic"] == 1): r["count"] for r in seen.groupBy((F.col("toxic") == 1).cast("int").alias("toxic")).count().collect()}
+    size = {int(r["toxic"]): r["count"] for r in rows.groupBy((F.col("toxic") == 1).cast("int").alias("toxic")).count().collect()}
     if len(size) < 2:
         return None
-    counts = np.zeros((2, len(wanted)))
-    each = seen.select((F.col("toxic") == 1).cast("int").alias("t"), F.explode("present").alias("f")).groupBy("t", "f").count().toArrow()
-    counts[each.column("t").to_numpy(), each.column("f").to_numpy()] = each.column("count").to_numpy()
-    rate = (counts + 0.5) / np.array([[size[0] + 1.0], [size[1] + 1.0]])
-    spread = np.sqrt(1 / (counts[0] + 0.5) + 1 / (counts[1] + 0.5))
-    worth = np.abs(np.log(rate[1] / rate[0])) / spread
-    worth[np.searchsorted(wanted, forced)] = np.inf
-    chosen = np.argsort(-worth, kind="stable")[:FEATURES]
-    chosen = np.sort(chosen[worth[chosen] >= CLEAR])
-    place = np.full(len(wanted), -1)
-    place[chosen] = np.arange(len(chosen))
-    classes = [seen.where((F.col("toxic") == 1) == bool(t)).select("doc_id", F.lit(t).alias("t"), "present") for t in (0, 1)]
-    picked = [c.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).toArrow().sort_by("doc_id") for c in classes]
-    x, y = np.zeros((sum(t.num_rows for t in picked), len(chosen)), np.float32), np.repeat([0.0, 1.0], [t.num_rows for t in picked])
+    found = rows.select("text", "toxic").mapInArrow(textvec.lean(_counted), "feature long, clean long, toxic long")
+    found = found.groupBy("feature").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    much, little = F.col("toxic") + 0.5, F.col("clean") + 0.5
+    worth = F.abs(F.log(much / (size[1] + 1.0) / (little / (size[0] + 1.0)))) / F.sqrt(1 / much + 1 / little)
+    clear = materialise(found.select("feature", worth.alias("worth")).where(F.col("worth") >= CLEAR).withColumn("step", F.floor(F.least(F.col("worth"), F.lit(1e4)) * 16)), "tox-clear")
+    # the best of all features by worth: whole steps of a histogram, and the best of the last step
+    least, above = None, 0
+    for bar in sorted(clear.groupBy("step").count().collect(), reverse=True):
+        if above + bar["count"] > FEATURES:
+            least = bar["step"]
+            break
+        above += bar["count"]
+    best = clear if least is None else clear.where(F.col("step") > least).union(clear.where(F.col("step") == least).orderBy(F.col("worth").desc(), "feature").limit(FEATURES - above))
+    forced = np.array(sorted({h for kind in IDENTITY for t in kind for h in term_features(t)}), U)
+    wanted = np.union1d(best.select("feature").toArrow().column("feature").to_numpy().view(U), forced)
+    # a first cut by hash leaves a few times the sample of each class for the window
+    limit = F.when(F.col("toxic") == 1, 4 * sample / size[1]).otherwise(4 * sample / size[0]) * (1 << 30)
+    cut = rows.select("doc_id", (F.col("toxic") == 1).cast("int").alias("toxic")).where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < limit).distinct()
+    nth = Window.partitionBy("toxic").orderBy(F.xxhash64("doc_id"), "doc_id")
+    some = materialise(cut.withColumn("nth", F.row_number().over(nth)).where(F.col("nth") <= sample).select(F.col("doc_id").alias("pid")), "tox-sample")
+    seen = rows.join(F.broadcast(some), F.col("doc_id") == F.col("pid")).select("doc_id", "text", "toxic")
+    seen = seen.mapInArrow(_present(spark.sparkContext.broadcast(wanted)), "doc_id long, toxic int, present array<int>").toArrow().sort_by("doc_id")
+    picked = [seen.filter(pc.equal(pc.equal(seen.column("toxic"), 1), bool(t))) for t in (0, 1)]
+    x, y = np.zeros((seen.num_rows, len(wanted)), np.float32), np.repeat([0.0, 1.0], [t.num_rows for t in picked])
     first = 0
     for t in picked:
         for lists in t.column("present").chunks:
             row = np.repeat(np.arange(first, first + len(lists)), np.diff(lists.offsets.to_numpy()))
-            at = place[lists.flatten().to_numpy()]
-            x[row[at >= 0], at[at >= 0]] = 1
+            x[row, lists.flatten().to_numpy()] = 1
             first += len(lists)
     weight = np.array([size[int(t)] / max(1, (y == t).sum()) for t in y])
-    w, b = fit(x, y, weight, _counterfactuals(x, _swaps(wanted[chosen]), seed))
-    return {"features": wanted[chosen], "weights": w, "bias": b}
+    w, b = fit(x, y, weight, _counterfactuals(x, _swaps(wanted), seed))
+    return {"features": wanted, "weights": w, "bias": b}
 
 
 def _scores(shared):
