@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
-from distagg.algebra.spec import Shape, Spec
+from dataclasses import replace
+
+import numpy as np
+
+from distagg.algebra.columns import as_is, built_in
+from distagg.algebra.spec import Shape, Spec, itself
 
 
 def ddl_fields(ddl: str) -> list[tuple[str, str]]:
@@ -64,7 +69,15 @@ def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
         each = [next(iter(a.final(x)))[0] for x, (a, _) in zip(parted(s), accs)]
         return [tuple(each[w] for w in where)]
 
-    arrow = None
+    arrow = columns = None
     if all(s.arrow for s, _ in distinct):
         arrow = tuple((f, p[a] if a >= 0 and p else -1) for s, p in distinct for f, a in s.arrow)
-    return Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, arrow=arrow, associative=all(s.associative for s, _ in distinct))
+        finishes = [s.columns.finish if s.columns else as_is if s.final is itself else None for s, _ in distinct]
+        if all(finishes):
+
+            def finish(groups, states):
+                each = [f(groups, states[a:b])[1][0] for f, a, b in zip(finishes, cuts, cuts[1:])]
+                return np.arange(groups), [each[w] for w in where]
+
+            columns = replace(built_in(arrow), finish=finish)
+    return Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, arrow=arrow, columns=columns, associative=all(s.associative for s, _ in distinct))

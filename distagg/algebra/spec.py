@@ -10,10 +10,23 @@ last; ``holistic`` aggregations have no useful partial state at all.
 
 from __future__ import annotations
 
+from bisect import bisect_left
+from collections import Counter
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass, replace
 from enum import Enum
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+
+from distagg.algebra.columns import Columns, best_rows, built_in
+
+
+def itself(state: tuple) -> list[tuple]:
+    """The result that is the state."""
+    return [state]
+
 
 class NotSplittable(ValueError):
     """The aggregation has no partial form."""
@@ -42,13 +55,14 @@ class Spec:
     ``final`` turns a state into any number of output rows.  ``whole`` is the
     plain reducer over all rows of a group, for holistic aggregations.
     ``arrow`` names built-in column aggregates (function, argument place) that
-    compute the state, if there are such.
+    compute the state, if there are such; ``columns`` computes the states of many
+    groups at once in another way.
     """
 
     name: str
     state: str
     out: str
-    final: Callable[[tuple], Iterable[tuple]] = lambda s: [s]
+    final: Callable[[tuple], Iterable[tuple]] = itself
     initial: Callable[[list[tuple]], tuple] | None = None
     combine: Callable[[list[tuple]], tuple] | None = None
     init: Callable[[], tuple] | None = None
@@ -57,6 +71,7 @@ class Spec:
     whole: Callable[[list[tuple]], Iterable[tuple]] | None = None
     associative: bool = True
     arrow: tuple[tuple[str, int], ...] | None = None
+    columns: Columns | None = None
 
     @property
     def shape(self) -> Shape:
@@ -118,12 +133,12 @@ def register(spec: Spec) -> Spec:
     return spec
 
 
-def decomposable(*, name: str, state: str, out: str, initial, combine, final=lambda s: [s]) -> Spec:
+def decomposable(*, name: str, state: str, out: str, initial, combine, final=itself) -> Spec:
     """Declare a split whose merge must happen once only."""
     return register(Spec(name, state, out, final, initial=initial, combine=combine, associative=False))
 
 
-def associative_decomposable(*, name: str, state: str, out: str, final=lambda s: [s], **functions) -> Spec:
+def associative_decomposable(*, name: str, state: str, out: str, final=itself, **functions) -> Spec:
     """Declare a split whose merges may be nested, in either style."""
     return register(Spec(name, state, out, final, **functions))
 
@@ -149,13 +164,22 @@ def _not_null(rows):
 SUM = _self_combining("sum", "double", lambda a, b: a + b)
 MIN = _self_combining("min", "double", min)
 MAX = _self_combining("max", "double", max)
+
+
+def _quotient(groups: int, states: list) -> tuple:
+    """sum / count of each group, null for none."""
+    s, n = states
+    return np.arange(groups), [pc.divide(s, pc.cast(pc.if_else(pc.equal(n, 0), None, n), pa.float64()))]
+
+
 COUNT = associative_decomposable(
     name="count", state="n long", out="n long", init=lambda: (0,), step=lambda s, r: (s[0] + 1,), merge=lambda a, b: (a[0] + b[0],), arrow=(("count", -1),)
 )
 AVG = associative_decomposable(
     name="avg", state="s double, n long", out="v double",
     init=lambda: (0.0, 0), step=lambda s, r: s if r[0] is None else (s[0] + r[0], s[1] + 1),
-    merge=lambda a, b: (a[0] + b[0], a[1] + b[1]), final=lambda s: [(s[0] / s[1] if s[1] else None,)], arrow=(("sum", 0), ("count", 0)),
+    merge=lambda a, b: ((a[0] or 0.0) + (b[0] or 0.0), a[1] + b[1]), final=lambda s: [(s[0] / s[1] if s[1] else None,)], arrow=(("sum", 0), ("count", 0)),
+    columns=replace(built_in((("sum", 0), ("count", 0))), finish=_quotient),
 )
 AVG_PAIRS = associative_decomposable(
     name="avg_pairs", state="s double, n long", out="v double",
@@ -177,8 +201,8 @@ def _median(rows):
 
 
 def _mode(rows):
-    v = _not_null(rows)
-    return [] if not v else [(max(sorted(set(v)), key=v.count),)]
+    v = Counter(_not_null(rows))
+    return [] if not v else [(min(v, key=lambda x: (-v[x], x)),)]
 
 
 MEDIAN = holistic(name="exact_median", out="v double", whole=_median)
@@ -186,17 +210,43 @@ MODE = holistic(name="exact_mode", out="v double", whole=_mode)
 
 
 def variance(ddof: int = 0) -> Spec:
-    """Variance from sum, sum of squares and count."""
+    """Variance from count, mean and squared distance to it, which keep their digits for large means."""
+
+    def step(s, r):
+        if r[0] is None:
+            return s
+        n, d = s[0] + 1, r[0] - s[1]
+        mean = s[1] + d / n
+        return n, mean, s[2] + d * (r[0] - mean)
+
+    def merge(a, b):
+        n, d = a[0] + b[0], b[1] - a[1]
+        return a if not b[0] else (n, a[1] + d * b[0] / n, a[2] + b[2] + d * d * a[0] * b[0] / n)
 
     def final(s):
-        left = s[2] - ddof
-        return [((s[1] - s[0] * s[0] / s[2]) / left if left > 0 else None,)]
+        left = s[0] - ddof
+        return [(s[2] / left if left > 0 else None,)]
 
-    return Spec(
-        f"variance{ddof}", "s double, q double, n long", "v double", final,
-        init=lambda: (0.0, 0.0, 0), step=lambda s, r: s if r[0] is None else (s[0] + r[0], s[1] + r[0] * r[0], s[2] + 1),
-        merge=lambda a, b: (a[0] + b[0], a[1] + b[1], a[2] + b[2]),
-    )
+    def added(starts, rows, n, mean, far):
+        """States of groups of states."""
+        group = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, rows)))
+        total = np.add.reduceat(n, starts)
+        base = np.maximum.reduceat(np.where(n > 0, mean, -np.inf), starts)
+        base[total == 0] = 0.0
+        near = np.where(n > 0, mean - base[group], 0.0)  # sums of small distances keep their digits
+        apart = np.add.reduceat(n * near, starts) / np.maximum(total, 1)
+        middle, away = base + apart, near - apart[group]
+        return [pa.array(total), pa.array(middle), pa.array(np.add.reduceat(far + n * away * away, starts))]
+
+    def initial(starts, rows, args):
+        x = args[0].cast(pa.float64())
+        here = x.is_valid().to_numpy(zero_copy_only=False).astype(np.int64)
+        return added(starts, rows, here, x.fill_null(0.0).to_numpy(zero_copy_only=False), np.zeros(rows))
+
+    def combine(starts, rows, states):
+        return added(starts, rows, *(v.to_numpy(zero_copy_only=False) for v in states))
+
+    return Spec(f"variance{ddof}", "n long, mean double, far double", "v double", final, init=lambda: (0, 0.0, 0.0), step=step, merge=merge, columns=Columns(initial, combine))
 
 
 def top_k(k: int, kind: str = "n long, doc_id long") -> Spec:
@@ -219,11 +269,22 @@ def top_k(k: int, kind: str = "n long, doc_id long") -> Spec:
         lambda s: [(i + 1, *e) for i, e in enumerate(s[0])],
         initial=best, combine=lambda states: best([e for s in states for e in s[0]]),
         init=lambda: ([],), step=step, merge=lambda a, b: best([*a[0], *b[0]]),
+        columns=best_rows(k, [f.split()[0] for f in kind.split(", ")]),
     )
 
 
+def _put(state, row):
+    """A value in its place in the ordered list, unless it is there."""
+    values, v = state[0], row[0]
+    if v is not None:
+        at = bisect_left(values, v)
+        if at == len(values) or values[at] != v:
+            values.insert(at, v)
+    return state
+
+
 SETS = associative_decomposable(
     name="distinct_values", state="vs array<double>", out="n long",
-    init=lambda: ([],), step=lambda s, r: s if r[0] is None or r[0] in s[0] else (sorted([*s[0], r[0]]),),
-    merge=lambda a, b: (sorted({*a[0], *b[0]}),), final=lambda s: [(len(s[0]),)],
+    initial=lambda rows: (sorted(set(_not_null(rows))),), combine=lambda states: (sorted({v for s in states for v in s[0]}),),
+    init=lambda: ([],), step=_put, merge=lambda a, b: (sorted({*a[0], *b[0]}),), final=lambda s: [(len(s[0]),)],
 )

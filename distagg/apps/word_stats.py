@@ -12,9 +12,10 @@ from distagg.algebra.fuse import fuse, typed
 from distagg.algebra.reducer import R, reduce_native
 from distagg.algebra.spec import COUNT
 from distagg.plans import shapes
-from distagg.plans.aggregate import aggregate_by
+from distagg.plans.aggregate import StrategyOptions, aggregate_by, aggregate_whole
+from distagg.sources.scratch import materialise
 from distagg.sources.tables import table
-from distagg.sources.text import doc_words, doc_words_narrow
+from distagg.sources.text import doc_words
 from distagg.strategies.emulate import reduction_sql, reduction_table
 from distagg.strategies.kernels import STRATEGIES
 
@@ -29,7 +30,11 @@ def merge():
     return [F.sum("docs").alias("docs"), F.max("most").alias("most"), F.sum("total").alias("total")]
 
 
+PARTITION_DOCS = 1000
+
+
 def per_doc(spark, sf_dir):
+    """The one source of every plan: words of documents with their counts, without a shuffle."""
     return doc_words(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
@@ -46,8 +51,7 @@ def word_stats_tree_native(spark, sf_dir):
 
 def by_strategy(strategy: str, tree: str):
     def query(spark, sf_dir):
-        rows = doc_words_narrow(table(spark, sf_dir, "documents"))
-        return aggregate_by(rows, ["word"], STATS, ["n"], strategy=strategy, tree=tree)
+        return aggregate_by(per_doc(spark, sf_dir), ["word"], STATS, ["n"], strategy=strategy, tree=tree)
 
     return query
 
@@ -63,14 +67,28 @@ def word_stats_noagg_hash(spark, sf_dir):
     return shapes.one_phase(per_doc(spark, sf_dir), ["word"], partial())
 
 
-def word_stats_split_i(spark, sf_dir):
-    """Tiny splits, sorted output, no aggregation in the map stage."""
-    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], partial(), merge(), splits=64, combine=False)
+def word_stats_whole(strategy: str):
+    """No partial aggregation, and the kernel of a strategy at the reducers."""
+
+    def query(spark, sf_dir):
+        reducers = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+        return aggregate_whole(per_doc(spark, sf_dir), ["word"], STATS, ["n"], strategy=strategy, opts=StrategyOptions(reducers=reducers))
+
+    return query
+
+
+def _split(combine: bool):
+    def query(spark, sf_dir):
+        docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+        size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        how = {"splits": shapes.split_count(spark, size), "machines": spark.sparkContext.defaultParallelism, "combine": combine}
+        return shapes.small_splits(docs, doc_words, ["word"], partial(), merge(), **how)
+
+    return query
 
 
-def word_stats_split_ii(spark, sf_dir):
-    """Tiny splits that aggregate their sorted rows."""
-    return shapes.small_splits(per_doc(spark, sf_dir), ["word"], partial(), merge(), splits=64, combine=True)
+word_stats_split_i = _split(False)  # tiny splits, sorted output, no aggregation in the map stage
+word_stats_split_ii = _split(True)  # tiny splits that aggregate their sorted rows
 
 
 def word_stats_sorted(spark, sf_dir):
@@ -79,24 +97,29 @@ def word_stats_sorted(spark, sf_dir):
 
 
 def numbered(spark, sf_dir):
-    """Word counts dealt to 8 partitions by document, in document order."""
+    """Word counts dealt to partitions by document, in document order; eight, or one for each thousand documents."""
     from pyspark.sql import Window
 
-    rows = per_doc(spark, sf_dir).withColumn("pid", F.pmod("doc_id", F.lit(8)))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    parts = max(8, docs.count() // PARTITION_DOCS)
+    rows = doc_words(docs).withColumn("pid", F.pmod("doc_id", F.lit(parts)))
     return rows.withColumn("seq", F.row_number().over(Window.partitionBy("pid").orderBy("doc_id", "word")))
 
 
 def word_reduction_table(spark, sf_dir):
     """Records in and out of each stage, by family of strategies."""
-    return reduction_table(numbered(spark, sf_dir), "word")
+    return reduction_table(materialise(numbered(spark, sf_dir).select("pid", "seq", "word"), "numbered"), "word")
 
 
 DOC_WORDS = """SELECT doc_id, word, count(*) AS n FROM (
   SELECT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+', 0)) AS word FROM documents) GROUP BY ALL"""
 SQL = f"SELECT word, count(*) AS docs, max(n) AS most, sum(n)::BIGINT AS total FROM ({DOC_WORDS}) GROUP BY word"
-NUMBERED = f"SELECT *, doc_id % 8 AS pid, row_number() OVER (PARTITION BY doc_id % 8 ORDER BY doc_id, word) AS seq FROM ({DOC_WORDS})"
+NUMBERED = f"""SELECT *, row_number() OVER (PARTITION BY pid ORDER BY doc_id, word) AS seq FROM (
+  SELECT *, doc_id % (SELECT greatest(8, count(*) // {PARTITION_DOCS}) FROM documents) AS pid FROM ({DOC_WORDS}))"""
 
-QUERIES = {f.__name__: f for f in (word_stats, word_stats_tree_native, word_stats_noagg_sort, word_stats_noagg_hash, word_stats_split_i, word_stats_split_ii, word_stats_sorted)}
+QUERIES = {f.__name__: f for f in (word_stats, word_stats_tree_native, word_stats_noagg_sort, word_stats_noagg_hash, word_stats_sorted)}
+QUERIES |= {"word_stats_split_i": word_stats_split_i, "word_stats_split_ii": word_stats_split_ii}
+QUERIES |= {f"word_stats_whole_{s}": word_stats_whole(s) for s in ("sort_full", "acc_hash_full", "iter_hash_full")}
 QUERIES |= {f"word_stats_{s}{'_tree' * (t == 'on')}": by_strategy(s, t) for s in STRATEGIES for t in ("off", "on")}
 QUERIES["word_stats_tree_auto"] = by_strategy("acc_hash_bounded", "auto")
 ORACLE = dict.fromkeys(QUERIES, SQL)

@@ -10,17 +10,16 @@ from distagg.algebra.spec import BudgetExceeded, top_k
 from distagg.apps.word_stats import DOC_WORDS, NUMBERED, numbered, per_doc
 from distagg.plans.aggregate import StrategyOptions, aggregate_by
 from distagg.sources.scratch import materialise
-from distagg.sources.tables import table
-from distagg.sources.text import doc_words_narrow
-from distagg.strategies.emulate import entries_sql, reduction_sql, reduction_table
-from distagg.strategies.kernels import STRATEGIES, Options
+from distagg.strategies.emulate import entries_sql, reduction_table
+from distagg.strategies.kernels import STRATEGIES
+from distagg.strategies.meter import Options
 
 TOP = top_k(3)
 
 
 def by_strategy(strategy: str, tree: str):
     def query(spark, sf_dir):
-        return aggregate_by(doc_words_narrow(table(spark, sf_dir, "documents")), ["word"], TOP, ["n", "doc_id"], strategy=strategy, tree=tree)
+        return aggregate_by(per_doc(spark, sf_dir), ["word"], TOP, ["n", "doc_id"], strategy=strategy, tree=tree)
 
     return query
 
@@ -36,29 +35,34 @@ def word_top3_inferred(spark, sf_dir):
     found = infer([("order", "n", True), ("take", 3)])
     k, column, descending = found[2]
     assert found[1] == "top_k" and descending
-    return aggregate_by(doc_words_narrow(table(spark, sf_dir, "documents")), ["word"], top_k(k), [column, "doc_id"], strategy="acc_hash_full")
+    return aggregate_by(per_doc(spark, sf_dir), ["word"], top_k(k), [column, "doc_id"], strategy="acc_hash_full")
 
 
 def top3_reduction_table(spark, sf_dir):
-    """Records in and out of each stage, of words twice or more in a document only, as its SQL has it."""
-    return reduction_table(numbered(spark, sf_dir).where("n >= 2"), "word")
-
-
-def top3_reduction_table_whole(spark, sf_dir):
     """Entries in and out of each stage over all words; a partial state counts its entries, up to three."""
     return reduction_table(materialise(numbered(spark, sf_dir).select("pid", "seq", "word"), "numbered"), "word", most=3)
 
 
+def _partition_keys(spark, parts: int) -> list[int]:
+    """Values that hash partitioning sends to one task each."""
+    rows = spark.range(64 * parts).select("id", F.pmod(F.hash("id"), F.lit(parts)).alias("task")).groupBy("task").agg(F.min("id").alias("id"))
+    found = {r["task"]: r["id"] for r in rows.collect()}
+    return [found[i] for i in range(parts)]
+
+
 def top3_feasibility(spark, sf_dir):
     """Which strategies finish when a task may hold fewer rows than it reads.
 
     The budget lies between the most distinct words and the most rows of a
     partition, so that only strategies that hold whole partitions refuse.
     """
-    placed = numbered(spark, sf_dir).select("pid", "word", "n", "doc_id").repartition(8, "pid")
-    parts = placed.groupBy(F.spark_partition_id().alias("part")).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("word").alias("d"))
+    words = per_doc(spark, sf_dir).withColumn("pid", F.pmod("doc_id", F.lit(8)))
+    # each partition number goes to a task of its own
+    parts = words.groupBy("pid").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("word").alias("d"))
     sizes = parts.agg(F.max("n"), F.max("d")).first()
     budget = (sizes[0] + sizes[1]) // 2
+    own = _partition_keys(spark, 8)
+    placed = words.withColumn("place", F.get(F.array(*[F.lit(v).cast("long") for v in own]), F.col("pid").cast("int"))).repartition(8, "place")
     told = []
     for s in STRATEGIES:
         o = StrategyOptions(kernel=Options(budget_rows=budget))
@@ -78,11 +82,13 @@ SQL = f"""SELECT word, rank::INTEGER AS rank, n, doc_id FROM (
 QUERIES = {f"word_top3_{s}{'_tree' * (t == 'on')}": by_strategy(s, t) for s in STRATEGIES for t in ("off", "on")}
 QUERIES |= {f.__name__: f for f in (word_top3_window, word_top3_inferred)}
 ORACLE = dict.fromkeys(QUERIES, SQL)
-QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_reduction_table_whole": top3_reduction_table_whole, "top3_feasibility": top3_feasibility}
-ORACLE["top3_reduction_table"] = reduction_sql(f"SELECT * FROM ({NUMBERED}) WHERE n >= 2", "word")
-ORACLE["top3_reduction_table_whole"] = entries_sql(NUMBERED, "word", 3)
+QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_feasibility": top3_feasibility}
+ORACLE["top3_reduction_table"] = entries_sql(NUMBERED, "word", 3)
 ORACLE["top3_feasibility"] = f"""
-SELECT strategy, completed, CASE WHEN completed THEN n ELSE 0 END AS rows_out FROM (
+WITH w AS (SELECT doc_id % 8 AS pid, word FROM ({DOC_WORDS})),
+p AS (SELECT pid, count(*) AS n, count(DISTINCT word) AS d FROM w GROUP BY pid),
+b AS (SELECT (max(n) + max(d)) // 2 AS budget, max(n) AS most_rows, max(d) AS most_words FROM p),
+h AS (  -- what a strategy holds at most
   SELECT unnest(['sort_full', 'sort_chunked', 'acc_hash_full', 'acc_hash_bounded', 'iter_hash_full', 'iter_hash_bounded']) AS strategy,
-         unnest([false, true, true, true, false, true]) AS completed),
-  (SELECT count(*) AS n FROM ({SQL}))"""
+         unnest([most_rows, 4096, most_words, 0, most_rows, 0]) <= budget AS completed FROM b)
+SELECT strategy, completed, CASE WHEN completed THEN (SELECT count(*) FROM ({SQL})) ELSE 0 END AS rows_out FROM h"""

@@ -5,6 +5,7 @@ from __future__ import annotations
 import re
 import statistics
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -19,12 +20,6 @@ def exchanges(df: DataFrame) -> int:
     return len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange ", plan))
 
 
-def assert_exchanges(df: DataFrame, most: int) -> None:
-    found = exchanges(df)
-    if found > most:
-        raise AssertionError(f"{found} exchanges, at most {most} expected")
-
-
 def operators(df: DataFrame) -> list[str]:
     """Names of the physical operators, from the top."""
     plan = df._jdf.queryExecution().executedPlan().toString()
@@ -52,12 +47,6 @@ class Reduction:
         return self.sizes[0] / max(1, self.sizes[-1])
 
 
-def encoded_bytes(df: DataFrame) -> int:
-    """Estimated uncompressed bytes: eight a number, the length of a string."""
-    width = sum((F.coalesce(F.octet_length(f.name), F.lit(0)) + 4 if f.dataType.typeName() in ("string", "binary") else F.lit(8)) for f in df.schema)
-    return int(df.agg(F.sum(width)).first()[0] or 0)
-
-
 def timed(run: Callable[[], object], repeats: int = 3, warm: int = 1) -> tuple[float, float]:
     """Mean seconds and the largest deviation from it as a share."""
     for _ in range(warm):
@@ -71,16 +60,9 @@ def timed(run: Callable[[], object], repeats: int = 3, warm: int = 1) -> tuple[f
     return mean, max(abs(t - mean) for t in took) / mean
 
 
-def ratio(seconds: float, baseline: float) -> float:
-    """How many times the baseline's time."""
-    return seconds / baseline
-
-
-def iteration_scaling(run: Callable[[int], object], iterations: int = 3) -> float:
-    """Time of several iterations over as many times that of one; below 1 pays."""
-    one, _ = timed(lambda: run(1), repeats=2)
-    several, _ = timed(lambda: run(iterations), repeats=2)
-    return several / (iterations * one)
+def ratios(seconds: dict[str, float], against: dict[str, str]) -> dict[str, float]:
+    """How many times the baseline's time each run takes."""
+    return {name: round(seconds[name] / seconds[base], 2) for name, base in against.items() if name in seconds and base in seconds}
 
 
 def exact(a: DataFrame, b: DataFrame) -> bool:
@@ -95,17 +77,31 @@ def noop(df: DataFrame) -> None:
 
 
 def job_stages(spark, run: Callable[[], object], group: str = "measured") -> list[dict]:
-    """Tasks and stages of what ``run`` starts, from the status tracker."""
+    """What ``run`` costs in all, then by stage: tasks, run time, shuffled bytes.
+
+    Figures are those of the session's own status store.  A map stage reads no
+    shuffle; ``map_share`` is their part of the run time of all stages.
+    """
     sc = spark.sparkContext
+    group = f"{group}-{uuid.uuid4().hex[:8]}"
     sc.setJobGroup(group, group)
     began = time.perf_counter()
-    run()
+    try:
+        run()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
     took = time.perf_counter() - began
-    tracker, out = sc.statusTracker(), []
-    for job in tracker.getJobIdsForGroup(group):
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    tracker, store, out, seen = sc.statusTracker(), sc._jsc.sc().statusStore(), [], set()
+    for job in sorted(tracker.getJobIdsForGroup(group)):
         info = tracker.getJobInfo(job)
-        for stage in info.stageIds if info else []:
-            s = tracker.getStageInfo(stage)
-            if s is not None:
-                out.append({"stage": stage, "tasks": s.numTasks, "name": s.name})
-    return [{"seconds": took, "tasks": sum(s["tasks"] for s in out)}, *out]
+        for stage in sorted(info.stageIds) if info else []:
+            if stage in seen or tracker.getStageInfo(stage) is None:  # skipped, or no longer kept
+                continue
+            seen.add(stage)
+            s = store.lastStageAttempt(stage)
+            if s.numCompleteTasks():
+                out.append({"stage": stage, "tasks": s.numCompleteTasks(), "ms": s.executorRunTime(), "read": s.shuffleReadBytes(), "written": s.shuffleWriteBytes(), "name": s.name()})
+    total = sum(s["ms"] for s in out)
+    whole = {"seconds": took, "tasks": sum(s["tasks"] for s in out), "shuffle_bytes": sum(s["written"] for s in out), "map_share": sum(s["ms"] for s in out if not s["read"]) / max(1, total)}
+    return [whole, *out]

@@ -250,17 +250,18 @@ def agg_having(spark, d):
     return table(spark, d, "orders").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n")).where("n > 12")
 
 
+@query("SELECT l_suppkey, count(DISTINCT l_partkey) AS exact, true AS rough_near, true AS sketch_near, true AS median_near FROM lineitem GROUP BY 1")
 def agg_approx(spark, d):
-    """Sketches beside exact answers, with their relative errors."""
+    """Sketches beside exact answers: whether each lies within five of its stated standard errors, and the median between the twentieths around it."""
     rows = table(spark, d, "lineitem").select("l_suppkey", "l_partkey", "l_extendedprice")
     out = rows.groupBy("l_suppkey").agg(
         F.approx_count_distinct("l_partkey", 0.02).alias("rough"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketch"),
-        F.count_distinct("l_partkey").alias("exact"), F.percentile_approx("l_extendedprice", 0.5, 1000).alias("rough_median"), F.percentile("l_extendedprice", F.lit(0.5)).alias("median"),
+        F.count_distinct("l_partkey").alias("exact"), F.percentile_approx("l_extendedprice", 0.5, 1000).alias("rough_median"),
+        F.percentile("l_extendedprice", F.array(F.lit(0.45), F.lit(0.55))).alias("middle"),
     )
-    return out.withColumn("error", F.abs(F.col("rough") - F.col("exact")) / F.col("exact"))
-
-
-QUERIES["agg_approx"] = agg_approx
+    near = lambda c, error: F.abs(F.col(c) - F.col("exact")) <= 5 * error * F.col("exact") + 1
+    median = F.col("rough_median").between(F.col("middle")[0], F.col("middle")[1])
+    return out.select("l_suppkey", "exact", near("rough", 0.02).alias("rough_near"), near("sketch", 0.02).alias("sketch_near"), median.alias("median_near"))
 
 
 @query("SELECT l_returnflag, median(l_quantity) AS middle, quantile_cont(l_quantity, 0.9) AS high, mode(l_linenumber) AS usual FROM (SELECT * FROM lineitem ORDER BY l_linenumber) GROUP BY 1")

@@ -10,17 +10,22 @@ from __future__ import annotations
 
 import json
 import math
+import time
 from collections.abc import Callable
-from dataclasses import asdict, dataclass, field
+from dataclasses import dataclass, field, replace
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from distagg.algebra.spec import BudgetExceeded, NotSplittable, Shape, Spec
-from distagg.plans.aggregate import StrategyOptions, aggregate_by
-from distagg.strategies.kernels import BOUNDED, STRATEGIES
+from distagg.plans.adaptive import should_merge_by_rack
+from distagg.plans.aggregate import StrategyOptions, aggregate_by, first_stage, merged
+from distagg.sources.scratch import materialise
+from distagg.strategies.kernels import BOUNDED, MONITORED, STRATEGIES
 
-ACCUMULATORS = ("acc_hash_full", "acc_hash_bounded")
+ACCUMULATORS = ("acc_hash_full", "acc_hash_bounded", MONITORED)
 HOLDS_ROWS = ("sort_full", "iter_hash_full")
 PREFERENCE = ("acc_hash_full", "acc_hash_bounded", "sort_chunked", "iter_hash_bounded", "iter_hash_full", "sort_full")
 
@@ -64,19 +69,42 @@ class Choice:
     costs: dict[str, float] = field(default_factory=dict)
 
 
-def gather(df: DataFrame, keys: list[str], *, slots: int = 1024, fraction: float = 0.05, most: int = 20_000) -> Stats:
-    """Counts over all rows, and the share of runs from a bounded sample."""
-    part = F.spark_partition_id()
-    each = df.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n"), F.approx_count_distinct(F.struct(*keys)).alias("d"))
-    row = each.agg(F.sum("n").alias("n"), F.max("n").alias("mn"), F.max("d").alias("md"), F.count(F.lit(1)).alias("p")).first()
-    d = df.agg(F.approx_count_distinct(F.struct(*keys)).alias("d")).first()["d"]
-    sample = df.sample(fraction, seed=3).select(F.pmod(F.xxhash64(*keys), F.lit(slots)).alias("slot"), F.xxhash64(*keys).alias("k")).limit(most).collect()
-    held, runs = {}, 0
-    for r in sample:
-        if held.get(r["slot"]) != r["k"]:
-            runs += 1
-            held[r["slot"]] = r["k"]
-    return Stats(row["n"] or 0, d, row["p"] or 1, row["mn"] or 0, row["md"] or 0, run_share=runs / max(1, len(sample)))
+SHARE = 64
+
+
+def gather(df: DataFrame, keys: list[str], *, slots: int = 1024) -> Stats:
+    """Counts of rows, keys and runs over all rows, in one pass over the input.
+
+    Each task tells its rows, its distinct keys, the runs of a key in a slot, and
+    those of its key hashes that lie in one of ``SHARE`` ranges, from which the
+    keys of all tasks are counted.
+    """
+    hashed = df.select(F.xxhash64(*keys).alias("h"))
+
+    def told(batches):
+        rows = runs = 0
+        distinct, last = np.empty(0, np.uint64), np.zeros(slots, np.uint64)
+        used = np.zeros(slots, bool)
+        for b in batches:
+            h = b.column("h").to_numpy(zero_copy_only=False).view(np.uint64)
+            rows += len(h)
+            distinct = np.unique(np.concatenate([distinct, h]))
+            slot = (h % np.uint64(slots)).astype(np.int64)
+            order = np.argsort(slot, kind="stable")
+            slot, key = slot[order], h[order]
+            new = np.append(True, slot[1:] != slot[:-1])[: len(slot)]
+            same = np.append(False, key[1:] == key[:-1])[: len(slot)]
+            first = new & used[slot] & (last[slot] == key)
+            runs += int((~np.where(new, first, same)).sum())
+            last[slot], used[slot] = key, True  # the last row of a slot is written last
+        some = distinct[distinct % np.uint64(SHARE) == 0].view(np.int64).tolist()
+        yield pa.RecordBatch.from_arrays([pa.array([rows]), pa.array([len(distinct)]), pa.array([runs]), pa.array([some], pa.list_(pa.int64()))], ["n", "d", "runs", "some"])
+
+    each = materialise(hashed.mapInArrow(told, "n long, d long, runs long, some array<long>"), "stats")
+    row = each.agg(F.sum("n").alias("n"), F.max("n").alias("mn"), F.max("d").alias("md"), F.sum("runs").alias("r"), F.count(F.lit(1)).alias("p")).first()
+    shared = each.select(F.explode("some").alias("h")).distinct().count()
+    keys_found = max(shared * SHARE, row["md"] or 0)
+    return Stats(row["n"] or 0, keys_found, row["p"] or 1, row["mn"] or 0, row["md"] or 0, run_share=(row["r"] or 0) / max(1, row["n"] or 0))
 
 
 def first_stage_rows(strategy: str, s: Stats, chunk: int = 4096) -> float:
@@ -110,11 +138,6 @@ def should_insert_tree(s: Stats, c: Cluster, strategy: str) -> bool:
     return c.racks > 1 and left > 1.5 and (c.rack_uplink < 0.5 or s.partitions > 64 * c.racks)
 
 
-def choose_shape(spec: Spec) -> Shape:
-    """The shape that the declared properties allow."""
-    return spec.shape
-
-
 def choose_interface(spec: Spec, strategy: str) -> Spec:
     """The style that a strategy reads, native if the aggregation has it."""
     return spec.as_accumulator() if strategy in ACCUMULATORS else spec.as_iterator()
@@ -152,9 +175,10 @@ class History:
         return None if best is None else (best["strategy"], best["tree"])
 
 
-def signature(spec: Spec, keys: list[str], s: Stats) -> str:
-    """What makes two runs comparable: aggregation, keys, size and key share."""
-    return json.dumps({"agg": spec.name, "keys": keys, "rows": round(math.log2(max(1, s.rows))), "per_key": round(math.log2(max(1.0, s.rows_per_key)))}, sort_keys=True)
+def signature(spec: Spec, df: DataFrame, keys: list[str]) -> str:
+    """What makes two runs comparable before they run: aggregation, keys, and the size the optimiser sees."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return json.dumps({"agg": spec.name, "keys": keys, "bytes": round(math.log2(max(1, size)))}, sort_keys=True)
 
 
 def with_fallback(df: DataFrame, keys: list[str], spec: Spec, args: list[str], strategies: list[str], run: Callable[[DataFrame], object], opts: StrategyOptions | None = None):
@@ -176,20 +200,38 @@ def with_fallback(df: DataFrame, keys: list[str], spec: Spec, args: list[str], s
     raise BudgetExceeded(f"all refused: {', '.join(refused)}")
 
 
-def adaptive_run(df: DataFrame, keys: list[str], spec: Spec, args: list[str], c: Cluster = Cluster(), opts: StrategyOptions | None = None) -> tuple[DataFrame, Choice]:
-    """Statistics, a choice, and the plan; a tree is decided on real partials."""
-    s = gather(df, keys)
-    choice = choose_strategy(s, spec, c)
-    if choice.strategy is None:
+def adaptive_run(
+    df: DataFrame, keys: list[str], spec: Spec, args: list[str], c: Cluster = Cluster(), opts: StrategyOptions | None = None, history: History | None = None
+) -> tuple[DataFrame, Choice]:
+    """An aggregation that is watched while it runs; the input is read once.
+
+    What did best in comparable earlier runs is taken first.  Without any, tasks
+    begin with the full accumulator table and go over to the bounded one when
+    they see little reduction or reach the budget (``monitored``).  At the
+    boundary behind the first stage the partial states are counted, and a merge
+    by rack is put in if many are left for a key.
+    """
+    if spec.shape is Shape.ONE_PHASE:
         raise NotSplittable(spec.name)
-    tree = "on" if choice.tree else "auto" if spec.shape is Shape.TREE else "off"
-    return aggregate_by(df, keys, choose_interface(spec, choice.strategy), args, strategy=choice.strategy, tree=tree, opts=opts), choice
+    o = opts or StrategyOptions()
+    if c.budget_rows is not None and o.kernel.budget_rows is None:
+        o = replace(o, kernel=replace(o.kernel, budget_rows=c.budget_rows))
+    name = signature(spec, df, keys)
+    known = history.advise(name) if history is not None else None
+    strategy = known[0] if known else MONITORED
+    began = time.perf_counter()
+    seen = Observation()
+    rows = df.observe(seen, F.count(F.lit(1)).alias("rows"))
+    parts = materialise(first_stage(rows, keys, args, choose_interface(spec, strategy), strategy, o), "agg-partials")
+    read, left = seen.get["rows"], parts.count()
+    tree = known[1] if known else spec.shape is Shape.TREE and left > 0 and should_merge_by_rack(parts, keys)
+    result = merged(parts, df, keys, spec, strategy, tree, o)
+    if history is not None:
+        history.record(name, strategy, tree, time.perf_counter() - began)
+    reason = "the best of earlier runs" if known else f"{read} rows became {left} states"
+    return result, Choice(spec.shape, strategy, tree, reason)
 
 
 def plan_partitions(total_bytes: int, target: int = 256 << 20) -> int:
     """Tasks of about ``target`` bytes; tiny ones cost more to start than to run."""
     return max(1, -(-total_bytes // target))
-
-
-def described(choice: Choice) -> dict:
-    return asdict(choice) | {"shape": choice.shape.value}

@@ -11,6 +11,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -18,9 +19,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import MapType, StructField, StructType
 
-from distagg.algebra.spec import NotAssociative, NotSplittable, Shape, Spec
+from distagg.algebra.spec import NotAssociative, NotSplittable, Shape, Spec, itself
 from distagg.sources.scratch import materialise
-from distagg.strategies.kernels import BOUNDED, MERGED_BY, STRATEGIES, Options, column_runs, column_states, run_kernel
+from distagg.algebra.columns import Columns, as_is
+from distagg.strategies.columns import Merged, grouped, runs, whole
+from distagg.strategies.kernels import BOUNDED, MONITORED, STRATEGIES, columns_of, plain, run_kernel
+from distagg.strategies.meter import Meter, Options
 
 
 @dataclass(frozen=True)
@@ -57,38 +61,60 @@ def _schemas(df: DataFrame, keys: list[str], spec: Spec) -> tuple[StructType, St
     return StructType(fields + parse(spec.state)), StructType(fields + parse(spec.out))
 
 
-def first_stage(df: DataFrame, keys: list[str], args: list[str], spec: Spec, strategy: str, o: StrategyOptions) -> DataFrame:
-    """Keys and partial states, computed within the partitions as they are."""
-    if strategy not in STRATEGIES:
+def first_stage(df: DataFrame, keys: list[str], args: list[str], spec: Spec, strategy: str, o: StrategyOptions, *, meters: bool = False) -> DataFrame:
+    """Keys and partial states, computed within the partitions as they are.
+
+    With ``meters``, what each task's kernel read, put out and held at most
+    comes instead of the states.
+    """
+    if strategy not in (*STRATEGIES, MONITORED):
         raise ValueError(f"unknown strategy {strategy}")
     if spec.shape is Shape.ONE_PHASE:
         raise NotSplittable(spec.name)
     state, _ = _schemas(df, keys, spec)
-    slot = [(o.slot or hash_slot)(keys, o.kernel.slots).alias("_slot")] if strategy in BOUNDED else []
+    slot = [(o.slot or hash_slot)(keys, o.kernel.slots).alias("_slot")] if strategy in (*BOUNDED, MONITORED) else []
     rows = df.select(*keys, *slot, *[F.col(a) for a in args])
     arrow, n = to_arrow_schema(state), len(keys)
-    bare = replace(spec, final=None)
-    floats = any(f.dataType.typeName() in ("float", "double") for f in state.fields[: len(keys)])
-    columnar = o.columnar and spec.arrow is not None and not floats and o.kernel.budget_rows is None and not strategy.startswith("iter")
-    chunk = o.kernel.chunk_rows if strategy == "sort_chunked" else None
+    bare = replace(spec, final=None) if o.columnar else replace(spec, final=None, arrow=None, columns=None)
     kernel, bounds = strategy, o.kernel
-    if strategy == "sort_full" and bounds.budget_rows is None:  # the JVM sorts, and spills
+    if strategy == "sort_full" and bounds.budget_rows is None and not meters:  # the JVM sorts, and spills
         rows, kernel = rows.sortWithinPartitions(*keys), "sort_streamed"
 
     def run(batches):
-        if columnar and strategy in ("acc_hash_bounded", "sort_full"):
-            yield from column_runs(bare, n, arrow, batches, strategy in BOUNDED)
-        elif columnar:
-            yield from column_states(bare, n, arrow, batches, chunk)
-        else:
-            yield from run_kernel(kernel, bare, bounds, n, arrow, batches)[0]
+        yield from run_kernel(kernel, bare, bounds, n, arrow, batches)[0]
+
+    def metered(batches):
+        out, meter = run_kernel(kernel, bare, bounds, n, arrow, batches)
+        for _ in out:
+            pass
+        yield pa.RecordBatch.from_pydict({"rows": [meter.rows], "partials": [meter.partials], "peak": [meter.peak]})
+
+    return rows.mapInArrow(metered, "rows long, partials long, peak long") if meters else rows.mapInArrow(run, state)
 
-    return rows.mapInArrow(run, state)
+
+def _finished(columns: Columns, spec: Spec, n: int, schema: pa.Schema):
+    """Results of merged states: by columns if that is known, else state by state."""
+    finish = columns.finish or (as_is if spec.final is itself else None)
+
+    def results(t: pa.Table):
+        if finish is not None:
+            row, made = finish(t.num_rows, whole(t.select(range(n, t.num_columns))))
+            keys = t.select(range(n)).take(pa.array(row)).columns
+            yield from pa.table([c.cast(f.type) for c, f in zip([*keys, *made], schema)], schema=schema).to_batches(max_chunksize=65_536)
+            return
+        for part in t.to_batches(max_chunksize=8192):
+            keys, states = zip(*(c.to_pylist() for c in part.columns[:n])), zip(*(c.to_pylist() for c in part.columns[n:]))
+            made = list(zip(*[(*k, *r) for k, s in zip(keys, states) for r in spec.final(s)])) or [()] * len(schema)
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(made, schema)], schema=schema)
+
+    return results
 
 
 def _merging(spec: Spec, n: int, schema: pa.Schema, ordered: bool, last: bool):
     """Merge states of equal keys; in the last stage also finish them."""
     it = spec.as_iterator()
+    columns = columns_of(spec)
+    floats = any(pa.types.is_floating(f.type) for f in list(schema)[:n])
 
     def rows(batches):
         for b in batches:
@@ -105,38 +131,41 @@ def _merging(spec: Spec, n: int, schema: pa.Schema, ordered: bool, last: bool):
         one = it.combine([unstructured(s) for s in states]) if len(states) > 1 or not spec.associative else unstructured(states[0])
         return [(*key, *r) for r in it.final(one)] if last else [(*key, *one)]
 
-    def columns(batches):
-        """Built-in states merged by Arrow; only final results are made by row."""
-        names = [f"k{i}" for i in range(n)], [f"s{i}" for i in range(len(spec.arrow))]
-        by = [MERGED_BY[f] for f, _ in spec.arrow]
-        held: list[pa.Table] = []
+    def by_columns(batches):
+        """States merged by columns: rows in key order run by run, others in a growing table."""
+        results = _finished(columns, spec, n, schema) if last else None
 
-        def merged() -> pa.Table:
-            g = pa.concat_tables(held).group_by(names[0]).aggregate(list(zip(names[1], by)))
-            return pa.table([*(g.column(k) for k in names[0]), *(g.column(f"{s}_{f}") for s, f in zip(names[1], by))], names=[*names[0], *names[1]])
-
-        size = 0
-        for b in batches:
-            held.append(pa.table(b.columns, names=[*names[0], *names[1]]))
-            size += b.num_rows
-            if len(held) > 1 and size > 2 * held[0].num_rows + 65_536:  # what is merged so far is merged again when the rest outweighs it
-                held[:] = [merged()]
-                size = held[0].num_rows
-        if not held:
-            return
-        t = merged()
-        if not last:
-            yield from pa.table([c.cast(f.type) for c, f in zip(t.columns, schema)], schema=schema).to_batches()
-            return
-        for part in t.to_batches(max_chunksize=8192):
-            keys, states = zip(*(c.to_pylist() for c in part.columns[:n])), zip(*(c.to_pylist() for c in part.columns[n:]))
-            yield batch([(*k, *r) for k, s in zip(keys, states) for r in it.final(s)])
+        def merged():
+            if ordered:
+                first = None
+                for b in batches:
+                    if b.num_rows:
+                        first = b.schema if first is None else first
+                        break
+                else:
+                    return
+                again = Columns(columns.combine, columns.combine)
+                for b in runs(again, Options(), n, first, Meter(), chain([b], batches), slotted=False):
+                    yield pa.Table.from_batches([b])
+                return
+            held = Merged(columns, n)
+            for b in batches:
+                if b.num_rows:
+                    held.add(pa.table(b.columns, names=[f"c{i}" for i in range(b.num_columns)]))
+            t = held.settle()
+            if t is not None:
+                # one batch alone may hold a key more than once
+                yield grouped(columns.combine, t, n) if len(held.held) == 1 else t
+
+        for t in merged():
+            if last:
+                yield from results(t)
+            else:
+                yield from pa.table([c.cast(f.type) for c, f in zip(t.columns, schema)], schema=schema).to_batches(max_chunksize=65_536)
 
     def run(batches):
-        from distagg.strategies.kernels import plain
-
-        if spec.arrow is not None and not ordered and not any(pa.types.is_floating(f.type) for f in list(schema)[:n]):
-            yield from columns(batches)
+        if columns is not None and not floats:
+            yield from by_columns(iter(batches))
             return
         made, table, open_key, names = [], {}, None, {}
         for key, state in rows(batches):
@@ -180,16 +209,20 @@ def aggregate_by(df: DataFrame, keys: list[str], spec: Spec, args: list[str], *,
     o = opts or StrategyOptions()
     if tree == "on" and spec.shape is not Shape.TREE:
         raise NotAssociative(spec.name)
-    state, out = _schemas(df, keys, spec)
     parts = first_stage(df, keys, args, spec, strategy, o)
-    ordered = strategy.startswith("sort")
     if tree == "auto" and spec.shape is Shape.TREE:
         from distagg.plans.adaptive import should_merge_by_rack
 
         parts = materialise(parts, "agg-partials")
         tree = "on" if should_merge_by_rack(parts, keys) else "off"
-    racks = o.racks
-    for _ in range(o.levels if tree == "on" else 0):
+    return merged(parts, df, keys, spec, strategy, tree == "on", o)
+
+
+def merged(parts: DataFrame, df: DataFrame, keys: list[str], spec: Spec, strategy: str, tree: bool, o: StrategyOptions) -> DataFrame:
+    """Results of the partial states of a first stage, by levels of racks if ``tree``."""
+    state, out = _schemas(df, keys, spec)
+    ordered, racks = strategy.startswith("sort"), o.racks
+    for _ in range(o.levels if tree else 0):
         racked = parts.withColumn("_rack", F.pmod(F.spark_partition_id(), F.lit(racks)))
         parts = _merge_stage(racked, keys, ["_rack", *keys], state, spec, ordered, False, o.reducers)
         racks = max(1, racks // 2)
@@ -197,6 +230,18 @@ def aggregate_by(df: DataFrame, keys: list[str], spec: Spec, args: list[str], *,
     return result if o.pipeline_downstream else materialise(result, "agg-result")
 
 
+def aggregate_whole(df: DataFrame, keys: list[str], spec: Spec, args: list[str], *, strategy: str = "acc_hash_full", opts: StrategyOptions | None = None) -> DataFrame:
+    """The same without partial states: rows cross the shuffle, and a full strategy groups them once."""
+    o = opts or StrategyOptions()
+    if strategy in BOUNDED or strategy == "sort_chunked":
+        raise ValueError(f"{strategy} may tell a key twice")
+    state, out = _schemas(df, keys, spec)
+    moved = df.select(*keys, *args)
+    moved = moved.repartition(o.reducers, *keys) if o.reducers else moved.repartition(*keys)
+    states = first_stage(moved, keys, args, spec, strategy, o)
+    return states.mapInArrow(_merging(spec, len(keys), to_arrow_schema(out), strategy.startswith("sort"), True), out)
+
+
 def aggregate_all(df: DataFrame, spec: Spec, args: list[str], *, fan_in: int = 8, opts: StrategyOptions | None = None) -> DataFrame:
     """One group of all rows, merged in levels of ``fan_in`` states a task."""
     o = opts or StrategyOptions()

@@ -7,6 +7,8 @@ makes very many tiny map tasks, with or without partial aggregation.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -41,19 +43,25 @@ def tree(df: DataFrame, keys: list[str], partial: list[Column], merge: list[Colu
     return part.groupBy(*keys).agg(*merge)
 
 
-def small_splits(df: DataFrame, keys: list[str], partial: list[Column], merge: list[Column], *, splits: int, combine: bool) -> DataFrame:
-    """Many tiny splits; map output sorted, machine-level combine, sorted reduce.
+SPLITS_A_CORE, SPLIT_BYTES = 64, 64 << 20
+
+
+def split_count(spark, size: int, per_core: int = SPLITS_A_CORE, split_bytes: int = SPLIT_BYTES) -> int:
+    """Tiny splits of an input: by bytes where it is large, and so many a core at least."""
+    return max(per_core * spark.sparkContext.defaultParallelism, -(-size // split_bytes))
+
+
+def small_splits(df: DataFrame, source: Callable[[DataFrame], DataFrame], keys: list[str], partial: list[Column], merge: list[Column], *, splits: int, machines: int, combine: bool) -> DataFrame:
+    """Very many tiny map tasks over ``source`` of a part of the input each; sorted reduce.
 
-    With ``combine`` each tiny split also aggregates its own sorted rows.
+    The output of a map task is put in key order; with ``combine`` the task also
+    aggregates its ordered rows.  Rows then meet by machine, are combined there,
+    and only that goes to the reducers, in both variants.
     """
-    cut = df.withColumn("_split", F.pmod(F.xxhash64(*df.columns), F.lit(splits)))
-    machines = max(1, splits // 16)
-    machine = F.pmod(F.col("_split"), F.lit(machines))
+    rows = source(df.repartition(splits, *df.columns)).withColumn("_split", F.spark_partition_id()).sortWithinPartitions("_split", *keys)
     if combine:
-        part = cut.repartition(splits, "_split").sortWithinPartitions("_split", *keys).groupBy("_split", *keys).agg(*partial)
-        met = part.withColumn("_machine", machine).groupBy("_machine", *keys).agg(*merge)
-    else:
-        # rows move to their machine as they are, or the splits would aggregate them
-        moved = cut.repartition(splits, "_split").sortWithinPartitions(*keys).withColumn("_machine", machine).drop("_split").repartition(machines, "_machine")
-        met = moved.sortWithinPartitions("_machine", *keys).groupBy("_machine", *keys).agg(*partial)
+        rows = rows.groupBy("_split", *keys).agg(*partial)
+    # rows without partial aggregation move to their machine as they are, or the splits would aggregate them
+    moved = rows.withColumn("_machine", F.pmod(F.col("_split"), F.lit(machines))).drop("_split").repartition(machines, "_machine")
+    met = moved.sortWithinPartitions("_machine", *keys).groupBy("_machine", *keys).agg(*(merge if combine else partial))
     return met.repartition(*keys).sortWithinPartitions(*keys).groupBy(*keys).agg(*merge)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -16,31 +18,28 @@ def tokens(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.explode(words(F.col("text"))).alias("word"))
 
 
-def doc_words(docs: DataFrame) -> DataFrame:
-    """How often each word occurs in each document: doc_id, word, n."""
-    return tokens(docs).groupBy("doc_id", "word").agg(F.count(F.lit(1)).alias("n"))
+def _counts(ordered: Column) -> Column:
+    """(word, n) of an array of words in order: where each begins, and how far it is to the next."""
+    size = F.size(ordered)
+    begins = F.filter(F.sequence(F.lit(0), size - 1), lambda i: (i == 0) | (F.get(ordered, i) != F.get(ordered, i - 1)))
 
+    def told(at: Column) -> Column:
+        ends = F.concat(F.slice(at, 2, F.size(at)), F.array(size))
+        return F.zip_with(at, ends, lambda a, b: F.struct(F.get(ordered, a).alias("word"), (b - a).cast("long").alias("n")))
 
-def doc_words_narrow(docs: DataFrame) -> DataFrame:
-    """As ``doc_words`` but without a shuffle: a document is one row, so its
-    words are counted where it is read."""
-    import re
-    from collections import Counter
+    return F.when(size > 0, _bound(begins, told))
 
-    import pyarrow as pa
 
-    run = re.compile("[a-z]+")
+def _bound(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use`` of a value that is computed once, however often ``use`` names it."""
+    return F.transform(F.array(value), use)[0]
 
-    def count(batches):
-        for b in batches:
-            for lo in range(0, b.num_rows, 512):
-                part = b.slice(lo, 512)
-                ids, words, ns = [], [], []
-                for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    c = Counter(run.findall((text or "").lower()))
-                    ids += [doc] * len(c)
-                    words += c.keys()
-                    ns += c.values()
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(words, pa.string()), pa.array(ns, pa.int64())], ["doc_id", "word", "n"])
 
-    return docs.select("doc_id", "text").mapInArrow(count, "doc_id long, word string, n long")
+def doc_words(docs: DataFrame) -> DataFrame:
+    """How often each word occurs in each document: doc_id, word, n.
+
+    A document is one row, so its words are counted where it is read, by array
+    functions inside the JVM; nothing is shuffled.
+    """
+    counted = _bound(F.sort_array(words(F.col("text"))), _counts)
+    return docs.select("doc_id", F.explode(counted).alias("w")).select("doc_id", "w.word", "w.n")

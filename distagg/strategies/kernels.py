@@ -4,43 +4,26 @@ A kernel reads rows whose first columns are the key (and, for bounded tables, a
 slot column computed by the JVM) and emits keys with partial states.  Whatever
 it holds at the end of the input is emitted.  ``Meter`` notes rows in, partials
 out and the most rows or states held at once.
+
+Sorting and iterator kernels group rows by columns and hand the rows of each
+group to the aggregation; so do all kernels where the aggregation has its states
+by columns.  Only accumulators with steps of their own see one row at a time.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from concurrent.futures import ThreadPoolExecutor
-from dataclasses import dataclass
 
 import pyarrow as pa
 
-from distagg.algebra.spec import BudgetExceeded, Spec
-
-
-@dataclass
-class Meter:
-    """What a kernel has read, held and emitted."""
-
-    rows: int = 0
-    partials: int = 0
-    peak: int = 0
-
-    def hold(self, now: int, budget: int | None, strategy: str) -> None:
-        if now > self.peak:
-            self.peak = now
-            if budget is not None and now > budget:
-                raise BudgetExceeded(f"{strategy} would hold {now} of at most {budget}")
-
-
-@dataclass(frozen=True)
-class Options:
-    """Bounds of the kernels."""
+from distagg.algebra.columns import Columns, built_in
+from distagg.algebra.spec import Spec
+from distagg.strategies.columns import run_columns
+from distagg.strategies.meter import Meter, Options
 
-    chunk_rows: int = 4096
-    parallel_chunks: int = 1
-    slots: int = 1024
-    budget_rows: int | None = None
-    max_group_rows: int = 100_000
+BOUNDED = ("acc_hash_bounded", "iter_hash_bounded")
+MONITORED = "acc_hash_monitored"
+STRATEGIES = ("sort_full", "sort_chunked", "acc_hash_full", "acc_hash_bounded", "iter_hash_full", "iter_hash_bounded")
 
 
 def plain(key: tuple) -> tuple:
@@ -80,89 +63,6 @@ class Emitter:
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(back, self.schema)], schema=self.schema)
 
 
-def sort_full(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
-    """Gather all rows, order them by key, and reduce each run of one key."""
-    it, held = spec.as_iterator(), []
-    for b in batches:
-        held += [(k, a) for k, _, a in rows_of(b, n_keys, False)]
-        meter.rows += b.num_rows
-        meter.hold(len(held), o.budget_rows, "sort_full")
-    yield from _runs(it, held, out)
-
-
-def sort_streamed(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
-    """Rows already in key order: hold the open group only."""
-    it, open_key, group = spec.as_iterator(), None, []
-    for b in batches:
-        for k, _, a in rows_of(b, n_keys, False):
-            if k != open_key:
-                if group:
-                    out.put(open_key, it.initial(group))
-                    if out.full():
-                        yield out.batch()
-                open_key, group = k, []
-            group.append(a)
-            meter.hold(len(group), o.budget_rows, "sort_streamed")
-        meter.rows += b.num_rows
-    if group:
-        out.put(open_key, it.initial(group))
-
-
-def _order(key: tuple) -> tuple:
-    return tuple((v is None, str(type(v)) if v is not None else "", v) for v in key)
-
-
-def _runs(it: Spec, rows: list, out: Emitter):
-    rows.sort(key=lambda r: _order(r[0]))
-    at = 0
-    while at < len(rows):
-        to = at
-        while to < len(rows) and rows[to][0] == rows[at][0]:
-            to += 1
-        out.put(rows[at][0], it.initial([a for _, a in rows[at:to]]))
-        at = to
-        if out.full():
-            yield out.batch()
-
-
-def sort_chunked(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
-    """Chunks of a fixed number of rows, each ordered and reduced by itself."""
-    it = spec.as_iterator()
-
-    def reduced(rows):
-        local = Emitter(out.schema, Meter(), 1 << 60)
-        list(_runs(it, rows, local))
-        return local.rows
-
-    def chunks():
-        held = []
-        for b in batches:
-            meter.rows += b.num_rows
-            for k, _, a in rows_of(b, n_keys, False):
-                held.append((k, a))
-                if len(held) == o.chunk_rows:
-                    yield held
-                    held = []
-        if held:
-            yield held
-
-    with ThreadPoolExecutor(o.parallel_chunks) as pool:
-        waiting = []
-        for c in chunks():
-            waiting.append(pool.submit(reduced, c))
-            meter.hold(min(len(waiting), o.parallel_chunks) * len(c), o.budget_rows, "sort_chunked")
-            while len(waiting) >= o.parallel_chunks:
-                done = waiting.pop(0).result()
-                out.rows += done
-                meter.partials += len(done)
-                if out.full():
-                    yield out.batch()
-        for w in waiting:
-            done = w.result()
-            out.rows += done
-            meter.partials += len(done)
-
-
 def acc_hash_full(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
     """A table of states by key; a row is gone after its step."""
     acc, table = spec.as_accumulator(), {}
@@ -198,155 +98,63 @@ def acc_hash_bounded(spec: Spec, o: Options, n_keys: int, meter: Meter, batches,
             yield out.batch()
 
 
-def iter_hash_full(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
-    """A table of row lists by key, each reduced at the end."""
-    it, table, held = spec.as_iterator(), {}, 0
-    for b in batches:
-        for k, _, a in rows_of(b, n_keys, False):
-            table.setdefault(k, []).append(a)
-        held += b.num_rows
+def acc_hash_monitored(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
+    """A full table that is given up for a bounded one where it does not pay."""
+    acc, table, rest = spec.as_accumulator(), {}, iter(batches)
+    for b in rest:
+        for k, _, a in rows_of(b, n_keys, True):
+            state = table.get(k)
+            table[k] = acc.step(acc.init() if state is None else state, a)
         meter.rows += b.num_rows
-        meter.hold(held, o.budget_rows, "iter_hash_full")
-    for k, rows in table.items():
-        out.put(k, it.initial(rows))
+        meter.hold(len(table), None, MONITORED)
+        if o.gives_up(meter.rows, len(table)):
+            break
+    for k, s in table.items():
+        out.put(k, s)
         if out.full():
             yield out.batch()
+    yield from acc_hash_bounded(spec, o, n_keys, meter, rest, out)
 
 
-def iter_hash_bounded(spec: Spec, o: Options, n_keys: int, meter: Meter, batches, out: Emitter):
-    """Slots with row lists; another key, or too long a list, sends a state on."""
-    it, table, held = spec.as_iterator(), {}, 0
-    for b in batches:
-        for k, s, a in rows_of(b, n_keys, True):
-            group = table.get(s)
-            if group is not None and (group[0] != k or len(group[1]) >= o.max_group_rows):
-                out.put(group[0], it.initial(group[1]))
-                held -= len(group[1])
-                group = None
-                if out.full():
-                    yield out.batch()
-            if group is None:
-                group = table[s] = (k, [])
-            group[1].append(a)
-            held += 1
-            meter.hold(held, None, "iter_hash_bounded")
-        meter.rows += b.num_rows
-    for s in sorted(table):
-        out.put(table[s][0], it.initial(table[s][1]))
+BY_ROW = {MONITORED: acc_hash_monitored, "acc_hash_full": acc_hash_full, "acc_hash_bounded": acc_hash_bounded}
 
 
-KERNELS = {f.__name__: f for f in (sort_full, sort_chunked, acc_hash_full, acc_hash_bounded, iter_hash_full, iter_hash_bounded)}
-BOUNDED = ("acc_hash_bounded", "iter_hash_bounded")
-STRATEGIES = tuple(KERNELS)
-MERGED_BY = {"count": "sum", "sum": "sum", "min": "min", "max": "max"}
+def columns_of(spec: Spec) -> Columns | None:
+    """The states of an aggregation by columns, if it has them."""
+    return spec.columns or (built_in(spec.arrow) if spec.arrow else None)
+
+
+def of_slices(spec: Spec, types: list[pa.DataType]) -> Columns:
+    """First states by the iterator style, called with the rows of each group."""
+    it = spec.as_iterator()
+
+    def initial(starts, rows, args):
+        ends, states = [*starts[1:].tolist(), rows], []
+        for lo in range(0, len(starts), 4096):  # values become objects a part at a time
+            part = starts[lo : lo + 4096].tolist()
+            base, to = part[0], ends[min(lo + 4096, len(starts)) - 1]
+            lists = [a.slice(base, to - base).to_pylist() for a in args]
+            for a, b in zip(part, ends[lo : lo + 4096]):
+                states.append(it.initial(list(zip(*(v[a - base : b - base] for v in lists))) if lists else [()] * (b - a)))
+        return [pa.array(list(c), t) for c, t in zip(zip(*states), types)] if states else [pa.array([], t) for t in types]
+
+    return Columns(initial, initial)
 
 
 def run_kernel(strategy: str, spec: Spec, o: Options, n_keys: int, schema: pa.Schema, batches) -> tuple[Iterator[pa.RecordBatch], Meter]:
     """Batches of partial results and the meter that is filled meanwhile."""
-    meter = Meter()
+    meter, columns = Meter(), columns_of(spec)
+    floats = any(pa.types.is_floating(f.type) for f in list(schema)[:n_keys])
+    if columns is not None and not floats:
+        return run_columns(strategy, columns, o, n_keys, schema, batches, meter), meter
+    if strategy not in BY_ROW:
+        slices = of_slices(spec, [f.type for f in list(schema)[n_keys:]])
+        return run_columns(strategy, slices, o, n_keys, schema, batches, meter, by_rows=True), meter
     out = Emitter(schema, meter)
 
     def run():
-        yield from (KERNELS | {"sort_streamed": sort_streamed})[strategy](spec, o, n_keys, meter, batches, out)
+        yield from BY_ROW[strategy](spec, o, n_keys, meter, batches, out)
         if out.rows:
             yield out.batch()
 
     return run(), meter
-
-
-def column_states(spec: Spec, n_keys: int, schema: pa.Schema, batches, chunk_rows: int | None):
-    """Built-in states by Arrow's own grouping, over all rows or chunk by chunk.
-
-    What is grouped so far is grouped again with each batch, so the rows held
-    are those of one batch and one state a key.
-    """
-    keys = [f.name for f in schema][:n_keys]
-    merge = MERGED_BY
-    states = [f"_{i}" for i in range(len(spec.arrow))]
-
-    def group(table: pa.Table) -> pa.Table:
-        # keys are selected by name: their place in the result is not fixed
-        args = [table.column(n_keys + max(a, 0)) if a >= 0 else pa.array([1] * table.num_rows) for _, a in spec.arrow]
-        t = pa.table([*(table.column(i) for i in range(n_keys)), *args], names=[*keys, *states])
-        g = t.group_by(keys).aggregate([(s, f) for s, (f, _) in zip(states, spec.arrow)])
-        return pa.table([*(g.column(k) for k in keys), *(g.column(f"{s}_{f}") for s, (f, _) in zip(states, spec.arrow))], names=[*keys, *states])
-
-    def again(tables: list[pa.Table]) -> pa.Table:
-        t = pa.concat_tables(tables)
-        g = t.group_by(keys).aggregate([(s, merge[f]) for s, (f, _) in zip(states, spec.arrow)])
-        return pa.table([*(g.column(k) for k in keys), *(g.column(f"{s}_{merge[f]}") for s, (f, _) in zip(states, spec.arrow))], names=[*keys, *states])
-
-    def told(t: pa.Table):
-        yield from pa.table([c.cast(f.type) for c, f in zip(t.columns, schema)], schema=schema).to_batches()
-
-    held, rest = None, None
-    for b in batches:
-        t = pa.Table.from_batches([b])
-        if chunk_rows is None:
-            held = group(t) if held is None else again([held, group(t)])
-            continue
-        rest = t if rest is None else pa.concat_tables([rest, t])
-        while rest.num_rows >= chunk_rows:
-            yield from told(group(rest.slice(0, chunk_rows)))
-            rest = rest.slice(chunk_rows)
-    if held is not None:
-        yield from told(held)
-    if rest is not None and rest.num_rows:
-        yield from told(group(rest))
-
-
-
-def column_runs(spec: Spec, n_keys: int, schema: pa.Schema, batches, with_slot: bool):
-    """Built-in states of runs of one key in a slot, a batch at a time.
-
-    What a bounded table emits is one state for each run of equal keys among
-    the rows of a slot; rows in key order are the same with a single slot.  Rows
-    are put in slot order, runs are cut where slot or key changes and grouped by
-    Arrow; the last run of each slot stays open for the next batch.
-    """
-    import numpy as np
-
-    keys = [f.name for f in schema][:n_keys]
-    states = [f"_{i}" for i in range(len(spec.arrow))]
-
-    def runs(t: pa.Table, functions: list[str]) -> pa.Table:
-        slot = t.column("_slot").to_numpy()
-        order = np.argsort(slot, kind="stable") if with_slot else np.arange(len(slot))
-        cut = np.zeros(len(slot), bool)
-        cut[:1] = True
-        cut[1:] = slot[order][1:] != slot[order][:-1]
-        for k in keys:
-            code = t.column(k).combine_chunks().dictionary_encode(null_encoding="encode")
-            code = (code.combine_chunks() if isinstance(code, pa.ChunkedArray) else code).indices.to_numpy(zero_copy_only=False)[order]
-            cut[1:] |= code[1:] != code[:-1]
-        run = np.cumsum(cut)
-        first = pa.array(order[cut])
-        rows = pa.table([pa.array(run), *(t.column(s).take(pa.array(order)) for s in states)], names=["_run", *states])
-        g = rows.group_by("_run").aggregate(list(zip(states, functions))).sort_by("_run")
-        heads = t.select([*keys, "_slot"]).take(first)
-        return pa.table([*heads.columns, *(g.column(f"{s}_{f}") for s, f in zip(states, functions))], names=[*keys, "_slot", *states])
-
-    def told(t: pa.Table):
-        columns = [t.column(k) for k in keys] + [t.column(s) for s in states]
-        yield from pa.table([c.cast(f.type) for c, f in zip(columns, schema)], schema=schema).to_batches()
-
-    start, merge = [f for f, _ in spec.arrow], [MERGED_BY[f] for f, _ in spec.arrow]
-    opened = None
-    for b in batches:
-        if not b.num_rows:
-            continue
-        t = pa.Table.from_batches([b])
-        slot = t.column(n_keys) if with_slot else pa.array(np.zeros(t.num_rows, np.int32))
-        base = n_keys + with_slot
-        args = [t.column(base + a) if a >= 0 else pa.array(np.ones(t.num_rows, np.int64)) for _, a in spec.arrow]
-        made = runs(pa.table([*(t.column(i) for i in range(n_keys)), slot, *args], names=[*keys, "_slot", *states]), start)
-        if opened is not None:
-            made = runs(pa.concat_tables([opened, made.cast(opened.schema)]), merge).cast(opened.schema)
-        slots = made.column("_slot").to_numpy()
-        last = np.ones(len(slots), bool)
-        last[:-1] = slots[1:] != slots[:-1]
-        opened = made.filter(pa.array(last)).combine_chunks()
-        if (~last).any():
-            yield from told(made.filter(pa.array(~last)))
-    if opened is not None:
-        yield from told(opened)

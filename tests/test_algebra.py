@@ -1,5 +1,7 @@
 """Laws, classification, synthesis, inference, plan shapes and choices."""
 
+from dataclasses import replace
+
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -11,10 +13,10 @@ from distagg.algebra.reducer import FusedAgg, R, classify, infer, reducer_from_s
 from distagg.algebra.spec import AVG, COUNT, MEDIAN, ROUNDED_MEAN, SUM, BudgetExceeded, NotAssociative, NotSplittable, Shape, Spec, top_k
 from distagg.apps.page_rank import linked_pages, page_rank, part_supplier_edges, stored
 from distagg.apps.word_stats import STATS, numbered, word_reduction_table
-from distagg.measure.measures import Reduction, exact, exchanges, operators
-from distagg.optimizer.chooser import Cluster, History, Stats, choose_strategy, plan_partitions, should_insert_tree, with_fallback
+from distagg.measure.measures import Reduction, exact, exchanges, job_stages, noop, operators, ratios
+from distagg.optimizer.chooser import Cluster, History, Stats, adaptive_run, choose_strategy, gather, plan_partitions, should_insert_tree, signature, with_fallback
 from distagg.plans import shapes
-from distagg.plans.aggregate import Options, StrategyOptions, aggregate_all, aggregate_by, reduce_by
+from distagg.plans.aggregate import Options, StrategyOptions, aggregate_all, aggregate_by, aggregate_whole, first_stage, reduce_by
 from distagg.strategies.kernels import STRATEGIES
 
 
@@ -125,14 +127,16 @@ def test_emulation_on_the_known_corpus(spark):
 
 def test_tiny_splits_combine_by_machine_in_both_variants(spark):
     from distagg.apps.word_stats import merge, partial
-    from distagg.plans.shapes import small_splits
+    from distagg.plans.shapes import small_splits, split_count
 
     rows = spark.range(400).selectExpr("concat('w', id % 7) AS word", "id AS n")
     want = sorted(map(tuple, rows.groupBy("word").agg(*partial()).collect()))
     for combine in (False, True):
-        got = small_splits(rows, ["word"], partial(), merge(), splits=32, combine=combine)
+        got = small_splits(rows, lambda d: d, ["word"], partial(), merge(), splits=32, machines=4, combine=combine)
         assert sorted(map(tuple, got.collect())) == want
-        assert "Aggregate [_machine" in got._jdf.queryExecution().optimizedPlan().toString()
+        plan = got._jdf.queryExecution().optimizedPlan().toString()
+        assert "Aggregate [_machine" in plan and ("Aggregate [_split" in plan) == combine
+    assert split_count(spark, 10 << 40) == 10 << 14 and split_count(spark, 5) == 64 * spark.sparkContext.defaultParallelism
 
 
 def test_entries_of_top_three_states(spark):
@@ -147,20 +151,20 @@ def test_entries_of_top_three_states(spark):
 
 
 def test_top_three_entries_are_of_all_words(spark, sf):
-    from distagg.apps.word_top import top3_reduction_table_whole, word_top3_window
+    from distagg.apps.word_top import top3_reduction_table, word_top3_window
 
     whole, kept = numbered(spark, sf).count(), word_top3_window(spark, sf).count()
-    for r in top3_reduction_table_whole(spark, sf).collect():
+    for r in top3_reduction_table(spark, sf).collect():
         assert r["rows_in"] == whole and r["keys_out"] == kept <= r["rack_out"] <= r["stage1_out"]
 
 
 def test_kernels_put_out_what_the_emulation_says(spark, sf):
     from distagg.measure.queries import kernel_partials
 
-    for r in kernel_partials(spark, sf).collect():
-        if r["family"] == "full":
-            assert r["rows"] == r["expected"]
-    assert numbered(spark, sf).count() > 0
+    got = kernel_partials(spark, sf).collect()
+    assert len(got) == 6 and {r["family"] for r in got} == {"full", "chunked", "bounded"}
+    for r in got:
+        assert r["rows"] == r["expected"] > 0
 
 
 def test_rank_iterations_share_one_exchange_each(spark, sf):
@@ -203,6 +207,60 @@ def test_fallback_and_history(spark, tmp_path):
     assert h.advise("w") == ("acc_hash_full", False) and h.advise("other") is None
 
 
+def test_whole_groups_need_no_partials(spark):
+    df = rows_of(spark)
+    plain = df.groupBy("k").agg(F.avg("v").alias("v"))
+    for s in ("sort_full", "acc_hash_full", "iter_hash_full"):
+        whole = aggregate_whole(df, ["k"], AVG, ["v"], strategy=s)
+        assert exact(whole, plain) and exchanges(whole) == 1
+    with pytest.raises(ValueError):
+        aggregate_whole(df, ["k"], AVG, ["v"], strategy="sort_chunked")
+
+
+def test_results_may_be_cut_off_from_what_follows(spark):
+    df = rows_of(spark)
+    o = StrategyOptions(pipeline_downstream=False)
+    cut = aggregate_by(df, ["k"], AVG, ["v"], opts=o)
+    assert exchanges(cut) == 0 and exact(cut, aggregate_by(df, ["k"], AVG, ["v"]))
+
+
+def test_adaptive_runs_watch_the_first_stage_and_learn(spark, tmp_path):
+    df = rows_of(spark)
+    plain = df.groupBy("k").agg(F.avg("v").alias("v"))
+    found, choice = adaptive_run(df, ["k"], AVG, ["v"])
+    assert exact(found, plain) and choice.strategy == "acc_hash_monitored" and "2000 rows became 56 states" in choice.reason
+    # a budget of states, or little reduction, ends the full table inside the task
+    for kernel in (Options(budget_rows=3, slots=2), Options(watch_rows=10, worth=1e9, slots=2)):
+        o = StrategyOptions(kernel=kernel)
+        for columnar in (True, False):
+            assert exact(adaptive_run(df, ["k"], AVG, ["v"], opts=replace(o, columnar=columnar))[0], plain)
+        many = spark.range(0, 100_000, 1, 2).select((F.col("id") % 7).alias("k"), F.lit(1.0).alias("v"))
+        meters = first_stage(many, ["k"], ["v"], AVG, "acc_hash_monitored", o, meters=True).agg(F.sum("partials"), F.max("peak")).first()
+        assert meters[0] > 14 and meters[1] == 7
+    h = History(spark, f"file://{tmp_path}/runs")
+    name = signature(AVG, df, ["k"])
+    h.record(name, "sort_chunked", True, 0.001)
+    h.record(name, "acc_hash_full", False, 9.0)
+    found, choice = adaptive_run(df, ["k"], AVG, ["v"], history=h)
+    assert exact(found, plain) and (choice.strategy, choice.tree) == ("sort_chunked", True)
+    assert h.advise(name) == ("sort_chunked", True)
+
+
+def test_statistics_are_of_all_rows(spark):
+    df = spark.range(0, 30_000, 1, 6).select((F.col("id") % 5000).alias("k"))
+    s = gather(df, ["k"])
+    assert (s.rows, s.partitions, s.largest_rows, s.largest_keys) == (30_000, 6, 5000, 5000)
+    assert 4000 < s.keys < 6500 and s.run_share > 0.9
+    one = gather(spark.range(100).select(F.lit(1).alias("k")), ["k"])
+    assert one.run_share <= one.partitions / 100 and gather(df.where("k < 0"), ["k"]).rows == 0
+
+
+def test_stage_costs_come_from_the_status_store(spark):
+    total, *stages = job_stages(spark, lambda: noop(rows_of(spark).groupBy("k").agg(F.sum("v"))))
+    assert total["tasks"] == sum(s["tasks"] for s in stages) >= 9 and total["shuffle_bytes"] > 0 and 0 < total["map_share"] < 1
+    assert ratios({"a": 3.0, "b": 2.0}, {"a": "b", "x": "b"}) == {"a": 1.5}
+
+
 def test_adversarial_source(spark):
     from distagg.sources.formats import CollidingKeys
 

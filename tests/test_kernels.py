@@ -1,13 +1,15 @@
 """Kernels on a worked trace, on odd keys and under adversarial order."""
 
+import random
 from dataclasses import replace
 
 import pyarrow as pa
 import pytest
 
 from distagg.algebra.fuse import typed
-from distagg.algebra.spec import AVG, AVG_PAIRS, BudgetExceeded, top_k
-from distagg.strategies.kernels import BOUNDED, STRATEGIES, Options, run_kernel
+from distagg.algebra.spec import AVG, AVG_PAIRS, BudgetExceeded, top_k, variance
+from distagg.strategies.kernels import BOUNDED, STRATEGIES, run_kernel
+from distagg.strategies.meter import Options
 
 SUM = typed("sum", "long")
 SCHEMA = pa.schema([("k", pa.string()), ("v", pa.int64())])
@@ -110,18 +112,56 @@ def test_top_k_ties_go_to_the_smaller_document():
 
 
 @pytest.mark.parametrize("size", [1, 2, 3, 7, 50])
-def test_column_runs_put_out_what_the_table_does(size):
-    import random
-
-    from distagg.strategies.kernels import column_runs
-
+def test_columns_put_out_what_rows_do(size):
     rng = random.Random(size)
     keys = [rng.choice("abcdefg") for _ in range(200)]
     values, slot = [rng.randint(0, 9) for _ in keys], {k: ord(k) % 3 for k in "abcdefg"}
-    plain, _ = run("acc_hash_bounded", keys, values, slot, replace(O, slots=3), size)
-    out = column_runs(SUM, 1, SCHEMA, batches(keys, values, [slot[k] for k in keys], size), True)
-    assert sorted(tuple(r.values()) for b in out for r in b.to_pylist()) == sorted(plain)
-    ordered = sorted(zip(keys, values))
-    out = column_runs(SUM, 1, SCHEMA, batches([k for k, _ in ordered], [v for _, v in ordered], None, size), False)
-    total = {k: sum(v for q, v in ordered if q == k) for k, _ in ordered}
-    assert {r["k"]: r["v"] for b in out for r in b.to_pylist()} == total
+    for s in STRATEGIES:
+        o = replace(O, slots=3, max_group_rows=3)
+        rows, meter = run(s, keys, values, slot, o, size)
+        slots = [slot[k] for k in keys] if s in BOUNDED else None
+        out, seen = run_kernel(s, SUM, o, 1, SCHEMA, batches(keys, values, slots, size))
+        assert sorted(tuple(r.values()) for b in out for r in b.to_pylist()) == sorted(rows)
+        assert (seen.rows, seen.partials) == (meter.rows, meter.partials)
+
+
+@pytest.mark.parametrize("strategy", STRATEGIES)
+@pytest.mark.parametrize("spec,kind", [(top_k(3), "top"), (variance(1), "variance"), (AVG, "avg")])
+def test_own_states_by_columns_are_those_by_rows(strategy, spec, kind):
+    rng = random.Random(3)
+    keys = [rng.choice("abcdefg") for _ in range(300)]
+    cols = {"k": pa.array(keys), "slot": pa.array([ord(k) % 3 for k in keys], pa.int32()), "n": pa.array([rng.randint(0, 6) for _ in keys]), "d": pa.array([rng.randint(0, 99) for _ in keys])}
+    if kind != "top":
+        cols["n"] = pa.array([None if i % 11 == 0 else 1e5 + i % 7 for i in range(300)], pa.float64())
+    if strategy not in BOUNDED:
+        del cols["slot"]
+    state = {"top": [("top", pa.list_(pa.struct([("n", pa.int64()), ("doc_id", pa.int64())])))], "variance": [("n", pa.int64()), ("mean", pa.float64()), ("far", pa.float64())], "avg": [("s", pa.float64()), ("n", pa.int64())]}[kind]
+    schema = pa.schema([("k", pa.string()), *state])
+
+    def answer(s):
+        merged = {}
+        for b in run_kernel(strategy, s, O, 1, schema, pa.table(cols).to_batches(max_chunksize=17))[0]:
+            for r in b.to_pylist():
+                k, *v = r.values()
+                v = tuple([tuple(e.values()) for e in x] if isinstance(x, list) else x for x in v)
+                merged[k] = v if k not in merged else spec.as_iterator().combine([merged[k], v])
+        return {k: list(spec.final(v)) for k, v in merged.items()}
+
+    by_columns, by_rows = answer(spec), answer(replace(spec, arrow=None, columns=None))
+    assert by_columns.keys() == by_rows.keys()
+    for k in by_rows:
+        assert by_columns[k] == (by_rows[k] if kind == "top" else [pytest.approx(by_rows[k][0], rel=1e-9)])
+
+
+def test_full_accumulator_tables_grow_in_proportion():
+    import time
+
+    def took(n):
+        many = [pa.record_batch({"k": pa.array(range(i * 5000, (i + 1) * 5000)), "v": pa.array([1] * 5000)}) for i in range(n)]
+        began = time.perf_counter()
+        schema = pa.schema([("k", pa.int64()), ("v", pa.int64())])
+        assert sum(b.num_rows for b in run_kernel("acc_hash_full", SUM, O, 1, schema, many)[0]) == 5000 * n
+        return time.perf_counter() - began
+
+    took(10)
+    assert took(160) < 16 * took(40)
