@@ -6,7 +6,7 @@ from dataclasses import replace
 
 import numpy as np
 
-from distagg.algebra.columns import as_is, built_in
+from distagg.algebra.columns import Columns, as_is, built_in
 from distagg.algebra.spec import Shape, Spec, itself
 
 
@@ -31,6 +31,16 @@ def typed(name: str, kind: str) -> Spec:
     return Spec(f"{name}_{kind}", f"v {kind}", f"v {kind}", init=lambda: (None,), step=lambda s, r: merge(s, r[:1]), merge=merge, arrow=((name, 0),))
 
 
+def _begun(spec: Spec) -> Spec:
+    """The accumulator style; one around an iterator begins with a state of nulls."""
+    acc = spec.as_accumulator()
+    if spec.step is not None:
+        return acc
+    none = (None,) * len(ddl_fields(spec.state))
+    some = lambda s: None if s == none else s
+    return replace(acc, init=lambda: none, step=lambda s, r: acc.step(some(s), r), merge=lambda a, b: acc.merge(some(a), some(b)) or none)
+
+
 def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
     """A record of named aggregations over places of the argument row.
 
@@ -46,7 +56,7 @@ def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
         if call not in distinct:
             distinct.append(call)
         where.append(distinct.index(call))
-    accs = [(s.as_accumulator(), p) for s, p in distinct]
+    accs = [(_begun(s), p) for s, p in distinct]
     widths, ddl = [], []
     for i, (s, _) in enumerate(distinct):
         fields = ddl_fields(s.state)
@@ -69,15 +79,26 @@ def fuse(parts: list[tuple[str, Spec, list[int]]]) -> Spec:
         each = [next(iter(a.final(x)))[0] for x, (a, _) in zip(parted(s), accs)]
         return [tuple(each[w] for w in where)]
 
-    arrow = columns = None
-    if all(s.arrow for s, _ in distinct):
-        arrow = tuple((f, p[a] if a >= 0 and p else -1) for s, p in distinct for f, a in s.arrow)
-        finishes = [s.columns.finish if s.columns else as_is if s.final is itself else None for s, _ in distinct]
-        if all(finishes):
+    return Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, columns=_side_by_side(distinct, cuts, where), associative=all(s.associative for s, _ in distinct))
+
+
+def _side_by_side(distinct: list[tuple[Spec, tuple[int, ...]]], cuts: list[int], where: list[int]) -> Columns | None:
+    """States of all aggregations by columns, if each has them."""
+    each = [s.columns or (built_in(s.arrow) if s.arrow else None) for s, _ in distinct]
+    if not all(each):
+        return None
+    parts = list(zip(each, distinct, cuts, cuts[1:]))
+
+    def initial(starts, rows, args):
+        return [v for c, (_, p), _, _ in parts for v in c.initial(starts, rows, [args[i] for i in p])]
+
+    def combine(starts, rows, states):
+        return [v for c, _, a, b in parts for v in c.combine(starts, rows, states[a:b])]
+
+    finishes = [c.finish or (as_is if s.final is itself else None) for c, (s, _) in zip(each, distinct)]
 
-            def finish(groups, states):
-                each = [f(groups, states[a:b])[1][0] for f, a, b in zip(finishes, cuts, cuts[1:])]
-                return np.arange(groups), [each[w] for w in where]
+    def finish(groups, states):
+        made = [f(groups, states[a:b])[1][0] for f, a, b in zip(finishes, cuts, cuts[1:])]
+        return np.arange(groups), [made[w] for w in where]
 
-            columns = replace(built_in(arrow), finish=finish)
-    return Spec("+".join(n for n, _, _ in parts), ", ".join(ddl), ", ".join(outs), final, init=init, step=step, merge=merge, arrow=arrow, columns=columns, associative=all(s.associative for s, _ in distinct))
+    return Columns(initial, combine, finish if all(finishes) else None)

@@ -16,7 +16,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from distagg.algebra.spec import REGISTRY, Shape
+from distagg.algebra.fuse import fuse, typed
+from distagg.algebra.spec import REGISTRY, NotSplittable, Shape, Spec
 
 
 @dataclass(frozen=True)
@@ -46,7 +47,7 @@ class R:
 
     key = staticmethod(lambda name: Node("key", name))
     const = staticmethod(lambda value: Node("const", args=(value,)))
-    agg = staticmethod(lambda name, column="": Node("agg", name, (column,)))
+    agg = staticmethod(lambda name, *columns: Node("agg", name, columns or ("",)))
 
     @staticmethod
     def call(name: str, fn: Callable, *args) -> Node:
@@ -58,20 +59,48 @@ class R:
 
 
 # For each splittable built-in: columns of the partial state, how each is merged, the result.
-Native = tuple[Callable[[Column], list[Column]], list[Callable[[Column], Column]], Callable[[list[Column]], Column]]
+Native = tuple[Callable[..., list[Column]], list[Callable[[Column], Column]], Callable[[list[Column]], Column]]
+
+
+def _joined(sets: Column) -> Column:
+    return F.flatten(F.collect_list(sets))
+
+
+def _spread(ddof: int, root: bool):
+    """Variance from sum, sum of squares and count; null where too few."""
+
+    def finish(s):
+        left = s[2] - ddof
+        v = F.greatest(F.lit(0.0), s[1] - s[0] * s[0] / s[2]) / F.when(left > 0, left)
+        return F.sqrt(v) if root else v
+
+    return (lambda c: [F.sum(c.cast("double")), F.sum(c.cast("double") * c), F.count(c)], [F.sum, F.sum, F.sum], finish)
+
+
 NATIVE: dict[str, Native] = {
     "sum": (lambda c: [F.sum(c)], [F.sum], lambda s: s[0]),
     "count": (lambda c: [F.count(c)], [F.sum], lambda s: s[0]),
+    "count_if": (lambda c: [F.count_if(c)], [F.sum], lambda s: s[0]),
     "min": (lambda c: [F.min(c)], [F.min], lambda s: s[0]),
     "max": (lambda c: [F.max(c)], [F.max], lambda s: s[0]),
     "avg": (lambda c: [F.sum(c), F.count(c)], [F.sum, F.sum], lambda s: F.try_divide(s[0], s[1])),
     "sumsq": (lambda c: [F.sum(c * c)], [F.sum], lambda s: s[0]),
+    "var_pop": _spread(0, False), "var_samp": _spread(1, False), "stddev_pop": _spread(0, True), "stddev_samp": _spread(1, True),
     "bool_and": (lambda c: [F.bool_and(c)], [F.bool_and], lambda s: s[0]),
     "bool_or": (lambda c: [F.bool_or(c)], [F.bool_or], lambda s: s[0]),
+    "bit_and": (lambda c: [F.bit_and(c)], [F.bit_and], lambda s: s[0]),
     "bit_or": (lambda c: [F.bit_or(c)], [F.bit_or], lambda s: s[0]),
+    "bit_xor": (lambda c: [F.bit_xor(c)], [F.bit_xor], lambda s: s[0]),
+    # (value, order): the value with the largest or smallest order, equal ones by the value
+    "max_by": (lambda v, o: [F.max(F.when(o.isNotNull(), F.struct(o.alias("o"), v.alias("v"))))], [F.max], lambda s: s[0]["v"]),
+    "min_by": (lambda v, o: [F.min(F.when(o.isNotNull(), F.struct(o.alias("o"), v.alias("v"))))], [F.min], lambda s: s[0]["v"]),
     "approx_distinct": (lambda c: [F.hll_sketch_agg(c)], [F.hll_union_agg], lambda s: F.hll_sketch_estimate(s[0])),
-    "distinct_set": (lambda c: [F.collect_set(c)], [lambda x: F.array_distinct(F.flatten(F.collect_list(x)))], lambda s: F.size(s[0])),
-}
+    "theta_distinct": (lambda c: [F.theta_sketch_agg(c)], [F.theta_union_agg], lambda s: F.theta_sketch_estimate(s[0])),
+    "approx_median": (lambda c: [F.kll_sketch_agg_double(c.cast("double"))], [F.kll_merge_agg_double], lambda s: F.kll_sketch_get_quantile_double(s[0], F.lit(0.5))),
+    "distinct_set": (lambda c: [F.collect_set(c)], [lambda x: F.array_distinct(_joined(x))], lambda s: F.size(s[0])),
+    "collect_set": (lambda c: [F.collect_set(c)], [lambda x: F.array_distinct(_joined(x))], lambda s: F.sort_array(s[0])),
+    "collect_list": (lambda c: [F.collect_list(c)], [_joined], lambda s: F.sort_array(s[0])),  # as a bag: in order of value
+}
 HOLISTIC = {"median": lambda c: F.percentile(c, F.lit(0.5)), "mode": lambda c: F.mode(c, True)}
 
 
@@ -100,8 +129,8 @@ def classify(tree: Node) -> Shape:
     return Shape.TREE
 
 
-def _input(column: str) -> Column:
-    return F.col(column) if column else F.lit(1)
+def _inputs(columns: tuple[str, ...]) -> list[Column]:
+    return [F.col(c) if c else F.lit(1) for c in columns]
 
 
 class FusedAgg:
@@ -112,14 +141,14 @@ class FusedAgg:
         self.shape = classify(tree)
 
     def partial(self) -> list[Column]:
-        return [c.alias(f"s{i}_{j}") for i, a in enumerate(self.calls) for j, c in enumerate(NATIVE[a.name][0](_input(a.args[0])))]
+        return [c.alias(f"s{i}_{j}") for i, a in enumerate(self.calls) for j, c in enumerate(NATIVE[a.name][0](*_inputs(a.args)))]
 
     def merge(self) -> list[Column]:
         return [m(F.col(f"s{i}_{j}")).alias(f"s{i}_{j}") for i, a in enumerate(self.calls) for j, m in enumerate(NATIVE[a.name][1])]
 
     def whole(self) -> list[Column]:
         """For holistic reducers: every aggregation over the raw rows."""
-        return [(HOLISTIC[a.name](_input(a.args[0])) if a.name in HOLISTIC else NATIVE[a.name][2](NATIVE[a.name][0](_input(a.args[0])))).alias(f"r{i}") for i, a in enumerate(self.calls)]
+        return [(HOLISTIC[a.name](*_inputs(a.args)) if a.name in HOLISTIC else NATIVE[a.name][2](NATIVE[a.name][0](*_inputs(a.args)))).alias(f"r{i}") for i, a in enumerate(self.calls)]
 
     def finish(self, *, merged: bool = True) -> list[Column]:
         results = {
@@ -154,11 +183,33 @@ def reduce_native(df: DataFrame, keys: list[str], tree: Node, *, levels: int = 2
     return first.groupBy(*keys).agg(*fused.merge()).select(*fused.finish())
 
 
+def _declared(name: str, kind: str) -> Spec:
+    """The declaration of an aggregation over a column of a type."""
+    if name in ("sum", "min", "max"):
+        return typed(name, {"int": "long", "bigint": "long"}.get(kind, kind))
+    return REGISTRY[name]
+
+
+def reduce_declared(df: DataFrame, keys: list[str], tree: Node, *, strategy: str = "acc_hash_full", merge_by_rack: bool = False) -> DataFrame:
+    """Run a reducer that names declared aggregations of a user, by the kernels.
+
+    All of them share one buffer and one pass; those that the library knows stand
+    beside them.  Each must give one row for a group.
+    """
+    from distagg.plans.aggregate import aggregate_by
+
+    calls = aggregations(tree)
+    columns = sorted({c for a in calls for c in a.args if c})
+    parts = [(f"r{i}", _declared(a.name, df.schema[a.args[0]].dataType.simpleString() if a.args[0] else ""), [columns.index(c) for c in a.args if c]) for i, a in enumerate(calls)]
+    made = aggregate_by(df, keys, fuse(parts), columns, strategy=strategy, tree="on" if merge_by_rack else "off")
+    return made.select(*FusedAgg(tree).finish(merged=False))
+
+
 def reducer_from_sql(spark, text: str, keys: list[str]) -> Node:
     """A reducer from a list of SQL expressions, parsed by Catalyst.
 
-    ``"sum(x) AS total, avg(x) / 2 AS half"``: known aggregations and
-    arithmetic over them; other functions are refused.
+    ``"sum(x) AS total, avg(x) / 2 AS half"``: built-in aggregations, those that
+    users have registered, and arithmetic over them; other functions are refused.
     """
     parser = spark._jsparkSession.sessionState().sqlParser()
     project = parser.parsePlan(f"SELECT {text}").projectList()
@@ -169,10 +220,9 @@ def reducer_from_sql(spark, text: str, keys: list[str]) -> Node:
         kids = [e.children().apply(i) for i in range(e.children().size())]
         if kind == "UnresolvedFunction":
             name = e.nameParts().mkString(".").lower()
-            if name not in NATIVE and name not in HOLISTIC:
+            if name not in NATIVE and name not in HOLISTIC and name not in REGISTRY:
                 raise ValueError(f"unknown aggregation {name}")
-            arg = kids[0].sql() if kids else ""
-            return R.agg(name, "" if arg in ("1", "unresolvedstar()", "*") else arg.strip("`"))
+            return R.agg(name, *("" if k.sql() in ("1", "unresolvedstar()", "*") else k.sql().strip("`") for k in kids))
         if kind == "UnresolvedAttribute":
             name = e.nameParts().mkString(".")
             if name not in keys:
@@ -192,15 +242,26 @@ def reducer_from_sql(spark, text: str, keys: list[str]) -> Node:
     return R.record(**fields)
 
 
-def infer(pipeline: list[tuple]) -> tuple[list[Callable], str, tuple, list[Callable]] | None:
+@dataclass(frozen=True)
+class Inferred:
+    """The split of a chain: steps before the aggregation, its name and arguments, steps after it."""
+
+    before: list[tuple]
+    core: str
+    args: tuple
+    after: list[tuple]
+
+
+def infer(pipeline: list[tuple]) -> Inferred | None:
     """Find the split of a chain of operators over a group, if rules allow.
 
-    Steps are ("map", f), ("filter", f), ("order", column, descending),
-    ("take", k), ("distinct", column), ("agg", name, column) and ("finish", f).
-    Maps and filters before the aggregation go into the first stage, finishes
-    after it into the last; ordering and taking k is a bounded top-k; distinct
-    values are a set union.  Ordering without a bound, and any step between
-    that depends on the whole group, has no split.
+    Steps are ("map", name, SQL), ("filter", SQL), ("order", column, descending),
+    ("take", k), ("distinct", column), ("concat", column), ("agg", name, column)
+    and ("finish", name, SQL).  Maps and filters before the aggregation go into
+    the first stage, finishes after it into the last; ordering and taking k is a
+    bounded top-k; distinct values are a set union; a concatenation is a union of
+    bags.  Ordering without a bound, and any step between that depends on the
+    whole group, has no split.
     """
     before, after, core = [], [], None
     steps = list(pipeline)
@@ -208,10 +269,38 @@ def infer(pipeline: list[tuple]) -> tuple[list[Callable], str, tuple, list[Calla
         before.append(steps.pop(0))
     if len(steps) >= 2 and steps[0][0] == "order" and steps[1][0] == "take":
         core, steps = ("top_k", (steps[1][1], steps[0][1], steps[0][2])), steps[2:]
-    elif steps and steps[0][0] == "distinct":
-        core, steps = ("distinct_set", (steps[0][1],)), steps[1:]
+    elif steps and steps[0][0] in ("distinct", "concat"):
+        core, steps = ("collect_set" if steps[0][0] == "distinct" else "collect_list", (steps[0][1],)), steps[1:]
     elif steps and steps[0][0] == "agg" and (steps[0][1] in NATIVE or steps[0][1] in REGISTRY):
-        core, steps = (steps[0][1], (steps[0][2],)), steps[1:]
+        core, steps = (steps[0][1], tuple(steps[0][2:])), steps[1:]
     while steps and steps[0][0] == "finish":
         after.append(steps.pop(0))
-    return None if core is None or steps else (before, core[0], core[1], after)
+    return None if core is None or steps else Inferred(before, *core, after)
+
+
+def run_inferred(df: DataFrame, keys: list[str], pipeline: list[tuple], *, tie: str = "doc_id", strategy: str = "acc_hash_full") -> DataFrame:
+    """Run a chain by its split: key columns, then rank and entries of a top-k, or the result ``v``.
+
+    Maps and filters become part of the plan below the first stage, finishes part
+    of the projection above the last.
+    """
+    from distagg.algebra.spec import top_k
+    from distagg.plans.aggregate import aggregate_by
+
+    found = infer(pipeline)
+    if found is None:
+        raise NotSplittable("the chain has no split")
+    for kind, *step in found.before:
+        df = df.where(step[0]) if kind == "filter" else df.withColumn(step[0], F.expr(step[1]))
+    if found.core == "top_k":
+        k, column, descending = found.args
+        kinds = ", ".join(f"{c} {df.schema[c].dataType.simpleString()}" for c in (column, tie))
+        rows = df if descending else df.withColumn(column, -F.col(column))
+        out = aggregate_by(rows, keys, top_k(k, kinds), [column, tie], strategy=strategy)
+        out = out if descending else out.withColumn(column, -F.col(column))
+    else:
+        tree = R.record(**{k: R.key(k) for k in keys}, v=R.agg(found.core, *found.args))
+        out = reduce_native(df, keys, tree) if found.core in NATIVE else reduce_declared(df, keys, tree, strategy=strategy)
+    for _, name, expression in found.after:
+        out = out.withColumn(name, F.expr(expression))
+    return out

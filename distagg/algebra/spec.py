@@ -273,6 +273,15 @@ def top_k(k: int, kind: str = "n long, doc_id long") -> Spec:
     )
 
 
+def top_list(k: int, name: str, kind: str = "n long, doc_id long") -> Spec:
+    """As ``top_k``, with the entries as one list, so that it may stand in a record."""
+    top = top_k(k, kind)
+    return register(replace(top, name=name, out=top.state, final=itself, columns=replace(top.columns, finish=None)))
+
+
+TOP3 = top_list(3, "top3")
+
+
 def _put(state, row):
     """A value in its place in the ordered list, unless it is there."""
     values, v = state[0], row[0]

@@ -13,12 +13,13 @@ from pyspark.sql import functions as F
 
 from distagg.algebra.fuse import typed
 from distagg.plans.aggregate import StrategyOptions, _merge_stage, _schemas, first_stage
-from distagg.sources.scratch import save_bucketed
+from distagg.sources.scratch import materialise, save_bucketed
 from distagg.sources.tables import table
 from distagg.strategies.emulate import reduction_sql, reduction_table
 from distagg.strategies.kernels import STRATEGIES
 
 SUM = typed("sum", "double")
+PARTITION_LINKS = 100_000
 
 
 def part_supplier_edges(spark, sf_dir) -> DataFrame:
@@ -55,16 +56,21 @@ def spread(pages: DataFrame, ranks: DataFrame) -> DataFrame:
     return met.select(F.explode("links").alias("dst"), (F.col("rank") / F.size("links")).alias("share"))
 
 
-def page_rank(pages: DataFrame, iterations: int, *, strategy: str | None = None, tree: str = "off", forget: bool = False, damping: float | None = None, keep_unlinked: bool = False) -> DataFrame:
+def page_rank(pages: DataFrame, iterations: int, *, strategy: str | None = None, tree: str = "off", forget: bool = False, damping: float | None = None, keep_unlinked: bool = False, cut_every: int = 10) -> DataFrame:
     """name, rank after some iterations from rank 1.
 
     Undamped, pages without in-links drop out and mass to unknown pages is
     lost, unless asked otherwise.  With a strategy the first stage of the sum
     is a kernel and the rest Catalyst's.  ``forget`` lets every iteration
     shuffle both sides, as a system does that does not know its partitioning.
+    Every ``cut_every`` iterations ranks are stored as the pages are, so plans do
+    not grow with the iterations and a lost executor costs no more than those.
     """
+    buckets = int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ranks = pages.select("name", F.lit(1.0).alias("rank"))
-    for _ in range(iterations):
+    for i in range(iterations):
+        if i and i % cut_every == 0:
+            ranks = save_bucketed(ranks, "distagg_ranks", buckets, "name")
         updates = spread(pages, ranks)
         if strategy is not None:
             parts = first_stage(updates, ["dst"], ["share"], SUM, strategy, StrategyOptions())
@@ -79,7 +85,7 @@ def page_rank(pages: DataFrame, iterations: int, *, strategy: str | None = None,
         if keep_unlinked:
             ranks = pages.select("name").join(ranks, "name", "left").select("name", F.coalesce("rank", F.lit(0.0 if damping is None else 1 - damping)).alias("rank"))
         if forget:
-            ranks = ranks.repartition("rank")
+            ranks = ranks.repartition(buckets)
     return ranks
 
 
@@ -98,8 +104,11 @@ def pagerank_reduction_table(spark, sf_dir):
     from pyspark.sql import Window
 
     number = F.conv(F.substring(F.md5("src"), 1, 8), 16, 10).cast("long")
-    edges = part_supplier_edges(spark, sf_dir).withColumn("pid", F.pmod(number, F.lit(8)))
-    return reduction_table(edges.withColumn("seq", F.row_number().over(Window.partitionBy("pid").orderBy("src", "dst"))), "dst")
+    edges = materialise(part_supplier_edges(spark, sf_dir), "edges")
+    parts = max(8, edges.count() // PARTITION_LINKS)
+    edges = edges.withColumn("pid", F.pmod(number, F.lit(parts)))
+    rows = edges.withColumn("seq", F.row_number().over(Window.partitionBy("pid").orderBy("src", "dst")))
+    return reduction_table(materialise(rows.select("pid", "seq", "dst"), "numbered"), "dst")
 
 
 G1 = """SELECT 'p' || l_partkey AS src, 's' || l_suppkey AS dst FROM lineitem UNION SELECT 's' || l_suppkey, 'p' || l_partkey FROM lineitem"""
@@ -124,6 +133,6 @@ QUERIES |= THREE | {"pagerank1_pages": _run(1, graph=page_edges), "pagerank_redu
 ORACLE |= dict.fromkeys(THREE, rank_sql(G1, 3)) | {"pagerank1_pages": rank_sql(G2, 1)}
 ORACLE["pagerank_reduction_table"] = reduction_sql(
     f"""SELECT *, row_number() OVER (PARTITION BY pid ORDER BY src, dst) AS seq FROM (
-      SELECT *, ('0x' || substr(md5(src), 1, 8))::BIGINT % 8 AS pid FROM ({G1}))""",
+      SELECT *, ('0x' || substr(md5(src), 1, 8))::BIGINT % (SELECT greatest(8, count(*) // {PARTITION_LINKS}) FROM ({G1})) AS pid FROM ({G1}))""",
     "dst",
 )

@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
+from datetime import timedelta
+
+import pandas as pd
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from distagg.algebra.fuse import fuse
 from distagg.algebra.reducer import R, reduce_native, reducer_from_sql
-from distagg.algebra.spec import AVG, AVG_PAIRS, COUNT, MEDIAN, ROUNDED_MEAN, SUM, variance
+from distagg.algebra.spec import AVG, AVG_PAIRS, COUNT, MEDIAN, MODE, ROUNDED_MEAN, SUM, associative_decomposable, variance
 from distagg.plans.aggregate import aggregate_all, aggregate_by, reduce_by
 from distagg.plans.shapes import one_phase
+from distagg.sources.scratch import materialise
 from distagg.sources.tables import table
 
 
@@ -61,23 +66,45 @@ def avg_from_sql(spark, sf_dir):
     return _rounded(reduce_native(_supplier_lines(spark, sf_dir), ["l_suppkey"], tree, levels=3))
 
 
-def avg_ship_delay(spark, sf_dir):
-    """Mean time from order to shipping by priority, an interval average."""
+def _more(state, row):
+    """One more interval in a (total, count) state."""
+    return state if row[0] is None else (state[0] + row[0], state[1] + 1)
+
+
+AVG_INTERVAL = associative_decomposable(
+    name="avg_interval", state="total interval day to second, n long", out="delay interval day to second",
+    init=lambda: (timedelta(0), 0), step=_more, merge=lambda a, b: (a[0] + b[0], a[1] + b[1]),
+    final=lambda s: [(s[0] / s[1] if s[1] else None,)],
+)
+SECONDS = "extract(DAY FROM delay) * 86400 + extract(HOUR FROM delay) * 3600 + extract(MINUTE FROM delay) * 60 + extract(SECOND FROM delay)"
+
+
+def _delays(spark, sf_dir):
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate", "o_orderpriority")
     lines = _lines(spark, sf_dir, "l_orderkey", "l_shipdate").join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
-    delay = F.avg(F.col("l_shipdate") - F.col("o_orderdate"))
-    seconds = F.expr("extract(DAY FROM d) * 86400 + extract(HOUR FROM d) * 3600 + extract(MINUTE FROM d) * 60 + extract(SECOND FROM d)")
-    return lines.groupBy("o_orderpriority").agg(delay.alias("d")).select("o_orderpriority", F.round(seconds.cast("double"), 2).alias("seconds"))
+    return lines.select("o_orderpriority", (F.col("l_shipdate") - F.col("o_orderdate")).alias("delay"))
+
+
+def avg_ship_delay(spark, sf_dir):
+    """Mean time from order to shipping by priority: an accumulator over an interval type."""
+    mean = aggregate_by(_delays(spark, sf_dir), ["o_orderpriority"], AVG_INTERVAL, ["delay"], strategy="acc_hash_full", tree="on")
+    return mean.select("o_orderpriority", F.round(F.expr(SECONDS).cast("double"), 2).alias("seconds"))
+
+
+def avg_ship_delay_native(spark, sf_dir):
+    """The same by Catalyst's average of intervals."""
+    mean = _delays(spark, sf_dir).groupBy("o_orderpriority").agg(F.avg("delay").alias("delay"))
+    return mean.select("o_orderpriority", F.round(F.expr(SECONDS).cast("double"), 2).alias("seconds"))
 
 
 def stddev_synth(spark, sf_dir):
     """Deviation from sums of values and of squares, split by itself."""
     tree = R.record(
         l_returnflag=R.key("l_returnflag"), l_linestatus=R.key("l_linestatus"),
-        v=R.call("sqrt", lambda s, q, n: F.sqrt(q / n - (s / n) * (s / n)), R.agg("sum", "l_quantity"), R.agg("sumsq", "l_quantity"), R.agg("count", "l_quantity")),
+        v=R.call("sqrt", lambda s, q, n: F.sqrt(q / n - (s / n) * (s / n)), R.agg("sum", "l_extendedprice"), R.agg("sumsq", "l_extendedprice"), R.agg("count", "l_extendedprice")),
     )
-    rows = _lines(spark, sf_dir, "l_returnflag", "l_linestatus", "l_quantity")
-    return reduce_native(rows, ["l_returnflag", "l_linestatus"], tree).withColumn("v", F.round("v", 6))
+    rows = _lines(spark, sf_dir, "l_returnflag", "l_linestatus", "l_extendedprice")
+    return reduce_native(rows, ["l_returnflag", "l_linestatus"], tree).withColumn("v", F.round("v", 4))
 
 
 def stddev_sample_kernel(spark, sf_dir):
@@ -125,18 +152,34 @@ def sparse_matmul(spark, sf_dir):
     return a.join(b, "k").groupBy("i", "j").agg(F.round(F.sum(F.col("v") * F.col("w")), 2).alias("v"))
 
 
-def bfs_2hop(spark, sf_dir):
-    """Nodes within two links of part 1, with their distance."""
-    from distagg.apps.page_rank import part_supplier_edges
+def reached(edges: DataFrame, start: DataFrame, hops: int) -> DataFrame:
+    """(node, dist) of what lies within some links of the start nodes.
+
+    A hop groups the links of the frontier by their target; what was reached
+    before leaves the frontier, and an empty one ends it.
+    """
+    found = front = materialise(start.select("node", F.lit(0).alias("dist")).distinct(), "reached")
+    for hop in range(1, hops + 1):
+        met = edges.join(front.select(F.col("node").alias("src")), "src").groupBy(F.col("dst").alias("node")).agg(F.lit(hop).alias("dist"))
+        front = materialise(met.join(found.select("node"), "node", "left_anti"), "frontier")
+        if front.isEmpty():
+            break
+        found = found.unionByName(front)
+    return found
+
 
-    edges = part_supplier_edges(spark, sf_dir)
-    reached = spark.createDataFrame([("p1", 0)], "node string, dist int")
-    front = reached
-    for hop in (1, 2):
-        step = edges.join(front, F.col("src") == F.col("node")).select(F.col("dst").alias("node"), F.lit(hop).alias("dist")).distinct()
-        reached = reached.union(step).groupBy("node").agg(F.min("dist").alias("dist"))
-        front = step
-    return reached
+def _hops(hops: int):
+    def query(spark, sf_dir):
+        from distagg.apps.page_rank import part_supplier_edges
+
+        edges = materialise(part_supplier_edges(spark, sf_dir), "edges") if hops > 1 else part_supplier_edges(spark, sf_dir)
+        return reached(edges, spark.createDataFrame([("p1",)], "node string"), hops)
+
+    return query
+
+
+bfs_2hop = _hops(2)  # nodes within two links of part 1, with their distance
+bfs_4hop = _hops(4)
 
 
 def holistic_median(spark, sf_dir):
@@ -145,9 +188,16 @@ def holistic_median(spark, sf_dir):
     return out
 
 
+def holistic_mode(spark, sf_dir):
+    """The most frequent value, the smallest of equal ones, by a plain reducer."""
+    rows = _lines(spark, sf_dir, "l_suppkey", "l_quantity")
+    return reduce_by(rows, ["l_suppkey"], lambda rows: MODE.reduce(rows), ["l_quantity"], "v double")
+
+
 def holistic_native(spark, sf_dir):
     """Exact median and mode by Catalyst, in one phase."""
-    return one_phase(_lines(spark, sf_dir, "l_suppkey", "l_quantity"), ["l_suppkey"], [F.percentile("l_quantity", F.lit(0.5)).alias("v")])
+    both = [F.percentile("l_quantity", F.lit(0.5)).alias("middle"), F.mode("l_quantity", True).alias("usual")]
+    return one_phase(_lines(spark, sf_dir, "l_suppkey", "l_quantity"), ["l_suppkey"], both)
 
 
 def two_level_only(spark, sf_dir):
@@ -162,16 +212,41 @@ def ungrouped_average(spark, sf_dir):
 
 
 def sql_grouped_map(spark, sf_dir):
-    """The SQL form: an aggregate over a mapped sub-query."""
+    """The SQL form: a registered user aggregate over a registered user function, grouped by key."""
+
+    @F.pandas_udf("double")
+    def net(price: pd.Series, discount: pd.Series) -> pd.Series:
+        return price * (1 - discount)
+
+    @F.pandas_udf("double")
+    def total(v: pd.Series) -> float:
+        return float(v.sum())
+
+    spark.udf.register("distagg_net", net)
+    spark.udf.register("distagg_total", total)
     _lines(spark, sf_dir, "l_partkey", "l_extendedprice", "l_discount").createOrReplaceTempView("distagg_lines")
-    return spark.sql("SELECT k, round(sum(v), 2) AS v FROM (SELECT l_partkey % 100 AS k, l_extendedprice * (1 - l_discount) AS v FROM distagg_lines) GROUP BY k")
+    mapped = "SELECT l_partkey % 100 AS k, distagg_net(l_extendedprice, l_discount) AS v FROM distagg_lines"
+    return spark.sql(f"SELECT k, round(distagg_total(v), 2) AS v FROM ({mapped}) GROUP BY k")
 
 
 AVERAGE = "SELECT l_suppkey, round(avg(l_linenumber), 10) AS v FROM lineitem GROUP BY l_suppkey"
 G1 = "SELECT 'p' || l_partkey AS src, 's' || l_suppkey AS dst FROM lineitem UNION SELECT 's' || l_suppkey, 'p' || l_partkey FROM lineitem"
+MODES = "SELECT l_suppkey, l_quantity, row_number() OVER (PARTITION BY l_suppkey ORDER BY count(*) DESC, l_quantity) AS nth FROM lineitem GROUP BY 1, 2"
+DELAYS = "SELECT o_orderpriority, round(avg(epoch(l_shipdate) - epoch(o_orderdate)), 2) AS seconds FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1"
+
+
+def hops_sql(hops: int) -> str:
+    """The nodes within some links of part 1, by a chain of common table expressions."""
+    steps = [f"e AS MATERIALIZED ({G1})", "h0 AS (SELECT 'p1' AS node)"]
+    steps += [f"h{i} AS MATERIALIZED (SELECT DISTINCT dst AS node FROM e JOIN h{i - 1} ON src = node)" for i in range(1, hops + 1)]
+    every = " UNION ALL ".join(f"SELECT node, {i} AS dist FROM h{i}" for i in range(hops + 1))
+    return f"WITH {', '.join(steps)} SELECT node, min(dist)::INTEGER AS dist FROM ({every}) GROUP BY node"
+
+
 ORACLE = dict.fromkeys(("avg_untyped", "avg_iterator_pair", "avg_accumulator_pair", "avg_wrapped_iterator", "avg_automatic", "avg_from_sql"), AVERAGE) | {
-    "avg_ship_delay": "SELECT o_orderpriority, round(avg(epoch(l_shipdate) - epoch(o_orderdate)), 2) AS seconds FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1",
-    "stddev_synth": "SELECT l_returnflag, l_linestatus, round(stddev_pop(l_quantity), 6) AS v FROM lineitem GROUP BY ALL",
+    "holistic_mode": f"SELECT l_suppkey, l_quantity AS v FROM ({MODES}) WHERE nth = 1",
+    "avg_ship_delay_native": DELAYS, "avg_ship_delay": DELAYS,
+    "stddev_synth": "SELECT l_returnflag, l_linestatus, round(stddev_pop(l_extendedprice), 4) AS v FROM lineitem GROUP BY ALL",
     "stddev_sample_kernel": "SELECT l_returnflag, round(stddev_samp(l_quantity), 6) AS v FROM lineitem GROUP BY ALL",
     "synth_sum_count": "SELECT l_partkey, round(sum(l_quantity), 2) AS total, count(*) AS n FROM lineitem GROUP BY ALL",
     "avg_balance_by_nation": "SELECT n_name, round(avg(c_acctbal), 4) AS v FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name",
@@ -179,10 +254,9 @@ ORACLE = dict.fromkeys(("avg_untyped", "avg_iterator_pair", "avg_accumulator_pai
     "agg_of_agg": """SELECT o_custkey, count(*) AS orders, max(t) AS most, round(avg(t), 4) AS mean FROM (
         SELECT l_orderkey, sum(l_quantity) AS t FROM lineitem GROUP BY 1) JOIN orders ON l_orderkey = o_orderkey GROUP BY 1""",
     "sparse_matmul": "SELECT l_partkey AS i, s_nationkey AS j, round(sum(l_quantity), 2) AS v FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL",
-    "bfs_2hop": f"""WITH e AS ({G1}), a AS (SELECT DISTINCT dst AS node FROM e WHERE src = 'p1'), b AS (SELECT DISTINCT dst AS node FROM e JOIN a ON src = node)
-        SELECT node, min(dist)::INTEGER AS dist FROM (SELECT 'p1' AS node, 0 AS dist UNION ALL SELECT node, 1 FROM a UNION ALL SELECT node, 2 FROM b) GROUP BY node""",
+    "bfs_2hop": hops_sql(2), "bfs_4hop": hops_sql(4),
     "holistic_median": "SELECT l_suppkey, median(l_quantity) AS v FROM lineitem GROUP BY 1",
-    "holistic_native": "SELECT l_suppkey, median(l_quantity) AS v FROM lineitem GROUP BY 1",
+    "holistic_native": f"SELECT a.l_suppkey, median(a.l_quantity) AS middle, any_value(m.l_quantity) AS usual FROM lineitem a JOIN (SELECT * FROM ({MODES}) WHERE nth = 1) m ON a.l_suppkey = m.l_suppkey GROUP BY 1",
     "two_level_only": "SELECT l_suppkey, round_even(avg(l_quantity), 0)::BIGINT AS v FROM lineitem GROUP BY 1",
     "ungrouped_average": "SELECT round(avg(l_quantity), 6) AS v FROM lineitem",
     "sql_grouped_map": "SELECT l_partkey % 100 AS k, round(sum(l_extendedprice * (1 - l_discount)), 2) AS v FROM lineitem GROUP BY 1",

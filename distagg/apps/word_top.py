@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from distagg.algebra.reducer import infer
+from distagg.algebra.reducer import reduce_declared, reducer_from_sql, run_inferred
 from distagg.algebra.spec import BudgetExceeded, top_k
 from distagg.apps.word_stats import DOC_WORDS, NUMBERED, numbered, per_doc
 from distagg.plans.aggregate import StrategyOptions, aggregate_by
@@ -32,10 +32,26 @@ def word_top3_window(spark, sf_dir):
 
 def word_top3_inferred(spark, sf_dir):
     """order-then-take, recognised as a bounded top-k by the inference rules."""
-    found = infer([("order", "n", True), ("take", 3)])
-    k, column, descending = found[2]
-    assert found[1] == "top_k" and descending
-    return aggregate_by(per_doc(spark, sf_dir), ["word"], top_k(k), [column, "doc_id"], strategy="acc_hash_full")
+    return run_inferred(per_doc(spark, sf_dir), ["word"], [("order", "n", True), ("take", 3)])
+
+
+def word_chain_inferred(spark, sf_dir):
+    """A filter and a map before a sum, and a step after it: all of it splits."""
+    chain = [("filter", "n > 1"), ("map", "more", "n - 1"), ("agg", "sum", "more"), ("finish", "repeats", "v * 10")]
+    return run_inferred(per_doc(spark, sf_dir), ["word"], chain).drop("v")
+
+
+def word_documents_inferred(spark, sf_dir):
+    """Distinct values as a union of sets: how often a word occurs in documents, each number once."""
+    chain = [("distinct", "n"), ("finish", "several", "size(v)"), ("finish", "largest", "v[size(v) - 1]")]
+    return run_inferred(per_doc(spark, sf_dir), ["word"], chain).drop("v")
+
+
+def word_best_from_sql(spark, sf_dir):
+    """SQL text with a registered aggregation beside a built-in one."""
+    tree = reducer_from_sql(spark, "word, sum(n) AS total, top3(n, doc_id) AS best", ["word"])
+    found = reduce_declared(per_doc(spark, sf_dir), ["word"], tree)
+    return found.select("word", "total", F.posexplode("best").alias("rank", "b")).select("word", "total", (F.col("rank") + 1).alias("rank"), "b.n", "b.doc_id")
 
 
 def top3_reduction_table(spark, sf_dir):
@@ -82,6 +98,10 @@ SQL = f"""SELECT word, rank::INTEGER AS rank, n, doc_id FROM (
 QUERIES = {f"word_top3_{s}{'_tree' * (t == 'on')}": by_strategy(s, t) for s in STRATEGIES for t in ("off", "on")}
 QUERIES |= {f.__name__: f for f in (word_top3_window, word_top3_inferred)}
 ORACLE = dict.fromkeys(QUERIES, SQL)
+QUERIES |= {f.__name__: f for f in (word_chain_inferred, word_documents_inferred, word_best_from_sql)}
+ORACLE["word_chain_inferred"] = f"SELECT word, sum(n - 1)::BIGINT * 10 AS repeats FROM ({DOC_WORDS}) WHERE n > 1 GROUP BY word"
+ORACLE["word_documents_inferred"] = f"SELECT word, count(DISTINCT n)::INTEGER AS several, max(n) AS largest FROM ({DOC_WORDS}) GROUP BY word"
+ORACLE["word_best_from_sql"] = f"SELECT t.*, total FROM ({SQL}) t JOIN (SELECT word, sum(n)::BIGINT AS total FROM ({DOC_WORDS}) GROUP BY word) USING (word)"
 QUERIES |= {"top3_reduction_table": top3_reduction_table, "top3_feasibility": top3_feasibility}
 ORACLE["top3_reduction_table"] = entries_sql(NUMBERED, "word", 3)
 ORACLE["top3_feasibility"] = f"""

@@ -85,19 +85,25 @@ def join_broadcast(spark, d):
     return table(spark, d, "customer").select("c_custkey", "c_nationkey").join(broadcast_if_small(nation), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name", "r_name")
 
 
-def _outer(how: str):
-    def run(spark, d):
-        c = table(spark, d, "customer").where("c_custkey % 3 <> 0").select("c_custkey", "c_mktsegment")
-        o = table(spark, d, "orders").where("o_custkey % 2 = 0").select("o_orderkey", "o_custkey")
-        return c.join(o, F.col("c_custkey") == F.col("o_custkey"), how)
+@query("SELECT d.doc_id, lang, toxic FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")
+def join_left_outer(spark, d):
+    """All documents, most of which have no label."""
+    docs, labels = table(spark, d, "documents").select("doc_id", "lang"), table(spark, d, "labels").select("doc_id", "toxic")
+    return docs.join(labels, "doc_id", "left_outer")
 
-    return run
 
+@query("SELECT p_partkey, p_brand, n FROM (SELECT l_partkey, count(*) AS n FROM lineitem WHERE l_returnflag = 'R' AND l_quantity > 45 GROUP BY 1) l RIGHT JOIN part ON l_partkey = p_partkey")
+def join_right_outer(spark, d):
+    """All parts, with the number of their large returned lines if there are any."""
+    lines = table(spark, d, "lineitem").where("l_returnflag = 'R' AND l_quantity > 45").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n"))
+    return lines.join(table(spark, d, "part").select("p_partkey", "p_brand"), F.col("l_partkey") == F.col("p_partkey"), "right_outer").select("p_partkey", "p_brand", "n")
 
-for _how, _word in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
-    QUERIES[f"join_{_how}_outer"] = _outer(f"{_how}_outer")
-    ORACLE[f"join_{_how}_outer"] = f"""SELECT c_custkey, c_mktsegment, o_orderkey, o_custkey FROM (SELECT * FROM customer WHERE c_custkey % 3 <> 0)
-      {_word} JOIN (SELECT * FROM orders WHERE o_custkey % 2 = 0) ON c_custkey = o_custkey"""
+
+@query("SELECT c_custkey, c_mktsegment, p_partkey, p_brand FROM customer FULL JOIN part ON c_custkey = p_partkey")
+def join_full_outer(spark, d):
+    """Two tables whose keys run differently far."""
+    customers, parts = table(spark, d, "customer").select("c_custkey", "c_mktsegment"), table(spark, d, "part").select("p_partkey", "p_brand")
+    return customers.join(parts, F.col("c_custkey") == F.col("p_partkey"), "full_outer")
 
 
 @query("SELECT doc_id, lang FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
@@ -232,11 +238,12 @@ def agg_cube(spark, d):
     return table(spark, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(F.max("l_tax").alias("tax"))
 
 
-@query("""SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'purchase') AS purchase FROM events
-  WHERE event_type IN ('click', 'purchase') GROUP BY 1""")
+TYPES = ("click", "error", "purchase", "signup", "view")
+
+
+@query(f"SELECT user_id, {', '.join(f"count(*) FILTER (WHERE event_type = '{t}') AS {t}" for t in TYPES)} FROM events GROUP BY 1")
 def agg_pivot(spark, d):
-    rows = table(spark, d, "events").where(F.col("event_type").isin("click", "purchase"))
-    return rows.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1))).na.fill(0)
+    return table(spark, d, "events").groupBy("user_id").pivot("event_type", list(TYPES)).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("SELECT n_nationkey, 'n_regionkey' AS name, n_regionkey AS v FROM nation UNION ALL SELECT n_nationkey, 'n_nationkey2', n_nationkey FROM nation")

@@ -15,16 +15,21 @@ ORACLE: dict[str, str] = {}
 
 
 def _trip(fmt: str):
+    """Nations and regions written to a format and read again with a stated schema."""
+
     def run(spark, d):
-        rows, path = table(spark, d, "nation"), f"{root(spark)}/{fmt}-{uuid.uuid4().hex}"
-        rows.write.format(fmt).option("header", "true").save(path)
-        return spark.read.format(fmt).schema(rows.schema).option("header", "true").load(path)
+        back = []
+        for name in ("nation", "region"):
+            rows, path = table(spark, d, name), f"{root(spark)}/{fmt}-{uuid.uuid4().hex}"
+            rows.write.format(fmt).option("header", "true").save(path)
+            back.append(spark.read.format(fmt).schema(rows.schema).option("header", "true").load(path))
+        return back[0].join(back[1], F.col("n_regionkey") == F.col("r_regionkey"), "full_outer")
 
     return run
 
 
 for _f in ("csv", "json", "orc"):
-    QUERIES[f"roundtrip_{_f}"], ORACLE[f"roundtrip_{_f}"] = _trip(_f), "SELECT * FROM nation"
+    QUERIES[f"roundtrip_{_f}"], ORACLE[f"roundtrip_{_f}"] = _trip(_f), "SELECT * FROM nation FULL JOIN region ON n_regionkey = r_regionkey"
 
 
 def partition_pruned(spark, d):

@@ -9,9 +9,10 @@ from pyspark.sql import functions as F
 
 from distagg.algebra.fuse import ddl_fields, fuse, typed
 from distagg.algebra.laws import check_laws
-from distagg.algebra.reducer import FusedAgg, R, classify, infer, reducer_from_sql
+from distagg.algebra.reducer import NATIVE, FusedAgg, R, classify, infer, reduce_native, reducer_from_sql, run_inferred
 from distagg.algebra.spec import AVG, COUNT, MEDIAN, ROUNDED_MEAN, SUM, BudgetExceeded, NotAssociative, NotSplittable, Shape, Spec, top_k
 from distagg.apps.page_rank import linked_pages, page_rank, part_supplier_edges, stored
+from distagg.apps.summaries import reached
 from distagg.apps.word_stats import STATS, numbered, word_reduction_table
 from distagg.measure.measures import Reduction, exact, exchanges, job_stages, noop, operators, ratios
 from distagg.optimizer.chooser import Cluster, History, Stats, adaptive_run, choose_strategy, gather, plan_partitions, should_insert_tree, signature, with_fallback
@@ -56,10 +57,52 @@ def test_fused_states_are_shared():
 
 
 def test_inference_rules():
-    assert infer([("map", str), ("order", "n", True), ("take", 3)])[1:3] == ("top_k", (3, "n", True))
-    assert infer([("distinct", "x"), ("finish", len)])[1] == "distinct_set"
-    assert infer([("filter", bool), ("agg", "sum", "x")])[1] == "sum"
-    assert infer([("order", "n", True)]) is None and infer([("order", "n", True), ("map", str), ("take", 3)]) is None
+    found = infer([("map", "m", "n"), ("order", "n", True), ("take", 3)])
+    assert (found.core, found.args, found.before) == ("top_k", (3, "n", True), [("map", "m", "n")])
+    assert infer([("distinct", "x"), ("finish", "k", "size(v)")]).core == "collect_set" and infer([("concat", "x")]).core == "collect_list"
+    assert infer([("filter", "x > 1"), ("agg", "sum", "x")]).core == "sum"
+    assert infer([("order", "n", True)]) is None and infer([("order", "n", True), ("map", "m", "n"), ("take", 3)]) is None
+
+
+def test_inferred_chains_run(spark):
+    df = spark.createDataFrame([("a", 3, 1), ("a", 5, 2), ("a", 5, 3), ("b", 1, 4)], "k string, n long, doc_id long")
+    got = lambda chain, **how: sorted(tuple(r) for r in run_inferred(df, ["k"], chain, **how).collect())
+    for s in STRATEGIES:
+        assert got([("order", "n", False), ("take", 2)], strategy=s) == [("a", 1, 3, 1), ("a", 2, 5, 2), ("b", 1, 1, 4)]
+    assert got([("filter", "n > 1"), ("map", "m", "n * 2"), ("agg", "sum", "m"), ("finish", "w", "v + 1")]) == [("a", 26, 27)]
+    assert got([("concat", "n")]) == [("a", [3, 5, 5]), ("b", [1])] and got([("distinct", "n")]) == [("a", [3, 5]), ("b", [1])]
+    assert got([("map", "m", "double(n)"), ("agg", "avg_pairs", "m")]) == [("a", 13 / 3), ("b", 1.0)]
+    with pytest.raises(NotSplittable):
+        run_inferred(df, ["k"], [("order", "n", True)])
+
+
+def test_all_built_in_states_merge_by_racks(spark):
+    df = spark.range(0, 500, 1, 5).select((F.col("id") % 3).alias("k"), (F.col("id") % 17).alias("x"), (F.col("id") * 7 % 23).alias("o"), (F.col("id") % 2 == 0).alias("b"))
+    args = {"count_if": ("b",), "bool_and": ("b",), "bool_or": ("b",), "max_by": ("x", "o"), "min_by": ("x", "o")}
+    tree = R.record(k=R.key("k"), **{n: R.agg(n, *args.get(n, ("x",))) for n in NATIVE})
+    two, three = ([r.asDict() for r in reduce_native(df, ["k"], tree, levels=n).orderBy("k").collect()] for n in (2, 3))
+    same = lambda a, b: a == pytest.approx(b) if isinstance(a, float) else a == b
+    for a, b in zip(two, three):
+        assert all(same(a[n], b[n]) for n in a if n != "approx_median"), (a, b)
+    plain = df.groupBy("k").agg(F.stddev_samp("x").alias("s"), F.var_pop("x").alias("v"), F.max("x").alias("m"), F.count_distinct("x").alias("d"), F.bit_xor("x").alias("xor")).orderBy("k").collect()
+    for a, p in zip(two, plain):
+        assert a["stddev_samp"] == pytest.approx(p["s"]) and a["var_pop"] == pytest.approx(p["v"]) and a["max"] == p["m"] and a["bit_xor"] == p["xor"]
+        assert a["theta_distinct"] == a["approx_distinct"] == a["distinct_set"] == p["d"] == 17 and abs(a["approx_median"] - 8) <= 1
+
+
+def test_traversal_leaves_what_was_reached(spark):
+    edges = spark.createDataFrame([("a", "b"), ("b", "a"), ("b", "c"), ("c", "d"), ("x", "y")], "src string, dst string")
+    start = spark.createDataFrame([("a",)], "node string")
+    found = lambda hops: {tuple(r) for r in reached(edges, start, hops).collect()}
+    assert found(1) == {("a", 0), ("b", 1)} and found(9) == {("a", 0), ("b", 1), ("c", 2), ("d", 3)}
+
+
+def test_long_rank_runs_are_cut(spark, sf):
+    pages = stored(linked_pages(part_supplier_edges(spark, sf)), int(spark.conf.get("spark.sql.shuffle.partitions")))
+    plain, cut = page_rank(pages, 5), page_rank(pages, 5, cut_every=2)
+    assert exchanges(cut) < exchanges(plain)
+    rounded = lambda df: df.select("name", F.round("rank", 6))
+    assert exact(rounded(plain), rounded(cut))
 
 
 def test_sql_reducer(spark):
