@@ -20,6 +20,13 @@ def exchanges(df: DataFrame) -> int:
     return len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange ", plan))
 
 
+def assert_exchanges(df: DataFrame, most: int) -> None:
+    """Fail where a plan shuffles more often than its partitioning allows it to."""
+    found = exchanges(df)
+    if found > most:
+        raise AssertionError(f"{found} exchanges, at most {most} expected")
+
+
 def operators(df: DataFrame) -> list[str]:
     """Names of the physical operators, from the top."""
     plan = df._jdf.queryExecution().executedPlan().toString()
@@ -65,6 +72,11 @@ def ratios(seconds: dict[str, float], against: dict[str, str]) -> dict[str, floa
     return {name: round(seconds[name] / seconds[base], 2) for name, base in against.items() if name in seconds and base in seconds}
 
 
+def iteration_scaling(one: float, several: float, iterations: int) -> float:
+    """Time of several iterations over as many times that of one; below 1 pays."""
+    return several / (iterations * one)
+
+
 def exact(a: DataFrame, b: DataFrame) -> bool:
     """Equal as bags of rows."""
     b = b.select(*a.columns)

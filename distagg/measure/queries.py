@@ -13,7 +13,7 @@ from distagg.algebra.laws import check_laws
 from distagg.algebra.spec import AVG, AVG_PAIRS, COUNT, MAX, MIN, ROUNDED_MEAN, SETS, SUM, Spec, top_k, variance
 from distagg.apps import page_rank, summaries, word_stats
 from distagg.apps.word_stats import NUMBERED, SQL, STATS, numbered, per_doc
-from distagg.measure.measures import exchanges, job_stages, noop
+from distagg.measure.measures import exchanges, iteration_scaling, job_stages, noop
 from distagg.optimizer.chooser import Cluster, adaptive_run, choose_strategy, gather
 from distagg.plans.aggregate import md5_slot
 from distagg.sources.scratch import materialise
@@ -185,7 +185,7 @@ def iteration_costs(spark, d):
     told = []
     for s in (None, *STRATEGIES):
         one, three = (job_stages(spark, lambda n=n, s=s: noop(page_rank.page_rank(pages, n, strategy=s)))[0] for n in (1, 3))
-        told.append((s or "native", one["tasks"], three["tasks"], one["shuffle_bytes"], three["shuffle_bytes"], round(three["seconds"] / (3 * one["seconds"]), 3)))
+        told.append((s or "native", one["tasks"], three["tasks"], one["shuffle_bytes"], three["shuffle_bytes"], round(iteration_scaling(one["seconds"], three["seconds"], 3), 3)))
     return spark.createDataFrame(told, "strategy string, tasks_one int, tasks_three int, bytes_one long, bytes_three long, time_ratio double")
 
 

@@ -138,6 +138,11 @@ def should_insert_tree(s: Stats, c: Cluster, strategy: str) -> bool:
     return c.racks > 1 and left > 1.5 and (c.rack_uplink < 0.5 or s.partitions > 64 * c.racks)
 
 
+def choose_shape(spec: Spec) -> Shape:
+    """The plan shape that the declared properties allow."""
+    return spec.shape
+
+
 def choose_interface(spec: Spec, strategy: str) -> Spec:
     """The style that a strategy reads, native if the aggregation has it."""
     return spec.as_accumulator() if strategy in ACCUMULATORS else spec.as_iterator()
@@ -145,16 +150,17 @@ def choose_interface(spec: Spec, strategy: str) -> Spec:
 
 def choose_strategy(s: Stats | None, spec: Spec, c: Cluster = Cluster()) -> Choice:
     """The cheapest strategy that the budget admits, or the standing preference."""
-    if spec.shape is Shape.ONE_PHASE:
-        return Choice(spec.shape, None, False, "no partial state: all rows of a key meet")
+    shape = choose_shape(spec)
+    if shape is Shape.ONE_PHASE:
+        return Choice(shape, None, False, "no partial state: all rows of a key meet")
     if s is None:
-        return Choice(spec.shape, PREFERENCE[0], False, "no statistics: the best single pick")
+        return Choice(shape, PREFERENCE[0], False, "no statistics: the best single pick")
     costs = {name: cost(name, s, c, spec) for name in STRATEGIES}
     best = min(PREFERENCE, key=lambda n: costs[n])
     if math.isinf(costs[best]):
         raise BudgetExceeded("no strategy stays within the budget")
-    tree = spec.shape is Shape.TREE and should_insert_tree(s, c, best)
-    return Choice(spec.shape, best, tree, f"least of {len(costs)} costs", costs)
+    tree = shape is Shape.TREE and should_insert_tree(s, c, best)
+    return Choice(shape, best, tree, f"least of {len(costs)} costs", costs)
 
 
 class History:
@@ -211,7 +217,8 @@ def adaptive_run(
     boundary behind the first stage the partial states are counted, and a merge
     by rack is put in if many are left for a key.
     """
-    if spec.shape is Shape.ONE_PHASE:
+    shape = choose_shape(spec)
+    if shape is Shape.ONE_PHASE:
         raise NotSplittable(spec.name)
     o = opts or StrategyOptions()
     if c.budget_rows is not None and o.kernel.budget_rows is None:
@@ -224,12 +231,12 @@ def adaptive_run(
     rows = df.observe(seen, F.count(F.lit(1)).alias("rows"))
     parts = materialise(first_stage(rows, keys, args, choose_interface(spec, strategy), strategy, o), "agg-partials")
     read, left = seen.get["rows"], parts.count()
-    tree = known[1] if known else spec.shape is Shape.TREE and left > 0 and should_merge_by_rack(parts, keys)
+    tree = known[1] if known else shape is Shape.TREE and left > 0 and should_merge_by_rack(parts, keys)
     result = merged(parts, df, keys, spec, strategy, tree, o)
     if history is not None:
         history.record(name, strategy, tree, time.perf_counter() - began)
     reason = "the best of earlier runs" if known else f"{read} rows became {left} states"
-    return result, Choice(spec.shape, strategy, tree, reason)
+    return result, Choice(shape, strategy, tree, reason)
 
 
 def plan_partitions(total_bytes: int, target: int = 256 << 20) -> int:

@@ -14,7 +14,7 @@ from distagg.algebra.spec import AVG, COUNT, MEDIAN, ROUNDED_MEAN, SUM, BudgetEx
 from distagg.apps.page_rank import linked_pages, page_rank, part_supplier_edges, stored
 from distagg.apps.summaries import reached
 from distagg.apps.word_stats import STATS, numbered, word_reduction_table
-from distagg.measure.measures import Reduction, exact, exchanges, job_stages, noop, operators, ratios
+from distagg.measure.measures import Reduction, assert_exchanges, exact, exchanges, job_stages, noop, operators, ratios
 from distagg.optimizer.chooser import Cluster, History, Stats, adaptive_run, choose_strategy, gather, plan_partitions, should_insert_tree, signature, with_fallback
 from distagg.plans import shapes
 from distagg.plans.aggregate import Options, StrategyOptions, aggregate_all, aggregate_by, aggregate_whole, first_stage, reduce_by
@@ -218,6 +218,9 @@ def test_rank_iterations_share_one_exchange_each(spark, sf):
         edges = part_supplier_edges(spark, sf)
         pages = stored(linked_pages(edges), n)
         assert exchanges(page_rank(pages, 3)) == 3
+        assert_exchanges(page_rank(pages, 3), 3)
+        with pytest.raises(AssertionError):
+            assert_exchanges(page_rank(pages, 3), 2)
         assert exchanges(page_rank(linked_pages(edges), 3, forget=True)) > 3
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
