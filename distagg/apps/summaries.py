@@ -226,7 +226,7 @@ def sql_grouped_map(spark, sf_dir):
     spark.udf.register("distagg_total", total)
     _lines(spark, sf_dir, "l_partkey", "l_extendedprice", "l_discount").createOrReplaceTempView("distagg_lines")
     mapped = "SELECT l_partkey % 100 AS k, distagg_net(l_extendedprice, l_discount) AS v FROM distagg_lines"
-    return spark.sql(f"SELECT k, round(distagg_total(v), 2) AS v FROM ({mapped}) GROUP BY k")
+    return spark.sql(f"SELECT k, round(distagg_total(v), 4) AS v FROM ({mapped}) GROUP BY k")
 
 
 AVERAGE = "SELECT l_suppkey, round(avg(l_linenumber), 10) AS v FROM lineitem GROUP BY l_suppkey"
@@ -259,6 +259,6 @@ ORACLE = dict.fromkeys(("avg_untyped", "avg_iterator_pair", "avg_accumulator_pai
     "holistic_native": f"SELECT a.l_suppkey, median(a.l_quantity) AS middle, any_value(m.l_quantity) AS usual FROM lineitem a JOIN (SELECT * FROM ({MODES}) WHERE nth = 1) m ON a.l_suppkey = m.l_suppkey GROUP BY 1",
     "two_level_only": "SELECT l_suppkey, round_even(avg(l_quantity), 0)::BIGINT AS v FROM lineitem GROUP BY 1",
     "ungrouped_average": "SELECT round(avg(l_quantity), 6) AS v FROM lineitem",
-    "sql_grouped_map": "SELECT l_partkey % 100 AS k, round(sum(l_extendedprice * (1 - l_discount)), 2) AS v FROM lineitem GROUP BY 1",
+    "sql_grouped_map": "SELECT l_partkey % 100 AS k, round(sum(l_extendedprice * (1 - l_discount)), 4) AS v FROM lineitem GROUP BY 1",
 }
 QUERIES = {name: globals()[name] for name in ORACLE}

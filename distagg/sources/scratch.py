@@ -35,11 +35,23 @@ def root(spark: SparkSession) -> str:
     return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
 
 
-def materialise(df: DataFrame, label: str = "part") -> DataFrame:
-    """Write ``df`` once and return a scan of what was written."""
+FILE_ROWS = 500_000
+
+
+def files_for(rows: int, least: int = 8) -> int:
+    """How many files a table that grows with so many rows is worth."""
+    return max(least, -(-rows // FILE_ROWS))
+
+
+def materialise(df: DataFrame, label: str = "part", files: int | None = None) -> DataFrame:
+    """Write ``df`` once and return a scan of what was written.
+
+    With ``files``, tasks read several shuffle partitions each, so that a small
+    table does not become as many files as there are partitions.
+    """
     spark = df.sparkSession
     path = f"{root(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df if files is None else df.coalesce(files)).write.parquet(path)
     _written.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
 
@@ -110,7 +122,9 @@ def met_in_parts(rows: DataFrame, heads: DataFrame, key: list[str], deal: str, e
     """
     salt = fresh(rows, "salt")
     many = rows.groupBy(*key).agg(F.ceil(F.count(F.lit(1)) / each).cast("int").alias("_parts")).where("_parts > 1")
-    many = broadcast_if_small(materialise(many, "many"))
+    # keys with that many rows are few: a file for some dozens of shuffle partitions
+    files = max(8, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")) // 100)
+    many = broadcast_if_small(materialise(many, "many", files))
     parts = F.coalesce("_parts", F.lit(1))
     dealt = rows.join(many, key, "left").withColumn(salt, F.pmod(F.xxhash64(deal), parts).cast("int")).drop("_parts")
     sent = heads.join(many, key, "left").withColumn(salt, F.explode(F.sequence(F.lit(0), parts - 1))).drop("_parts")
