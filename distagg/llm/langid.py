@@ -30,19 +30,32 @@ SIZE = 1 << BITS
 REJECT_SHARE = 0.005
 
 
+def _grams(part: np.ndarray) -> np.ndarray:
+    """Codes of the three-byte grams that begin at each byte; ``SIZE`` for those between words."""
+    # digits and marks count as space
+    part = np.where(((part >= 97) & (part <= 122)) | (part >= 128), part, 32).astype(np.uint32)
+    code = np.zeros(len(part), np.uint32)
+    if len(part) > 2:
+        code[:-2] = (part[:-2] * 65536 + part[1:-1] * 256 + part[2:]) * np.uint32(2654435761) >> np.uint32(32 - BITS)
+        code[:-2][(part[1:-1] == 32) & (part[:-2] == 32)] = SIZE
+    return code
+
+
 def gram_counts(column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
-    """First text number and count matrix of some texts at a time."""
+    """First text number and count matrix of some texts at a time; a long text is counted piece by piece."""
     data, offsets = textvec.flat(column)
     for lo, hi in textvec.slices(offsets, 1 << 19):
         for at in range(lo, hi, 128):
             to = min(hi, at + 128)
-            part, ends = textvec.lower_ascii(data[offsets[at] : offsets[to]]), offsets[at : to + 1] - offsets[at]
-            # digits and marks count as space
-            part = np.where(((part >= 97) & (part <= 122)) | (part >= 128), part, 32).astype(np.uint32)
-            code = np.zeros(len(part), np.uint32)
-            if len(part) > 2:
-                code[:-2] = (part[:-2] * 65536 + part[1:-1] * 256 + part[2:]) * np.uint32(2654435761) >> np.uint32(32 - BITS)
-                code[:-2][(part[1:-1] == 32) & (part[:-2] == 32)] = SIZE
+            part, ends = data[offsets[at] : offsets[to]], offsets[at : to + 1] - offsets[at]
+            if len(part) > textvec.SLICE and to - at == 1:
+                counts = np.zeros(SIZE, np.int64)
+                for first in range(0, len(part) - 2, textvec.SLICE):  # pieces share two bytes
+                    code = _grams(textvec.lower_ascii(part[first : first + textvec.SLICE + 2]))[:-2]
+                    counts += np.bincount(code[code < SIZE], minlength=SIZE)
+                yield at, counts[None, :]
+                continue
+            code = _grams(textvec.lower_ascii(part))
             text = np.repeat(np.arange(to - at), np.diff(ends))
             live = np.arange(len(part)) + 2 < ends[1:][text]
             live &= code < SIZE

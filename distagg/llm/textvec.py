@@ -5,14 +5,15 @@ the hash of any byte range is one subtraction and one product with the inverse
 power of its start.  Hashes go through a finaliser that also takes the length.
 No Python object is made per word.  A column is worked through in slices of
 about ``SLICE`` bytes, each of whole texts, which bounds the memory used; one
-text longer than that is a slice of its own.
+text longer than that is a slice of its own, and is then worked through in blocks
+of that size, so that what is held beside its bytes grows with its words only.
 """
 
 from __future__ import annotations
 
 import ctypes
 import gc
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -71,7 +72,11 @@ def slices(offsets: np.ndarray, most: int = SLICE) -> Iterator[tuple[int, int]]:
 
 def lower_ascii(data: np.ndarray) -> np.ndarray:
     """A-Z to a-z, all other bytes as they are."""
-    return data + (((data >= 65) & (data <= 90)).astype(np.uint8) << 5)
+    out = data.copy()
+    for lo in range(0, len(out), SLICE):
+        part = out[lo : lo + SLICE]
+        part += ((part >= 65) & (part <= 90)).astype(np.uint8) << 5
+    return out
 
 
 def portions(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
@@ -106,32 +111,72 @@ class Ranges:
     """Hashes of byte ranges of one slice."""
 
     def __init__(self, data: np.ndarray):
-        up, self.down = powers(len(data))
-        self.sums = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=self.sums[1:])
+        self.data = data
+        self.whole = len(data) <= 2 * SLICE
+        if self.whole:
+            up, self.down = powers(len(data))
+            self.sums = np.zeros(len(data) + 1, np.uint64)
+            np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)], out=self.sums[1:])
 
     def hash(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        if not self.whole:
+            return self._by_blocks(start, end)
         h = (self.sums[end] - self.sums[start]) * self.down[start]
         return finalise(h + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
-
-def spans(wanted: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Runs of True bytes, cut at texts: starts, ends, and first run of each text."""
-    if not len(wanted):
+    def _by_blocks(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """The hash of a range does not depend on its place, so neighbours are hashed within their block."""
+        if (start[1:] < start[:-1]).any():
+            order = np.argsort(start, kind="stable")
+            out = np.empty(len(start), np.uint64)
+            out[order] = self._by_blocks(start[order], end[order])
+            return out
+        out, k = np.empty(len(start), np.uint64), 0
+        while k < len(start):
+            lo = int(start[k])
+            to = max(k + 1, int(np.searchsorted(start, lo + SLICE // 2)))
+            inside = end[k:to] <= lo + SLICE
+            block = Ranges(self.data[lo : lo + SLICE])
+            out[k:to][inside] = block.hash(start[k:to][inside] - lo, end[k:to][inside] - lo)
+            for i in (np.flatnonzero(~inside) + k).tolist():
+                out[i] = self._long(int(start[i]), int(end[i]))
+            k = to
+        return out
+
+    def _long(self, start: int, end: int) -> np.uint64:
+        """The hash of one range that is longer than a block, or sticks out of its block."""
+        up, _ = powers(SLICE)
+        total = 0
+        for lo in range(start, end, SLICE):
+            part = self.data[lo : min(end, lo + SLICE)].astype(np.uint64) + np.uint64(1)
+            total += pow(_P, lo - start, 1 << 64) * int((part * up[: len(part)]).sum(dtype=np.uint64))
+        h = np.array([(total + (end - start) * 0xD6E8FEB86659FD93) & (2**64 - 1)], np.uint64)
+        return finalise(h)[0]
+
+
+def spans(data: np.ndarray, offsets: np.ndarray, wanted: Callable[[np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Runs of wanted bytes, cut at texts: starts, ends, and first run of each text."""
+    if not len(data):
         return np.empty(0, np.int64), np.empty(0, np.int64), np.zeros(len(offsets), np.int64)
-    inner = offsets[(offsets > 0) & (offsets < len(wanted))]
-    begins, finishes = wanted.copy(), wanted.copy()
-    begins[1:] &= ~wanted[:-1]
-    finishes[:-1] &= ~wanted[1:]
-    begins[inner] = wanted[inner]
-    finishes[inner - 1] = wanted[inner - 1]
-    starts = np.flatnonzero(begins)
-    return starts, np.flatnonzero(finishes) + 1, np.searchsorted(starts, offsets)
+    inner = offsets[(offsets > 0) & (offsets < len(data))]
+    starts, stops, last = [], [], False
+    for lo in range(0, len(data), SLICE):
+        here = wanted(data[lo : lo + SLICE])
+        before = np.append(last, here[:-1])
+        first = np.zeros(len(here), bool)
+        first[inner[np.searchsorted(inner, lo) : np.searchsorted(inner, lo + len(here))] - lo] = True
+        starts.append(np.flatnonzero(here & (~before | first)) + lo)
+        stops.append(np.flatnonzero(before & (~here | first)) + lo)
+        last = bool(here[-1])
+    if last:
+        stops.append(np.array([len(data)]))
+    starts = np.concatenate(starts)
+    return starts, np.concatenate(stops), np.searchsorted(starts, offsets)
 
 
 def word_spans(data: np.ndarray, offsets: np.ndarray):
     """Words are runs of anything but space and tab to carriage return."""
-    return spans(~((data == 32) | ((data >= 9) & (data <= 13))), offsets)
+    return spans(data, offsets, lambda d: ~((d == 32) | ((d >= 9) & (d <= 13))))
 
 
 def grams(values: np.ndarray, k: int) -> np.ndarray:

@@ -49,8 +49,7 @@ def features(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     data, offsets = textvec.flat(column)
     for lo, hi in textvec.slices(offsets):
         part, ends = textvec.lower_ascii(data[offsets[lo] : offsets[hi]]), offsets[lo : hi + 1] - offsets[lo]
-        letter = ((part >= 97) & (part <= 122)) | (part >= 128)
-        starts, stops, first = textvec.spans(letter, ends)
+        starts, stops, first = textvec.spans(part, ends, lambda d: ((d >= 97) & (d <= 122)) | (d >= 128))
         text = np.repeat(np.arange(lo, hi), np.diff(first))
         ranges = textvec.Ranges(part)
         long = stops - starts > BEGINNING
