@@ -10,8 +10,9 @@ pair leaves its task except the k best, and every candidate is scored.
 
 Defined cases: vectors that are null or hold a null or non-finite component
 take no part; terms that one side lacks weigh nothing; equal scores go to the
-smaller id; a row never finds its own id; empty tables give an empty result;
-extra columns are not read.
+smaller id; a row never finds its own id; rows that share an id are candidates
+each by itself and, as queries, answered together: the k best pairs of any of them;
+empty tables give an empty result; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-GROUP, BLOCK, AT_ONCE = 32_768, 8_192, 32
+GROUP, BLOCK, AT_ONCE = 32_768, 32_768, 32
 
 
 def _weights(column: pa.ChunkedArray) -> list[np.ndarray]:

@@ -7,9 +7,10 @@ they share a cell, and with it the number of tables for the wanted recall.  The
 number of cells in a key follows from the size of the largest label.
 
 Rows of one key meet in a task, where cosines are computed in double precision.
-A pair is counted in the first table in which it meets and never sent anywhere:
-a task returns, for a row, how many rows it links with and the smallest row of
-its local component.  A key with more than ``BLOCK`` rows is cut into blocks
+A pair is counted in the first table in which it meets and never sent anywhere; a
+task finds the cells of linked vectors in the tables before its own by itself, so a
+vector is sent once a table and nothing else with it.  A task returns, for a row,
+how many rows it links with and the smallest row of its local component.  A key with more than ``BLOCK`` rows is cut into blocks
 and each pair of blocks is a task of its own.  Equal vectors are one vector with
 a number of copies.
 
@@ -21,6 +22,7 @@ empty table gives an empty result; extra columns are not read.
 
 from __future__ import annotations
 
+import functools
 import math
 from collections.abc import Iterator
 
@@ -38,6 +40,7 @@ from distagg.sources.scratch import materialise
 BLOCK = 1024
 CELL = 1.0
 CROWD = 32
+FINE, WAY = float(1 << 20), float(1 << 12)
 
 
 def shared_cell(distance: float, width: float = CELL) -> float:
@@ -66,16 +69,46 @@ def _unit(values: np.ndarray) -> np.ndarray:
     return values / np.sqrt((values * values).sum(axis=1, keepdims=True))
 
 
+@functools.lru_cache(maxsize=4)
+def _ways(size: int, cells: int, tables: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """Directions as whole numbers, and shifts, of all cells of all tables."""
+    rng = np.random.default_rng(seed + size)
+    return np.rint(rng.standard_normal((size, cells * tables)) * WAY), rng.random(cells * tables) * CELL
+
+
+def _cuts(unit: np.ndarray, cells: int, tables: int, seed: int, upto: int) -> np.ndarray:
+    """The cells of vectors in the first ``upto`` tables.
+
+    Vectors and directions are whole numbers, so projections are exact and a
+    vector has the same cells in whatever company they are computed.
+    """
+    ways, shift = _ways(unit.shape[1], cells, tables, seed)
+    wide = np.rint(unit * FINE) @ ways[:, : cells * upto]
+    return np.floor((wide / (FINE * WAY) + shift[: cells * upto]) / CELL).astype(np.int64)
+
+
 def _keys(unit: np.ndarray, label: np.ndarray, cells: int, tables: int, seed: int) -> np.ndarray:
-    rng = np.random.default_rng(seed + unit.shape[1])
-    ways = rng.standard_normal((unit.shape[1], cells * tables))
-    cut = np.floor((unit @ ways + rng.random(cells * tables) * CELL) / CELL).astype(np.int64)
+    cut = _cuts(unit, cells, tables, seed, tables)
     h = finalise(label.astype(np.uint64) + np.uint64(unit.shape[1] << 40))[:, None] + np.arange(tables, dtype=np.uint64)
     for c in range(cells):
         h = finalise(h * np.uint64(0x9E3779B97F4A7C15) + cut[:, c::cells].astype(np.uint64))
     return h.astype(np.int64)
 
 
+def _met_before(unit: np.ndarray, i: np.ndarray, j: np.ndarray, cells: int, tables: int, seed: int, nth: int) -> np.ndarray:
+    """Which pairs share a cell of a table before the nth."""
+    met = np.zeros(len(i), bool)
+    if nth and len(i):
+        rows, place = np.unique(np.concatenate([i, j]), return_inverse=True)
+        own = _cuts(unit[rows], cells, tables, seed, nth).reshape(len(rows), nth, cells)
+        a, b = place[: len(i)], place[len(i) :]
+        step = max(1, (1 << 22) // (nth * cells))
+        for lo in range(0, len(i), step):
+            cut = slice(lo, lo + step)
+            met[cut] = (own[a[cut]] == own[b[cut]]).all(axis=2).any(axis=1)
+    return met
+
+
 def _hashed(cells: int, tables: int, seed: int, slim: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -93,20 +126,19 @@ def _hashed(cells: int, tables: int, seed: int, slim: bool):
                         continue
                     every = np.repeat(np.arange(len(keys)), tables)
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(keys.ravel()), pa.array(np.tile(np.arange(tables, dtype=np.int32), len(keys))), part.column("id").take(pa.array(every)), part.column("copies").take(pa.array(every)), binary_rows(vector[every]), binary_rows(keys[every])],
-                        ["key", "nth", "id", "copies", "vector", "keys"],
+                        [pa.array(keys.ravel()), pa.array(np.tile(np.arange(tables, dtype=np.int32), len(keys))), part.column("id").take(pa.array(every)), part.column("copies").take(pa.array(every)), binary_rows(vector[every])],
+                        ["key", "nth", "id", "copies", "vector"],
                     )
 
     return textvec.lean(run)
 
 
-def _linked(threshold: float, kind: str):
+def _linked(threshold: float, kind: str, cells: int, tables: int, seed: int):
     dtype = np.float32 if kind == "float" else np.float64
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table, edges in groups(batches, ["key", "part"]):
             col = {n: table.column(n).to_numpy() for n in ("nth", "id", "copies", "block", "part")}
-            keys = matrix(table.column("keys"), np.int64)
             found: list[list[np.ndarray]] = []
             for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
                 if hi - lo < 2:
@@ -115,7 +147,7 @@ def _linked(threshold: float, kind: str):
                 if sizes[0] != sizes[1]:
                     continue
                 unit = _unit(matrix(table.column("vector").slice(lo, hi - lo), dtype))
-                ids, block, own, nth = col["id"][lo:hi], col["block"][lo:hi], keys[lo:hi], int(col["nth"][lo])
+                ids, block, nth = col["id"][lo:hi], col["block"][lo:hi], int(col["nth"][lo])
                 n = hi - lo
                 label, count = np.arange(n), np.zeros(n, np.int64)
                 pairs = []
@@ -129,7 +161,7 @@ def _linked(threshold: float, kind: str):
                     if not len(i):
                         continue
                     pairs.append((i, j))
-                    new = ~(own[i, :nth] == own[j, :nth]).any(axis=1)
+                    new = ~_met_before(unit, i, j, cells, tables, seed, nth)
                     np.add.at(count, i[new], col["copies"][lo:hi][j[new]])
                     np.add.at(count, j[new], col["copies"][lo:hi][i[new]])
                 if not pairs:
@@ -171,10 +203,10 @@ def near_duplicates(vectors: DataFrame, *, threshold: float = 0.98, recall: floa
     cells, tables = shape(most, threshold, recall)
     slim = classes.mapInArrow(_hashed(cells, tables, seed, True), "key long").groupBy("key").count()
     crowded = materialise(slim.where(F.col("count") > 2 * BLOCK), "vec-crowded")
-    hashed = classes.mapInArrow(_hashed(cells, tables, seed, False), "key long, nth int, id long, copies long, vector binary, keys binary")
+    hashed = classes.mapInArrow(_hashed(cells, tables, seed, False), "key long, nth int, id long, copies long, vector binary")
     hashed = in_blocks(hashed, crowded, "key", "id", BLOCK)
-    met = hashed.repartition("key", "part").sortWithinPartitions("key", "part").select("key", "part", "nth", "id", "copies", "block", "vector", "keys")
-    found = materialise(met.mapInArrow(_linked(threshold, kind), "id long, links long, least long"), "vec-found")
+    met = hashed.repartition("key", "part").sortWithinPartitions("key", "part").select("key", "part", "nth", "id", "copies", "block", "vector")
+    found = materialise(met.mapInArrow(_linked(threshold, kind, cells, tables, seed), "id long, links long, least long"), "vec-found")
     parts = components(found.select(F.col("id").alias("a"), F.col("least").alias("b")))
     counted = found.groupBy("id").agg(F.sum("links").alias("links"))
     copied = classes.where("copies > 1")
