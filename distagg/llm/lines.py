@@ -160,3 +160,24 @@ def dedup_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     joined = docs.join(broadcast_if_small(cuts), F.col(doc_id) == F.col(cid), "left").drop(cid)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + f", `{out}` long"
     return joined.mapInArrow(_without(text, cut, out), schema), out
+
+
+ORACLE = r"""
+WITH t AS (SELECT doc_id, text, string_split(text, chr(10)) AS ls FROM documents WHERE text IS NOT NULL),
+l AS (SELECT doc_id, unnest(ls) AS line, unnest(range(len(ls))) AS i FROM t),
+p AS (SELECT *, sum(strlen(line) + 1) OVER (PARTITION BY doc_id ORDER BY i) - 1 AS stop FROM l),
+b AS (SELECT *, stop - strlen(line) AS start FROM p),
+near AS (  -- a line is a byte at least with its end, so a smallest chunk has 25 lines at most
+  SELECT a.doc_id, a.i AS head, z.i AS tail FROM b a JOIN b z ON a.doc_id = z.doc_id AND z.i > a.i AND z.i <= a.i + 25 AND z.stop - a.start >= 24),
+chunk AS (
+  SELECT doc_id, head, min(tail) AS tail FROM near GROUP BY doc_id, head
+  UNION SELECT doc_id, max(head), tail FROM near GROUP BY doc_id, tail),
+body AS (SELECT doc_id, head, tail - head + 1 AS lines, string_agg(line, chr(10) ORDER BY i) AS body
+  FROM chunk JOIN l USING (doc_id) WHERE i BETWEEN head AND tail GROUP BY ALL),
+met AS (SELECT *, first_value(doc_id) OVER w AS first_id, first_value(head) OVER w AS first_line FROM body WINDOW w AS (PARTITION BY body ORDER BY doc_id, head)),
+gone AS (SELECT DISTINCT doc_id, unnest(range(head, head + lines)) AS i FROM met WHERE doc_id <> first_id OR head >= first_line + lines),
+kept AS (SELECT doc_id, string_agg(line, chr(10) ORDER BY i) AS text FROM l ANTI JOIN gone USING (doc_id, i) GROUP BY doc_id),
+n AS (SELECT doc_id, count(*) AS n FROM gone GROUP BY doc_id)
+SELECT d.doc_id, CASE WHEN n IS NULL THEN d.text ELSE coalesce(kept.text, '') END AS text, coalesce(n, 0)::BIGINT AS removed_lines
+FROM documents d LEFT JOIN n USING (doc_id) LEFT JOIN kept USING (doc_id)
+"""

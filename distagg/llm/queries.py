@@ -58,4 +58,7 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op2_embedding_near_dedup": vectors.ORACLE, "op6_mix_sources": mixing.ORACLE, "op8_exact_top_k": search.ORACLE}
+    return {
+        "op1_line_dedup": lines.ORACLE, "op2_embedding_near_dedup": vectors.ORACLE, "op5_suffix_dedup": suffixes.ORACLE,
+        "op6_mix_sources": mixing.ORACLE, "op8_exact_top_k": search.ORACLE, "op10_ngram_jaccard_join": shingles.ORACLE,
+    }

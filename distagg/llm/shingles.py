@@ -9,23 +9,31 @@ Light sets that a heavy one may still reach stand in both.  The size at which
 light becomes heavy is where counted subsets cost as much as counted list
 entries, from the sizes and list lengths of all documents.
 
-The order puts shingles that are frequent last, so passages that many documents
-share stand outside most prefixes.  Frequencies are counted over all documents:
+The order puts shingles that are frequent last, the most frequent at the very end,
+so passages that many documents share stand outside most prefixes.  Frequencies are counted over all documents:
 each task counts its own repeated shingles and the counts are added up.  The
 order changes what is read, never what is found.
 
 Lists are read twice.  First each list is chained: neighbours by size are
 checked, and what is confirmed forms components.  Then only pairs of one list
 in different components are left to check; lists inside a component are done.
-Of those, a member's likeliest partners go first, and components are formed
-again, before all that are left are tried.  So a large group of near copies
+Of those, a set's likeliest partners in two of its lists go first, and components
+are formed again, before all that are left are tried.  So a large group of near copies
 costs a few pairs a member, not its square, and no link that would join two
 components is lost.
 
+No task gathers a long list: entries of shingles in over ``LONG`` documents are
+dealt by set into parts, each chained by itself, and what that leaves apart the
+second reading joins; there, long lists are dealt into blocks of which each pair
+meets once, and lists with a member in common go to one task only up to ``DEALT``
+rows.  Sets are compared in pairs of blocks.
+
 Defined cases: null or empty text has no shingles and links with nothing; fewer
-words than n make one shingle of all words; repeated rows are in one class; an
-empty table gives an empty result; extra columns are not read.  Shingles and
-classes are 64-bit hashes; confirmed pairs compare whole sets of them.
+words than n make one shingle of all words; repeated rows are in one class; rows
+with a null id link with nothing and have a null component; rows that share an id
+are compared each by its own text; an empty table gives an empty result; extra
+columns are not read.  Shingles and classes are 64-bit hashes; confirmed pairs
+compare whole sets of them.
 """
 
 from __future__ import annotations
@@ -42,11 +50,12 @@ from distagg.llm import textvec
 from distagg.llm.components import components
 from distagg.llm.streams import groups, in_blocks
 from distagg.llm.textvec import finalise
-from distagg.sources.scratch import broadcast_if_small, materialise
+from distagg.sources.scratch import broadcast_if_small, files_for, materialise
 
 WORDS, PERCENT = 4, 85
 FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 64
-PARTNERS = (8, None)
+FREQUENT, LONG, DEALT = 2_000_000, 20_000, 512
+PARTNERS = 8
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
@@ -133,11 +142,20 @@ def _sized(n: int):
     return textvec.lean(run)
 
 
+def parts_of(shingles: np.ndarray, crowded: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """Into how many parts the list of each shingle is dealt."""
+    names, parts = crowded
+    if not len(names):
+        return np.ones(len(shingles), np.int64)
+    at = np.minimum(np.searchsorted(names, shingles), len(names) - 1)
+    return np.where(names[at] == shingles, parts[at], 1)
+
+
 def _lists(n: int, percent: int, frequent, limit: int):
-    """Entries of inverted lists and of subset lists: list, key, n."""
+    """Entries of inverted lists and of subset lists: list, part, key, n."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hot = np.asarray(frequent.value)
+        hot, times, crowded = frequent.value
         done: set[int] = set()
         for batch in textvec.portions(batches):
             for lo in range(0, batch.num_rows, 512):
@@ -153,22 +171,25 @@ def _lists(n: int, percent: int, frequent, limit: int):
                     if len(hot):
                         at = np.minimum(np.searchsorted(hot, s), len(hot) - 1)
                         late = hot[at] == s
-                        s = np.concatenate([s[~late], s[late]])
-                    entries = []
+                        s = np.concatenate([s[~late], s[late][np.argsort(times[at[late]], kind="stable")]])
+                    entries, parts = [], []
                     if size <= limit:
                         p = s[: size - least + 2]
                         i, j = np.array(list(combinations(range(len(p)), 2))).T
                         low, high = np.minimum(p[i], p[j]), np.maximum(p[i], p[j])
                         entries.append(finalise(low * U(3) + finalise(high)))
+                        one = parts_of(p, crowded)
+                        parts.append(np.minimum(one[i], one[j]))
                     if size > limit * percent // 100:
                         entries.append(s[: size - least + 1])
-                    entries = np.concatenate(entries)
-                    out.append((entries, np.full(len(entries), key), np.full(len(entries), size, np.int32)))
+                        parts.append(parts_of(entries[-1], crowded))
+                    entries, parts = np.concatenate(entries), np.concatenate(parts)
+                    out.append((entries, np.where(parts > 1, key % parts, -1).astype(np.int32), np.full(len(entries), key), np.full(len(entries), size, np.int32)))
                 if len(done) > 200_000:
                     done.clear()
                 if out:
-                    e, k, m = (np.concatenate(c) for c in zip(*out))
-                    yield pa.RecordBatch.from_arrays([pa.array(e.view(np.int64)), pa.array(k), pa.array(m)], ["list", "key", "n"])
+                    e, t, k, m = (np.concatenate(c) for c in zip(*out))
+                    yield pa.RecordBatch.from_arrays([pa.array(e.view(np.int64)), pa.array(t), pa.array(k), pa.array(m)], ["list", "part", "key", "n"])
 
     return textvec.lean(run)
 
@@ -177,28 +198,35 @@ def _chained(percent: int):
     """Chain links of each list, and the members of lists of three or more.
 
     Rows with ``list`` hold members and their sizes, a long list in several
-    rows; rows without it a link.  Lists with the same members have one name.
+    rows; rows without it a link.  Lists with the same members have one name,
+    unless they are dealt into parts.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         linked = np.empty((0, 2), np.int64)
         told: set[int] = set()
-        for table, edges in groups(batches, ["list"]):
-            key, size = table.column("key").to_numpy(), table.column("n").to_numpy()
-            lone = np.diff(edges) < 2  # most lists
+        for table, edges in groups(batches, ["list", "part"]):
+            key, size, lists, part = (table.column(c).to_numpy() for c in ("key", "n", "list", "part"))
+            lone = np.diff(edges) < 2 - (part[edges[:-1]] >= 0)  # most lists
             links, rows = [], []
             for lo, hi in zip(edges[:-1][~lone].tolist(), edges[1:][~lone].tolist()):
                 k, first = np.unique(key[lo:hi], return_index=True)
-                if len(k) < 2:
-                    continue
                 m = size[lo:hi][first].astype(np.int64)
-                if len(k) > 2:
-                    mark = set_key(k.view(U))
-                    if mark in told:
+                if part[lo] >= 0:
+                    mark, base = int(lists[lo]), int(part[lo]) << 12
+                elif len(k) < 2:
+                    continue
+                else:
+                    mark, base = set_key(k.view(U)), 0
+                    if len(k) == 2:
+                        mark = None
+                    elif mark in told:
                         continue
-                    told.add(mark)
+                    else:
+                        told.add(mark)
+                if mark is not None:
                     for nth in range(0, len(k), MEMBERS):
-                        rows.append((mark, nth, k[nth : nth + MEMBERS], m[nth : nth + MEMBERS]))
+                        rows.append((mark, base + nth // MEMBERS, k[nth : nth + MEMBERS], m[nth : nth + MEMBERS]))
                 order = np.lexsort((k, m))
                 k, m = k[order], m[order]
                 near = m[:-1] * 100 >= m[1:] * percent
@@ -232,11 +260,26 @@ def folded(sketches: list[bytes], parts: int) -> np.ndarray:
     return np.minimum(np.array(rows), 255).astype(np.int16).reshape(len(sketches), parts)
 
 
+def earlier(lists, name: int) -> np.ndarray | None:
+    """Which lists before the one named each member stands in, as bits; None where that is not told."""
+    lists = lists.combine_chunks()
+    values = lists.flatten().to_numpy(zero_copy_only=False)
+    row = np.repeat(np.arange(len(lists)), lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
+    row, values = row[values < name], values[values < name]
+    if not len(values):
+        return None
+    names, place = np.unique(values, return_inverse=True)
+    bits = np.zeros((len(lists), len(names)), bool)
+    bits[row, place] = True
+    return np.packbits(bits, axis=1)
+
+
 def _untried(percent: int, most: int | None):
     """Pairs of a list in different components that sizes and sketches allow.
 
     Sets near enough in size have sketches of the same or double width, so a
-    narrow sketch meets its own kind and the next wider one.
+    narrow sketch meets its own kind and the next wider one.  Where members come
+    with ``lists``, a pair is told in the first list that has both.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -247,6 +290,7 @@ def _untried(percent: int, most: int | None):
             for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
                 if comp[lo:hi].min() == comp[lo:hi].max():
                     continue
+                before = earlier(table.column("lists").slice(lo, hi - lo), table.column("list")[lo].as_py())
                 sketches = table.column("sketch").slice(lo, hi - lo).to_pylist()
                 width = np.array([len(v) for v in sketches])
                 for w in np.unique(width).tolist():
@@ -255,15 +299,15 @@ def _untried(percent: int, most: int | None):
                     x = y[np.isin(wide, narrow)]
                     rows = max(1, (1 << 22) // (len(wide) * w))
                     for at in range(0, len(narrow), rows):
-                        i, j = narrow[at : at + rows, None], wide[None, :]
-                        fit = ((width[j] > w) | (i < j)) & (comp[lo + i] != comp[lo + j])
+                        x_at, y_at = narrow[at : at + rows, None], wide[None, :]
+                        fit = ((width[y_at] > w) | (x_at < y_at)) & (comp[lo + x_at] != comp[lo + y_at])
                         if part[lo] % 2:
-                            fit &= block[lo + i] != block[lo + j]
-                        a, b = size[lo + i], size[lo + j]
+                            fit &= block[lo + x_at] != block[lo + y_at]
+                        a, b = size[lo + x_at], size[lo + y_at]
                         fit &= np.minimum(a, b) * 100 >= np.maximum(a, b) * percent
                         r, c = np.nonzero(fit)
-                        for q in range(0, len(r), rows * 64):
-                            rr, cc = r[q : q + rows * 64], c[q : q + rows * 64]
+                        for first in range(0, len(r), rows * 64):
+                            rr, cc = r[first : first + rows * 64], c[first : first + rows * 64]
                             apart = np.abs(x[at + rr] - y[cc]).sum(axis=1, dtype=np.int64)
                             both = size[lo + narrow[at + rr]] + size[lo + wide[cc]]
                             ok = np.flatnonzero(100 * (both - apart) >= percent * (both + apart))
@@ -271,7 +315,14 @@ def _untried(percent: int, most: int | None):
                                 ok = ok[np.lexsort((apart[ok] / both[ok], rr[ok]))]
                                 nth = np.arange(len(ok)) - np.searchsorted(rr[ok], rr[ok])
                                 ok = ok[nth < most]
-                            found.append((key[lo + narrow[at + rr[ok]]], key[lo + wide[cc[ok]]]))
+                            i, j = narrow[at + rr[ok]], wide[cc[ok]]
+                            if before is not None:
+                                new = np.ones(len(i), bool)
+                                for q in range(0, len(i), 10_000):
+                                    cut = slice(q, q + 10_000)
+                                    new[cut] = ~(before[i[cut]] & before[j[cut]]).any(axis=1)
+                                i, j = i[new], j[new]
+                            found.append((key[lo + i], key[lo + j]))
             if found:
                 a, b = (np.concatenate(v) for v in zip(*found))
                 told = np.unique(np.concatenate([told, np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)]), axis=0)
@@ -285,10 +336,14 @@ def _untried(percent: int, most: int | None):
 
 
 def _sets(n: int):
+    """Keys with their sets; rows that share the id but not the set are left out."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textvec.portions(batches, 256):
-            sets = pa.array([s.tobytes() for s in shingle_sets(batch.column("text"), n)], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column("key"), sets], ["key", "shingles"])
+            made = [(k, s.tobytes()) for k, s in zip(batch.column("key").to_pylist(), shingle_sets(batch.column("text"), n)) if set_key(s) == k]
+            if made:
+                keys, sets = zip(*made)
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(sets, pa.binary())], ["key", "shingles"])
 
     return textvec.lean(run)
 
@@ -303,7 +358,7 @@ def _allowed(percent: int):
     return textvec.lean(run)
 
 
-def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int, *, sketched: bool = False) -> DataFrame:
+def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataFrame, n: int, percent: int, files: int, *, sketched: bool = False) -> DataFrame:
     """Those of the pairs (a, b) of classes whose sets are near enough.
 
     Sketches rule out most pairs that only share a passage; whole sets are made
@@ -315,12 +370,11 @@ def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataF
         return classes.join(keys, F.col("key") == F.col("k"), "left_semi").select("key", "rep")
 
     if not sketched:
-        slim = sized.select("doc_id", "n", "sketch")
-        small = materialise(ends(pairs).join(slim, F.col("doc_id") == F.col("rep")).select("key", "n", "sketch").dropDuplicates(["key"]), "jac-sketches")
+        small = materialise(_sketches(ends(pairs), sized), "jac-sketches", files)
         sa, sb = (small.select(F.col("key").alias(f"k{x}"), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}")) for x in "ab")
         met = pairs.join(sa, F.col("a") == F.col("ka")).join(sb, F.col("b") == F.col("kb"))
-        pairs = materialise(met.mapInArrow(_allowed(percent), "a long, b long"), "jac-allowed")
-    wanted = materialise(ends(pairs), "jac-ends")
+        pairs = materialise(met.mapInArrow(_allowed(percent), "a long, b long"), "jac-allowed", files)
+    wanted = materialise(ends(pairs), "jac-ends", files)
     texts = docs.join(broadcast_if_small(wanted, 500_000), F.col("doc_id") == F.col("rep"))
     sets = texts.select("key", "text").mapInArrow(_sets(n), "key long, shingles binary")
     # a set goes once to each pair of blocks it has pairs in, however many those are
@@ -332,6 +386,13 @@ def _confirm(pairs: DataFrame, docs: DataFrame, sized: DataFrame, classes: DataF
     return dealt.groupBy("g").cogroup(sent.groupBy("h")).applyInArrow(_near(percent), "a long, b long")
 
 
+def _sketches(keys: DataFrame, sized: DataFrame) -> DataFrame:
+    """key, n and sketch of classes given with their representatives."""
+    slim = sized.select("doc_id", F.col("key").alias("_key"), "n", "sketch")
+    met = keys.join(slim, (F.col("doc_id") == F.col("rep")) & (F.col("key") == F.col("_key")))
+    return met.select("key", "n", "sketch").dropDuplicates(["key"])
+
+
 def _near(percent: int):
     def run(pairs: pa.Table, sets: pa.Table) -> pa.Table:
         by_key = {k: np.frombuffer(v, U) for k, v in zip(sets.column("key").to_pylist(), sets.column("shingles").to_pylist())}
@@ -367,23 +428,33 @@ def boundary(sizes: list[tuple[int, int]], length: float, percent: int) -> int:
 
 def _spanning(members: DataFrame, parts: DataFrame) -> DataFrame:
     """Members, with their component, of the lists that hold several components."""
-    placed = members.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
+    by_key = members.groupBy("key").agg(F.max("n").alias("n"), F.collect_list("list").alias("lists"))  # no more than a prefix each
+    placed = by_key.join(parts.withColumnRenamed("node", "key"), "key", "left").withColumn("component", F.coalesce("component", "key"))
+    placed = placed.select(F.explode("lists").alias("list"), "key", "n", "component")
     mixed = placed.groupBy("list").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("list")
     return materialise(placed.join(mixed, "list", "left_semi"), "jac-open")
 
 
-def _candidates(members: DataFrame, drawn: DataFrame, percent: int, most: int | None) -> DataFrame:
+def _candidates(members: DataFrame, drawn: DataFrame, percent: int, most: int | None, block: int) -> DataFrame:
     """Pairs of different components in one list that sizes and sketches allow.
 
     With ``most``, a member's likeliest partners only, so many for each list.
     """
-    long = materialise(members.groupBy("list").count().where(F.col("count") > 2 * BLOCK), "jac-long")
-    # lists with a member in common are read by one task, which tells a pair once
-    near = members.groupBy("list").agg(F.min("key").alias("near")).withColumnRenamed("list", "l")
-    rows = in_blocks(members.join(near, F.col("list") == F.col("l")).drop("l"), long, "list", "key", BLOCK)
+    files = files_for(members.count())
+    long = materialise(members.groupBy("list").count().where(F.col("count") > 2 * block), "jac-long", files)
+    # lists with a member in common are read by one task, which tells a pair once; many are dealt, and a
+    # pair is told in the first of them that has it
+    near = materialise(members.groupBy("list").agg(F.min("key").alias("near"), F.count(F.lit(1)).alias("rows")).withColumnRenamed("list", "l"), "jac-near", files)
+    crowd = near.groupBy("near").agg(F.ceil(F.sum("rows") / DEALT).alias("salts")).where("salts > 1").withColumnRenamed("near", "_near")
+    crowd = broadcast_if_small(materialise(crowd, "jac-crowd", files))
+    salt = F.pmod(F.xxhash64("l"), F.coalesce("salts", F.lit(1)))
+    near = near.join(crowd, F.col("near") == F.col("_near"), "left").select("l", "near", salt.alias("salt"), (F.col("salts") > 1).alias("dealt"))
+    placed = materialise(members.join(near, F.col("list") == F.col("l")).drop("l"), "jac-placed", files)
+    own = placed.where("dealt").groupBy(F.col("near").alias("_near"), F.col("key").alias("_key")).agg(F.collect_list("list").alias("lists"))
+    rows = in_blocks(placed, long, "list", "key", block).join(own, (F.col("near") == F.col("_near")) & (F.col("key") == F.col("_key")), "left")
     # sketches come last, so that they are moved once
     rows = rows.join(drawn, F.col("key") == F.col("k"))
-    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "near").repartition("near", "part").sortWithinPartitions("list", "part")
+    rows = rows.select("list", "part", "key", "n", "component", "block", "sketch", "lists", "near", "salt").repartition("near", "salt", "part").sortWithinPartitions("list", "part")
     return rows.mapInArrow(_untried(percent, most), "a long, b long").distinct()
 
 
@@ -393,44 +464,59 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     seen = materialise(docs.mapInArrow(_sized(n), "doc_id long, n long, key long, sketch binary"), "jac-sized")
     sized = seen.where("n >= 0")
-    classes = materialise(sized.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "jac-classes")
+    classes = materialise(sized.where("n > 0 and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "jac-classes")
     total = classes.count()
+    files = files_for(total)
     repeats = seen.where("n < 0").groupBy("key").agg(F.sum(-F.col("n")).alias("c"))
-    # the order may take any shingles as frequent; a stated number bounds what is sent (16 MB)
-    frequent = repeats.where(F.col("c") > max(8, total // FREQUENT_SHARE)).orderBy(F.col("c").desc(), "key").limit(2_000_000)
-    hot = np.sort(frequent.select("key").toArrow().column("key").to_numpy().view(U))
-    mean = repeats.agg(F.sum("c") / F.count(F.lit(1))).first()[0] or 1.0
+    # the order may take any shingles as frequent; a stated number bounds what is sent (24 MB), so the least
+    # count is read off a histogram: counts up to 256 by themselves, larger ones by sixteenths of an octave
+    step = F.when(F.col("c") <= 256, F.col("c")).otherwise(256 + F.floor(16 * F.log2(F.col("c") / 256))).cast("long").alias("step")
+    bars = sorted(repeats.groupBy(step).agg(F.count(F.lit(1)).alias("count"), F.sum("c").alias("sum"), F.min("c").alias("least")).collect(), reverse=True)
+    mean = sum(b["sum"] for b in bars) / max(1, sum(b["count"] for b in bars)) or 1.0
+    least, taken = None, 0
+    for b in bars:
+        taken += b["count"]
+        if taken > FREQUENT or b["least"] <= max(8, total // FREQUENT_SHARE):
+            break
+        least = b["least"]
+    frequent = repeats.where(F.col("c") >= least).select("key", "c").toArrow() if least is not None else pa.table({"key": pa.array([], pa.int64()), "c": pa.array([], pa.int64())})
+    order = np.argsort(frequent.column("key").to_numpy().view(U))
+    hot, times = frequent.column("key").to_numpy().view(U)[order], frequent.column("c").to_numpy()[order]
+    crowded = (hot[times > LONG], -(-times[times > LONG] // LONG))
     spread = F.when(F.col("n") < 256, F.col("n")).otherwise(F.pow(2.0, F.floor(F.log2("n"))).cast("long"))
     by_size = [(int(r[0]), int(r[1])) for r in sized.where("n > 0").groupBy(spread.alias("s")).count().collect()]
     limit = boundary(by_size, float(mean), percent)
-    shared = spark.sparkContext.broadcast(hot)
-    entries = docs.mapInArrow(_lists(n, percent, shared, limit), "list long, key long, n int")
-    dealt = entries.repartition("list").sortWithinPartitions("list")
+    shared = spark.sparkContext.broadcast((hot, np.minimum(times, 2**31 - 1).astype(np.int32), crowded))
+    entries = docs.where("doc_id is not null").mapInArrow(_lists(n, percent, shared, limit), "list long, part int, key long, n int")
+    dealt = entries.repartition("list", "part").sortWithinPartitions("list", "part")
     scanned = materialise(dealt.mapInArrow(_chained(percent), "list long, nth int, keys array<long>, sizes array<long>, a long, b long"), "jac-scanned")
-    chain = materialise(scanned.where("a is not null").select("a", "b").distinct(), "jac-chain")
-    links = materialise(_confirm(chain, docs, sized, classes, n, percent), "jac-links")
-    parts = materialise(components(links), "jac-parts")
+    chain = materialise(scanned.where("a is not null").select("a", "b").distinct(), "jac-chain", files)
+    links = materialise(_confirm(chain, docs, sized, classes, n, percent, files), "jac-links", files)
+    parts = materialise(components(links), "jac-parts", files)
     # members of lists that still span components; first the likeliest partners of each, at last all
     lists = scanned.where("list is not null").select("list", "nth", "keys", "sizes").dropDuplicates(["list", "nth"])
     members = lists.select("list", F.explode(F.arrays_zip("keys", "sizes")).alias("m")).select("list", F.col("m.keys").alias("key"), F.col("m.sizes").alias("n"))
-    members, tried = _spanning(members, parts), chain
-    keys = classes.join(members.select(F.col("key").alias("k")).distinct(), F.col("key") == F.col("k"), "left_semi").select("key", "rep")
-    drawn = materialise(keys.join(sized.select("doc_id", "sketch"), F.col("doc_id") == F.col("rep")).select(F.col("key").alias("k"), "sketch").dropDuplicates(["k"]), "jac-drawn")
-    for most in PARTNERS:
-        if members.isEmpty():
-            break
-        left = materialise(_candidates(members, drawn, percent, most).join(tried, ["a", "b"], "left_anti"), "jac-left")
+    # sets that are near share most of their lists, so two lists of each, least by hash, are tried first
+    chosen = members.groupBy("key").agg(F.max("n").alias("n"), F.min("list").alias("one"), F.min(F.struct(F.xxhash64("list").alias("h"), "list"))["list"].alias("two"))
+    chosen = chosen.select("key", "n", F.explode(F.array_distinct(F.array("one", "two"))).alias("list")).select("list", "key", "n")
+    tried = chain
+    for some, most, block in ((chosen, PARTNERS, BLOCK // 4), (members, None, BLOCK)):
+        spanning = _spanning(some, parts)
+        if spanning.isEmpty():
+            continue
+        keys = classes.join(spanning.select(F.col("key").alias("k")).distinct(), F.col("key") == F.col("k"), "left_semi").select("key", "rep")
+        drawn = materialise(_sketches(keys, sized).select(F.col("key").alias("k"), "sketch"), "jac-drawn", files)
+        left = materialise(_candidates(spanning, drawn, percent, most, block).join(tried, ["a", "b"], "left_anti"), "jac-left", files)
         if left.isEmpty():
             continue
-        links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent, sketched=True)), "jac-links")
-        parts = materialise(components(links), "jac-parts")
-        if most is not None:
-            tried, members = tried.union(left), _spanning(members.select("list", "key", "n"), parts)
+        links = materialise(links.union(_confirm(left, docs, sized, classes, n, percent, files, sketched=True)), "jac-links", files)
+        parts = materialise(components(links), "jac-parts", files)
+        tried = tried.union(left)
     # the smallest document of a component, for each class and then each document
     placed = classes.join(parts, F.col("key") == F.col("node"), "left").withColumn("component", F.coalesce("component", "key"))
     least = placed.groupBy("component").agg(F.min("rep").alias("least"))
     placed = placed.select("key", "component").join(least, "component").select(F.col("key").alias("k"), "least")
-    several = materialise(placed.join(classes.select("key", "rep", "copies"), F.col("k") == F.col("key")).where("copies > 1 or least <> rep").select("k", "least"), "jac-several")
+    several = materialise(placed.join(classes.select("key", "rep", "copies"), F.col("k") == F.col("key")).where("copies > 1 or least <> rep").select("k", "least"), "jac-several", files)
     out = sized.join(several, F.col("key") == F.col("k"), "left")
     own = F.when(F.col("n") > 0, F.coalesce("least", "doc_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"))
@@ -441,3 +527,17 @@ def one_of_each(docs: DataFrame, *, n: int = 5, percent: int = 80) -> DataFrame:
     found = near_duplicates(docs, n=n, percent=percent)
     gone = materialise(found.where("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct(), "jac-gone")
     return docs.join(broadcast_if_small(gone), docs["doc_id"] == gone["gone_id"], "left_anti")
+
+
+ORACLE = r"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+g AS (SELECT doc_id, ws, unnest(range(greatest(1, len(ws) - 3))) AS pos FROM w WHERE len(ws) > 0),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, array_to_string(ws[pos + 1 : pos + 4], ' ') AS shingle FROM g),
+n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS MATERIALIZED (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS common FROM s a JOIN s b ON a.shingle = b.shingle AND a.doc_id <> b.doc_id GROUP BY ALL),
+e AS MATERIALIZED (SELECT a, b FROM p JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * common >= 85 * (x.n + y.n - common)),
+r(a, b) AS (SELECT a, b FROM e UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
+low AS (SELECT a, min(b) AS low FROM r GROUP BY a)
+SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, least(d.doc_id, coalesce(low, d.doc_id)) AS component_id
+FROM documents d LEFT JOIN n USING (doc_id) LEFT JOIN low ON low.a = d.doc_id
+"""

@@ -407,3 +407,14 @@ def repeated_passages(docs: DataFrame, *, least: int = LEAST, seed: int = SEED,
     spans = spans.withColumn("part", F.sum((F.col("reach").isNull() | (F.col("start") > F.col("reach"))).cast("int")).over(along))
     united = spans.groupBy("id", "part").agg(F.min("start").alias("start"), F.max("end").alias("end"))
     return united.select(F.col("id").alias("doc_id"), F.col("start").cast("long").alias("start_word"), (F.col("end") - F.col("start")).cast("long").alias("n_words"))
+
+
+ORACLE = r"""
+WITH w AS (SELECT doc_id, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS ws FROM documents WHERE text IS NOT NULL),
+s AS (SELECT doc_id, ws, unnest(range(len(ws) - 49)) AS pos FROM w WHERE len(ws) >= 50),
+win AS (SELECT doc_id, pos, array_to_string(ws[pos + 1 : pos + 50], ' ') AS body FROM s),
+hit AS (SELECT doc_id, pos FROM (SELECT *, min(doc_id) OVER g AS lo, max(doc_id) OVER g AS hi FROM win WINDOW g AS (PARTITION BY body)) WHERE lo <> hi),
+cut AS (SELECT *, coalesce(pos > lag(pos) OVER (PARTITION BY doc_id ORDER BY pos) + 50, true) AS new FROM hit),
+run AS (SELECT *, sum(new::INTEGER) OVER (PARTITION BY doc_id ORDER BY pos) AS run FROM cut)
+SELECT doc_id, min(pos)::BIGINT AS start_word, (max(pos) - min(pos) + 50)::BIGINT AS n_words FROM run GROUP BY doc_id, run
+"""

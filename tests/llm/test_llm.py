@@ -8,6 +8,7 @@ from collections import defaultdict
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from distagg.llm import langid, lines, mixing, packing, pii, queries, search, shingles, suffixes, textvec, toxicity, vectors
 from distagg.llm.components import components
@@ -54,6 +55,22 @@ def test_words_and_hashes_follow_the_text():
     assert [list(x) for x in shingles.shingle_sets(pa.array(["p q r"]), 2)][0] == sorted([list(x) for x in shingles.shingle_sets(pa.array(["p q", "q r"]), 2)][0] + [list(x) for x in shingles.shingle_sets(pa.array(["p q", "q r"]), 2)][1])
 
 
+def test_long_texts_are_hashed_in_blocks(monkeypatch):
+    rng = np.random.default_rng(9)
+    texts = ["".join(rng.choice(list("aB c\n1é"), 400)) for _ in range(5)] + ["x" * 900, "", " ", "tail"]
+    whole = {}
+    for size in (1 << 20, 16):
+        monkeypatch.setattr(textvec, "SLICE", size)
+        monkeypatch.setattr(textvec, "_powers", [])
+        words = [w.tolist() for _, w in suffixes.word_hashes(pa.array(texts))]
+        sets = [x.tolist() for x in shingles.shingle_sets(pa.array(texts), 3)]
+        tox = sorted((int(t), int(h)) for text, hs in toxicity.features(pa.array(texts)) for t, h in zip(text, hs))
+        grams = np.concatenate([c for _, c in langid.gram_counts(pa.array(texts))]).tolist()
+        cuts = sorted(tuple(map(int, x)) for c in lines.line_chunks(pa.array(texts)) for x in zip(*c))
+        whole.setdefault("v", (words, sets, tox, grams, cuts))
+        assert whole["v"] == (words, sets, tox, grams, cuts)
+
+
 # ---------------------------------------------------------------- 1 line dedup
 
 
@@ -205,6 +222,13 @@ def test_search_odd_rows_ties_and_blocks(spark, monkeypatch):
     assert search.top_k(df.where("false"), df.where("false")).count() == 0
 
 
+def test_search_of_repeated_ids(spark):
+    rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [2.0, 0.0]), (1, [2.0, 0.0]), (2, [0.0, 3.0]), (None, [9.0, 9.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = [(r["rank"], r["vec_id"], r["score"]) for r in search.top_k(df, df.where("vec_id = 0"), 3).orderBy("rank").collect()]
+    assert got == [(1, 2, 3 * 65536), (2, 1, 2 * 65536), (3, 1, 2 * 65536)]
+
+
 # ---------------------------------------------------------------- 3 personal data
 
 
@@ -327,6 +351,16 @@ def test_packing_is_whole_gapless_and_tight(spark, corpus):
     assert packing.pack(none_of(spark), path).count() == 0
 
 
+def test_packing_of_null_and_repeated_ids(spark):
+    from distagg import _tokenizer_assets
+
+    rows = [(None, "a b"), (None, None), (5, "c"), (5, "c"), (6, "word " * 3000)]
+    got = packing.pack(spark.createDataFrame(rows, "doc_id long, text string"), _tokenizer_assets.path("word_bpe_49k.json")).toPandas()
+    assert sorted(got.doc_id.fillna(-1).astype(int).tolist()) == [-1, -1, 5, 5, 6, 6]
+    got = got.sort_values(["sequence_id", "offset"])
+    assert (got.groupby("sequence_id").length.cumsum() - got.length == got.offset).all()
+
+
 def test_groups_of_bins_merge_as_a_tree(spark, monkeypatch):
     from distagg import _tokenizer_assets
 
@@ -521,6 +555,41 @@ def test_jaccard_equals_brute_force(spark, monkeypatch, n, percent, block, share
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted(i for i, (_, c) in got.items() if i == c)
 
 
+def test_jaccard_of_all_documents_equals_brute_force(spark):
+    docs = table(spark, "/root/testdata/sf0.01", "documents")
+    ids, texts = zip(*((r[0], r[1]) for r in docs.select("doc_id", "text").orderBy("doc_id").collect()))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in queries.op10_ngram_jaccard_join(spark, "/root/testdata/sf0.01").collect()}
+    assert got == brute_jaccard(list(ids), texts, 4, 85)
+
+
+def test_jaccard_of_crowded_lists(spark, monkeypatch):
+    """Long lists in parts and blocks, lists with a common member dealt, sets in small blocks."""
+    for name, value in (("LONG", 7), ("DEALT", 5), ("BLOCK", 6), ("FREQUENT_SHARE", 10**9)):
+        monkeypatch.setattr(shingles, name, value)
+    monkeypatch.setattr(scratch, "BROADCAST_BYTES", 0)
+    rng = np.random.default_rng(11)
+    base, texts = [f"w{x}" for x in rng.integers(0, 300, 120)], []
+    for _ in range(70):
+        w = list(base)
+        for _ in range(int(rng.integers(0, 7))):
+            w[int(rng.integers(0, 120))] = f"n{int(rng.integers(0, 40))}"
+        texts.append(" ".join(w))
+    texts += [" ".join(base[:40] + [f"x{x}" for x in rng.integers(0, 900, 60)]) for _ in range(20)]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingles.near_duplicates(docs_of(spark, texts)).collect()}
+    assert got == brute_jaccard(list(range(len(texts))), texts, 4, 85) and len({c for _, c in got.values()}) < len(texts)
+
+
+def test_jaccard_of_null_and_shared_ids(spark):
+    a, b = (" ".join(f"{c}{i}" for i in range(40)) for c in "ab")
+    rows = [(None, a), (None, a + " x"), (1, a + " y"), (1, b), (2, a + " z"), (3, b + " z"), (4, "c d e")]
+    got = shingles.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((str(r["doc_id"]), r["n_shingles"], str(r["component_id"])) for r in got) == sorted(
+        [("None", 37, "None"), ("None", 38, "None"), ("1", 38, "1"), ("1", 37, "1"), ("2", 38, "1"), ("3", 38, "1"), ("4", 1, "4")]
+    )
+    kept = shingles.one_of_each(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(str(r["doc_id"]) for r in kept.collect()) == ["1", "1", "4", "None", "None"]
+
+
 def test_jaccard_of_nothing(spark):
     assert shingles.near_duplicates(none_of(spark)).count() == 0
 
@@ -556,3 +625,61 @@ def test_pipeline_stages_keep_their_contracts(spark, sf):
         sizes.append(docs.count())
     assert sizes[1] <= sizes[0] and sizes[2] == sizes[1] and sizes[3] < sizes[2]
     assert p.run(spark, sf).count() == p.STAGES[-1][1](spark, docs, sf).count() > 0
+
+
+def test_pipeline_equals_brute_force_on_odd_rows(spark, tmp_path):
+    """All stages over documents with nulls, ties, copies and clashing columns, against plain versions."""
+    from distagg import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline as p
+
+    given, labels = (table(spark, "/root/testdata/sf0.001", t) for t in ("documents", "labels"))
+    odd = [(10_000 + i, t, None, [None, "a", "b"][i % 3], None) for i, t in enumerate([*ODD, *ODD])]
+    odd += [(None, "a row without an id\nof two whole lines", "en", None, 5)]
+    docs = given.union(spark.createDataFrame(odd, given.schema))
+    for name in ("cuts", "toxic", "list", "size", "body"):  # names that stages use themselves
+        docs = docs.withColumn(name, F.lit(7))
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    docs = table(spark, str(tmp_path), "documents")
+    model = toxicity.train(docs, labels)
+    mild = {(r["doc_id"]) for r in toxicity.score(docs, model).where("predicted = 0").collect()}
+    rows = [(r["doc_id"], r["text"], r["source"]) for r in docs.collect() if r["doc_id"] in mild]
+    rows.sort(key=lambda r: (r[0] is None, r[0]))
+    texts = lines_left([t or "" for i, t, _ in rows if i is not None]) + [t for i, t, _ in rows if i is None]
+    rows = [(i, None if t is None else x, s) for (i, t, s), x in zip(rows, texts)]
+    named = [r for r in rows if r[0] is not None]
+    classes = brute_jaccard([i for i, *_ in named], [t for _, t, _ in named], 5, 80)
+    rows = [r for r in rows if r[0] is None or classes[r[0]][1] == r[0]]
+    third = spark.createDataFrame([(i, t, s) for i, t, s in rows], "doc_id long, text string, source string")
+    assert sorted(map(str, [r["doc_id"] for r in _staged(p, spark, docs, str(tmp_path), 3)])) == sorted(str(i) for i, *_ in rows)
+    taken = {r["doc_id"]: r["taken"] // max(1, r["size"]) for r in mixing.mix(third).collect()}
+    tokens = Tokenizer.from_file(_tokenizer_assets.path(p.TOKENIZER))
+    want = defaultdict(int)
+    mixed = [r["text"] for r in _staged(p, spark, docs, str(tmp_path), 4)]
+    assert abs(sum(bool(WORD.search(t or "")) for t in mixed) - sum(taken.values())) <= third.select("source").distinct().count()  # a source's last document is whole or left
+    for t in mixed:
+        ids = np.array([*tokens.encode(t or "", add_special_tokens=False).ids, 0], "<u4")
+        for s in range(0, len(ids), 2048):
+            want[(s, len(ids[s : s + 2048]), zlib.crc32(ids[s : s + 2048].tobytes()))] += 1
+    got, found = p.run(spark, str(tmp_path)).toPandas(), defaultdict(int)
+    for s, n, c in zip(got.start, got.length, got.ids_crc32):
+        found[(s, n, c)] += 1
+    assert found == want
+    got = got.sort_values(["sequence_id", "offset"])
+    assert (got.groupby("sequence_id").length.cumsum() - got.length == got.offset).all() and got.groupby("sequence_id").length.sum().max() <= 2048
+
+
+def _staged(p, spark, docs, folder, stages):
+    for _, stage in p.STAGES[:stages]:
+        docs = p.materialise(stage(spark, docs, folder), "test")
+    return docs.collect()
+
+
+def test_pipeline_of_an_empty_table(spark, tmp_path, sf):
+    import corpus_pipeline as p
+
+    table(spark, sf, "documents").where("false").write.parquet(f"{tmp_path}/documents.parquet")
+    table(spark, sf, "labels").where("false").write.parquet(f"{tmp_path}/labels.parquet")
+    assert p.run(spark, str(tmp_path)).count() == 0
