@@ -32,7 +32,7 @@ NEARLY_FULL = 16
 LEAF, MOST, FAN_IN = 20_000, 200_000, 8
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, bin_offset long, bin_fill long"
 ODD_SPACE = "\x1c\x1d\x1e\x1f"
-CACHED = 280_000
+CACHED = 150_000
 
 _tokenizer: list = []
 
