@@ -9,8 +9,8 @@ Light sets that a heavy one may still reach stand in both.  The size at which
 light becomes heavy is where counted subsets cost as much as counted list
 entries, from the sizes and list lengths of all documents.
 
-The order puts shingles that are frequent last, the most frequent at the very end,
-so passages that many documents share stand outside most prefixes.  Frequencies are counted over all documents:
+The order puts shingles that are frequent last, so passages that many documents
+share stand outside most prefixes.  Frequencies are counted over all documents:
 each task counts its own repeated shingles and the counts are added up.  The
 order changes what is read, never what is found.
 
@@ -155,7 +155,7 @@ def _lists(n: int, percent: int, frequent, limit: int):
     """Entries of inverted lists and of subset lists: list, part, key, n."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hot, times, crowded = frequent.value
+        hot, crowded = frequent.value
         done: set[int] = set()
         for batch in textvec.portions(batches):
             for lo in range(0, batch.num_rows, 512):
@@ -171,7 +171,7 @@ def _lists(n: int, percent: int, frequent, limit: int):
                     if len(hot):
                         at = np.minimum(np.searchsorted(hot, s), len(hot) - 1)
                         late = hot[at] == s
-                        s = np.concatenate([s[~late], s[late][np.argsort(times[at[late]], kind="stable")]])
+                        s = np.concatenate([s[~late], s[late]])
                     entries, parts = [], []
                     if size <= limit:
                         p = s[: size - least + 2]
@@ -468,7 +468,7 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     total = classes.count()
     files = files_for(total)
     repeats = seen.where("n < 0").groupBy("key").agg(F.sum(-F.col("n")).alias("c"))
-    # the order may take any shingles as frequent; a stated number bounds what is sent (24 MB), so the least
+    # the order may take any shingles as frequent; a stated number bounds what is sent (16 MB), so the least
     # count is read off a histogram: counts up to 256 by themselves, larger ones by sixteenths of an octave
     step = F.when(F.col("c") <= 256, F.col("c")).otherwise(256 + F.floor(16 * F.log2(F.col("c") / 256))).cast("long").alias("step")
     bars = sorted(repeats.groupBy(step).agg(F.count(F.lit(1)).alias("count"), F.sum("c").alias("sum"), F.min("c").alias("least")).collect(), reverse=True)
@@ -486,7 +486,7 @@ def near_duplicates(docs: DataFrame, *, n: int = WORDS, percent: int = PERCENT)
     spread = F.when(F.col("n") < 256, F.col("n")).otherwise(F.pow(2.0, F.floor(F.log2("n"))).cast("long"))
     by_size = [(int(r[0]), int(r[1])) for r in sized.where("n > 0").groupBy(spread.alias("s")).count().collect()]
     limit = boundary(by_size, float(mean), percent)
-    shared = spark.sparkContext.broadcast((hot, np.minimum(times, 2**31 - 1).astype(np.int32), crowded))
+    shared = spark.sparkContext.broadcast((hot, crowded))
     entries = docs.where("doc_id is not null").mapInArrow(_lists(n, percent, shared, limit), "list long, part int, key long, n int")
     dealt = entries.repartition("list", "part").sortWithinPartitions("list", "part")
     scanned = materialise(dealt.mapInArrow(_chained(percent), "list long, nth int, keys array<long>, sizes array<long>, a long, b long"), "jac-scanned")
