@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from datetime import timedelta
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from distagg.algebra.columns import Columns, reduced
 from distagg.algebra.fuse import fuse
 from distagg.algebra.reducer import R, reduce_native, reducer_from_sql
 from distagg.algebra.spec import AVG, AVG_PAIRS, COUNT, MEDIAN, MODE, ROUNDED_MEAN, SUM, associative_decomposable, variance
@@ -66,17 +70,51 @@ def avg_from_sql(spark, sf_dir):
     return _rounded(reduce_native(_supplier_lines(spark, sf_dir), ["l_suppkey"], tree, levels=3))
 
 
+DAY, MICRO = timedelta(days=1), timedelta(microseconds=1)
+
+
+def _carried(days, rest, n):
+    """A (days, rest, count) state whose rest is less than a day; a total alone overflows an interval."""
+    more = rest // DAY
+    return days + more, rest - more * DAY, n
+
+
 def _more(state, row):
-    """One more interval in a (total, count) state."""
-    return state if row[0] is None else (state[0] + row[0], state[1] + 1)
+    """One more interval in a state."""
+    return state if row[0] is None else _carried(state[0], state[1] + row[0], state[2] + 1)
+
+
+def _mean_interval(state):
+    """Total over count, to the nearest microsecond (ties to even)."""
+    days, rest, n = state
+    if not n:
+        return [(None,)]
+    micros, left = divmod(days * (DAY // MICRO) + rest // MICRO, n)
+    return [((micros + (2 * left + micros % 2 > n)) * MICRO,)]
+
+
+def _interval_sums(starts, rows, days, rest, n):
+    """States of groups from days, microseconds and counts of their rows or states."""
+    days, rest, n = (reduced("sum", starts, rows, pa.array(c)).to_numpy() for c in (days, rest, n))
+    more, rest = np.divmod(rest, DAY // MICRO)
+    return [pa.array(days + more), pa.array(rest).cast(pa.duration("us")), pa.array(n)]
+
+
+def _interval_rows(starts, rows, args):
+    micros = pc.fill_null(args[0].cast(pa.int64()), 0).to_numpy()
+    return _interval_sums(starts, rows, *np.divmod(micros, DAY // MICRO), args[0].is_valid().to_numpy(zero_copy_only=False).astype(np.int64))
+
+
+def _interval_states(starts, rows, states):
+    return _interval_sums(starts, rows, *(c.cast(pa.int64()).to_numpy() for c in states))
 
 
 AVG_INTERVAL = associative_decomposable(
-    name="avg_interval", state="total interval day to second, n long", out="delay interval day to second",
-    init=lambda: (timedelta(0), 0), step=_more, merge=lambda a, b: (a[0] + b[0], a[1] + b[1]),
-    final=lambda s: [(s[0] / s[1] if s[1] else None,)],
+    name="avg_interval", state="days long, rest interval day to second, n long", out="delay interval day to second",
+    init=lambda: (0, timedelta(0), 0), step=_more, merge=lambda a, b: _carried(a[0] + b[0], a[1] + b[1], a[2] + b[2]),
+    final=_mean_interval, columns=Columns(_interval_rows, _interval_states),
 )
-SECONDS = "extract(DAY FROM delay) * 86400 + extract(HOUR FROM delay) * 3600 + extract(MINUTE FROM delay) * 60 + extract(SECOND FROM delay)"
+SECONDS = "CAST(CAST(delay AS INTERVAL SECOND) AS DECIMAL(19, 6))"  # whole numbers of days times 86400 overflow
 
 
 def _delays(spark, sf_dir):
