@@ -130,9 +130,9 @@ def avg_ship_delay(spark, sf_dir):
 
 
 def avg_ship_delay_native(spark, sf_dir):
-    """The same by Catalyst's average of intervals."""
-    mean = _delays(spark, sf_dir).groupBy("o_orderpriority").agg(F.avg("delay").alias("delay"))
-    return mean.select("o_orderpriority", F.round(F.expr(SECONDS).cast("double"), 2).alias("seconds"))
+    """The same by Catalyst's average, of exact seconds: its sum of intervals overflows at some million rows a group."""
+    mean = _delays(spark, sf_dir).groupBy("o_orderpriority").agg(F.avg(F.expr(SECONDS)).alias("seconds"))
+    return mean.select("o_orderpriority", F.round(F.col("seconds").cast("double"), 2).alias("seconds"))
 
 
 def stddev_synth(spark, sf_dir):
