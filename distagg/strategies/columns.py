@@ -90,6 +90,24 @@ def _named(batch: pa.RecordBatch) -> pa.Table:
     return pa.table(batch.columns, names=[f"c{i}" for i in range(batch.num_columns)])
 
 
+JOINED_ROWS, JOINED_BYTES = 65_536, 8 << 20
+
+
+def _joined(batches) -> Iterator[pa.Table]:
+    """The rows of several small batches at a time, as what is open is put together anew for each."""
+    held, rows, size = [], 0, 0
+    for b in batches:
+        if not b.num_rows:
+            continue
+        held.append(_named(b))
+        rows, size = rows + b.num_rows, size + b.nbytes
+        if rows >= JOINED_ROWS or size >= JOINED_BYTES:
+            yield pa.concat_tables(held)
+            held, rows, size = [], 0, 0
+    if held:
+        yield pa.concat_tables(held)
+
+
 def _told(table: pa.Table, schema: pa.Schema, meter: Meter) -> Iterator[pa.RecordBatch]:
     meter.partials += table.num_rows
     yield from pa.table([c.cast(f.type) for c, f in zip(table.columns, schema)], schema=schema).to_batches(max_chunksize=65_536)
@@ -193,7 +211,7 @@ def chunked(columns: Columns, o: Options, n_keys: int, schema: pa.Schema, meter:
 def runs(columns: Columns, o: Options, n_keys: int, schema: pa.Schema, meter: Meter, batches, *, slotted: bool, rows_held: bool = False):
     """States of the runs of one key among the rows of a slot, or of the stream.
 
-    The last run of each slot stays open for the next batch: as a state, or, with
+    The last run of each slot stays open for the next rows: as a state, or, with
     ``rows_held``, as its rows.  Runs in a slot with held rows are cut at
     ``max_group_rows``.
     """
@@ -220,11 +238,8 @@ def runs(columns: Columns, o: Options, n_keys: int, schema: pa.Schema, meter: Me
         meter.hold(int(now[first:].max()), None, "iter_hash_bounded")
 
     opened = open_slot = None
-    for b in batches:
-        if not b.num_rows:
-            continue
-        meter.rows += b.num_rows
-        t = _named(b)
+    for t in _joined(batches):
+        meter.rows += t.num_rows
         slot = np.zeros(t.num_rows, np.int64)
         if slotted:
             slot = t.column(n_keys).to_numpy().astype(np.int64)

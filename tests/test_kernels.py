@@ -1,6 +1,8 @@
 """Kernels on a worked trace, on odd keys and under adversarial order."""
 
 import random
+import re
+from collections import Counter
 from dataclasses import replace
 
 import pyarrow as pa
@@ -8,6 +10,8 @@ import pytest
 
 from distagg.algebra.fuse import typed
 from distagg.algebra.spec import AVG, AVG_PAIRS, BudgetExceeded, top_k, variance
+from distagg.sources import text
+from distagg.strategies import columns
 from distagg.strategies.kernels import BOUNDED, STRATEGIES, run_kernel
 from distagg.strategies.meter import Options
 
@@ -165,3 +169,41 @@ def test_full_accumulator_tables_grow_in_proportion():
 
     took(10)
     assert took(160) < 16 * took(40)
+
+
+@pytest.mark.parametrize("joined", [1, 3, 1000])
+@pytest.mark.parametrize("strategy", [*BOUNDED, "sort_streamed"])
+def test_small_batches_are_joined(strategy, joined, monkeypatch):
+    calls, heads = [], columns._heads
+    monkeypatch.setattr(columns, "JOINED_ROWS", joined)
+    monkeypatch.setattr(columns, "_heads", lambda *a: calls.append(1) or heads(*a))
+    keys = sorted("abcde" * 40) if strategy == "sort_streamed" else "abcde" * 40
+    slots = [ord(k) % 2 for k in keys] if strategy in BOUNDED else None
+    out, meter = run_kernel(strategy, SUM, O, 1, SCHEMA, batches(list(keys), [1] * 200, slots, 1))
+    total = Counter()
+    for b in out:
+        for r in b.to_pylist():
+            total[r["k"]] += r["v"]
+    assert total == dict.fromkeys("abcde", 40) and meter.rows == 200
+    assert joined < 1000 or len(calls) <= 2  # all 200 batches at once, not one by one
+
+
+TEXTS = [None, "", "abc", "def abc abc", "1 2", "kKx", "été a", "z", "z", "z zz-z\n", "`a{", "ab" * 30 + " " + "ab" * 30, "\u0307i"]
+
+
+@pytest.mark.parametrize("piece", [1, 16, 1 << 20])
+@pytest.mark.parametrize("kind", [pa.string(), pa.large_string()])
+def test_words_are_counted_by_columns(piece, kind, monkeypatch):
+    monkeypatch.setattr(text, "PIECE_BYTES", piece)
+    batch = pa.record_batch({"doc_id": pa.array([9, *range(len(TEXTS) - 1), None]), "text": pa.array(["cut off", *TEXTS[1:], "y x"], kind)}).slice(1)
+    nulls = pa.record_batch({"doc_id": pa.array([50, None, 51]), "text": pa.array([None, None, "b a b"], kind)})
+    found = [tuple(r.values()) for b in text._count([batch, batch.slice(0, 0), nulls]) for r in b.to_pylist()]
+    docs = [*zip([*range(len(TEXTS) - 1), None], [*TEXTS[1:], "y x"]), (51, "b a b")]
+    assert found == [(d, w, n) for d, t in docs for w, n in sorted(Counter(re.findall("[a-z]+", t)).items())]
+
+
+def test_words_are_counted_without_lambdas(spark):
+    docs = spark.createDataFrame([("d", "K\u212a \u0130x A a"), ("e", None), (None, "Ab")], "doc_id string, text string")
+    counted = text.doc_words(docs)
+    assert "lambda" not in counted._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(str, counted.collect())) == sorted(f"Row(doc_id={d!r}, word={w!r}, n={n})" for d, w, n in [("d", "a", 2), ("d", "i", 1), ("d", "kk", 1), ("d", "x", 1), (None, "ab", 1)])
