@@ -7,7 +7,9 @@ enumerate all subsets of c = 2 of that prefix, and meet in equal subsets; large
 (heavy) sets put the prefix for c = 1 into inverted lists, which are scanned.
 Light sets that a heavy one may still reach stand in both.  The size at which
 light becomes heavy is where counted subsets cost as much as counted list
-entries, from the sizes and list lengths of all documents.
+entries, from the sizes and list lengths of all documents, or lower: subsets of a
+set grow with the square of its size, so what is moved stays within ``MORE`` times
+the entries of lists alone, however long lists get as documents become more.
 
 The order puts shingles that are frequent last, so passages that many documents
 share stand outside most prefixes.  Frequencies are counted over all documents:
@@ -54,6 +56,7 @@ from distagg.strategies.columns import starts_of
 from distagg.sources.scratch import broadcast_if_small, files_for, materialise
 
 WORDS, PERCENT = 4, 85
+MORE = 1.25
 FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 64
 FREQUENT, LONG, DEALT = 2_000_000, 20_000, 512
 PARTNERS = 8
@@ -435,13 +438,20 @@ def boundary(sizes: list[tuple[int, int]], length: float, percent: int) -> int:
     """Largest light size: where all subsets cost no more than scanned lists.
 
     ``sizes`` has documents by size; ``length`` is the mean length of a list.
+    A size that makes over ``MORE`` times the entries of lists alone is not taken.
     """
-    best, limit = None, 0
+    best, limit, alone = None, 0, 0.0
     for x in [0, *(2**i for i in range(3, 12))]:
-        cost = 0.0
+        subsets = lists = 0.0
         for size, docs in sizes:
             p = size - need(size, percent) + 1
-            cost += docs * (p + 1) * p / 2 * (size <= x) + docs * p * length * (size > x * percent // 100)
+            subsets += docs * (p + 1) * p / 2 * (size <= x)
+            lists += docs * p * (size > x * percent // 100)
+        if x == 0:
+            alone = lists
+        elif subsets + lists > MORE * alone:
+            break
+        cost = subsets + lists * length
         if best is None or cost < best:
             best, limit = cost, x
     return limit
