@@ -57,9 +57,9 @@ from distagg.sources.scratch import broadcast_if_small, files_for, materialise
 
 WORDS, PERCENT = 4, 85
 MORE = 1.25
-FREQUENT_SHARE, BLOCK, MEMBERS = 20_000, 1024, 64
+FREQUENT_SHARE, BLOCK, MEMBERS = 1_000_000, 1024, 64
 FREQUENT, LONG, DEALT = 2_000_000, 20_000, 512
-PARTNERS = 8
+PARTNERS, SHORT = 8, 128
 CHAINED = ["list", "nth", "keys", "sizes", "a", "b"]
 U = np.uint64
 
@@ -298,6 +298,58 @@ def earlier(lists, name: int) -> np.ndarray | None:
     return np.packbits(bits, axis=1)
 
 
+def spots(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes of binary values, where each begins and how many it has."""
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    column = column.chunk(0) if isinstance(column, pa.ChunkedArray) else column
+    kind = np.int64 if pa.types.is_large_binary(column.type) else np.int32
+    ends = np.frombuffer(column.buffers()[1], kind)[column.offset : column.offset + len(column) + 1].astype(np.int64)
+    return np.frombuffer(column.buffers()[2] or b"", np.uint8), ends[:-1], np.diff(ends)
+
+
+def apart_by(drawn: tuple[np.ndarray, np.ndarray, np.ndarray], i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """By how much the sketches of each pair differ; the second has the parts of the first, or twice as many."""
+    data, at, width = drawn
+    out = np.empty(len(i), np.int64)
+    for w in np.unique(width[i]).tolist():
+        for wide in (w, 2 * w):
+            which = np.flatnonzero((width[i] == w) & (width[j] == wide))
+            each = max(1, (1 << 19) // wide)
+            for lo in range(0, len(which), each):
+                cut = which[lo : lo + each]
+                x = data[at[i[cut], None] + np.arange(w)].astype(np.int16)
+                y = data[at[j[cut], None] + np.arange(wide)].reshape(len(cut), w, -1).sum(axis=2, dtype=np.int16)
+                out[cut] = np.abs(x - np.minimum(y, 255)).sum(axis=1, dtype=np.int64)
+    return out
+
+
+def _together(table: pa.Table, heads: np.ndarray, length: np.ndarray, percent: int, most: int | None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs as ``_untried`` tells them, of many short lists at a time: where lists begin and how long they are."""
+    key, size, comp, block, part = (table.column(c).to_numpy() for c in ("key", "n", "component", "block", "part"))
+    size, drawn = size.astype(np.int64), spots(table.column("sketch"))
+    width = drawn[2]
+    for n in np.unique(length).tolist():
+        first, second = _pairs(n)
+        same = heads[length == n]
+        each = max(1, (1 << 18) // len(first))
+        for lo in range(0, len(same), each):
+            i, j = ((same[lo : lo + each, None] + x).ravel() for x in (first, second))
+            a, b = size[i], size[j]
+            fit = (comp[i] != comp[j]) & (np.minimum(a, b) * 100 >= np.maximum(a, b) * percent) & ((part[i] % 2 == 0) | (block[i] != block[j]))
+            i, j = i[fit], j[fit]
+            i, j = np.where(width[i] > width[j], j, i), np.where(width[i] > width[j], i, j)
+            fit = (width[j] == width[i]) | (width[j] == 2 * width[i])
+            i, j = i[fit], j[fit]
+            apart, both = apart_by(drawn, i, j), size[i] + size[j]
+            ok = np.flatnonzero(100 * (both - apart) >= percent * (both + apart))
+            if most is not None and len(ok):  # by row, the least apart first
+                ok = ok[np.lexsort((apart[ok] / both[ok], i[ok]))]
+                nth = np.arange(len(ok)) - np.searchsorted(i[ok], i[ok])
+                ok = ok[nth < most]
+            if len(ok):
+                yield key[i[ok]], key[j[ok]]
+
+
 def _untried(percent: int, most: int | None):
     """Pairs of a list in different components that sizes and sketches allow.
 
@@ -311,9 +363,12 @@ def _untried(percent: int, most: int | None):
         for table, edges in groups(batches, ["list", "part"]):
             key, size, comp, block, part = (table.column(c).to_numpy() for c in ("key", "n", "component", "block", "part"))
             size, found = size.astype(np.int64), []
-            for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
-                if comp[lo:hi].min() == comp[lo:hi].max():
-                    continue
+            length = np.diff(edges)
+            mixed = np.minimum.reduceat(comp, edges[:-1]) != np.maximum.reduceat(comp, edges[:-1])
+            short = (length <= SHORT) & table.column("lists").is_null().to_numpy()[edges[:-1]]
+            found += _together(table, edges[:-1][mixed & short], length[mixed & short], percent, most)
+            rest = mixed & ~short
+            for lo, hi in zip(edges[:-1][rest].tolist(), edges[1:][rest].tolist()):
                 before = earlier(table.column("lists").slice(lo, hi - lo), table.column("list")[lo].as_py())
                 sketches = table.column("sketch").slice(lo, hi - lo).to_pylist()
                 width = np.array([len(v) for v in sketches])
